@@ -7,13 +7,23 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, sharding
+from . import chat, licenses, quality, sharding
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op3_license_templates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Base phrases and template automata over all documents."""
+    return licenses.scan_documents(table(spark, sf_dir, "documents")).drop("spans")
+
+
+def op7_line_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Base counts and the line-frequency verdict for all documents."""
+    return quality.verdicts(table(spark, sf_dir, "documents")).drop("source", "text_hash")
+
+
 def op9_prefix_targets(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every assistant turn as an example of its own, read back from the formatted output."""
     told = "</s>[INST] ok [/INST]"
@@ -49,8 +59,8 @@ def op10_byte_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op9_prefix_targets": op9_prefix_targets, "op10_byte_shards": op10_byte_shards}
+    return {"op3_license_templates": op3_license_templates, "op7_line_frequency": op7_line_frequency, "op9_prefix_targets": op9_prefix_targets, "op10_byte_shards": op10_byte_shards}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op9_prefix_targets": OP9_SQL}
+    return {"op3_license_templates": licenses.oracle_sql(), "op7_line_frequency": quality.oracle_sql(), "op9_prefix_targets": OP9_SQL}
