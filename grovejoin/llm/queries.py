@@ -7,18 +7,28 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, licenses, quality, sharding
+from . import chat, licenses, media, quality, sharding, warc
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op2_content_addressed_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All pages written to a content-addressed archive and read back."""
+    return warc.read_index(warc.write_archive(table(spark, sf_dir, "pages")))
+
+
 def op3_license_templates(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Base phrases and template automata over all documents."""
     return licenses.scan_documents(table(spark, sf_dir, "documents")).drop("spans")
 
 
+def op6_mpeg_frames(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents stored as MPEG audio frames, parsed and read back."""
+    return media.media_features(table(spark, sf_dir, "documents"))
+
+
 def op7_line_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Base counts and the line-frequency verdict for all documents."""
     return quality.verdicts(table(spark, sf_dir, "documents")).drop("source", "text_hash")
@@ -59,8 +69,8 @@ def op10_byte_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op3_license_templates": op3_license_templates, "op7_line_frequency": op7_line_frequency, "op9_prefix_targets": op9_prefix_targets, "op10_byte_shards": op10_byte_shards}
+    return {"op2_content_addressed_warc": op2_content_addressed_warc, "op6_mpeg_frames": op6_mpeg_frames, "op3_license_templates": op3_license_templates, "op7_line_frequency": op7_line_frequency, "op9_prefix_targets": op9_prefix_targets, "op10_byte_shards": op10_byte_shards}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_license_templates": licenses.oracle_sql(), "op7_line_frequency": quality.oracle_sql(), "op9_prefix_targets": OP9_SQL}
+    return {"op2_content_addressed_warc": warc.ORACLE_SQL, "op3_license_templates": licenses.oracle_sql(), "op7_line_frequency": quality.oracle_sql(), "op9_prefix_targets": OP9_SQL}
