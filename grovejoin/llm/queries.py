@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, licenses, media, quality, sharding, warc
+from . import chat, licenses, media, quality, sharding, simhash, warc
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -34,6 +34,11 @@ def op7_line_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.verdicts(table(spark, sf_dir, "documents")).drop("source", "text_hash")
 
 
+def op8_simhash_vantage(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fingerprint and component of every document."""
+    return simhash.near_duplicates(table(spark, sf_dir, "documents")).select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
 def op9_prefix_targets(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every assistant turn as an example of its own, read back from the formatted output."""
     told = "</s>[INST] ok [/INST]"
@@ -69,7 +74,7 @@ def op10_byte_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op2_content_addressed_warc": op2_content_addressed_warc, "op6_mpeg_frames": op6_mpeg_frames, "op3_license_templates": op3_license_templates, "op7_line_frequency": op7_line_frequency, "op9_prefix_targets": op9_prefix_targets, "op10_byte_shards": op10_byte_shards}
+    return {"op2_content_addressed_warc": op2_content_addressed_warc, "op6_mpeg_frames": op6_mpeg_frames, "op3_license_templates": op3_license_templates, "op7_line_frequency": op7_line_frequency, "op8_simhash_vantage": op8_simhash_vantage, "op9_prefix_targets": op9_prefix_targets, "op10_byte_shards": op10_byte_shards}
 
 
 def oracle_sql() -> dict[str, str]:
