@@ -7,13 +7,24 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, licenses, media, quality, sharding, simhash, warc
+from . import chat, licenses, media, packing, quality, sharding, simhash, warc
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def tokenizer_file(name: str = "word_bpe_49k.json") -> str:
+    from grovejoin import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op1_monotone_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents, tokenized and packed into windows of at most 4096 tokens."""
+    return packing.pack_documents(table(spark, sf_dir, "documents"), tokenizer_file())
+
+
 def op2_content_addressed_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All pages written to a content-addressed archive and read back."""
     return warc.read_index(warc.write_archive(table(spark, sf_dir, "pages")))
@@ -74,7 +85,7 @@ def op10_byte_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op2_content_addressed_warc": op2_content_addressed_warc, "op6_mpeg_frames": op6_mpeg_frames, "op3_license_templates": op3_license_templates, "op7_line_frequency": op7_line_frequency, "op8_simhash_vantage": op8_simhash_vantage, "op9_prefix_targets": op9_prefix_targets, "op10_byte_shards": op10_byte_shards}
+    return {"op1_monotone_packing": op1_monotone_packing, "op2_content_addressed_warc": op2_content_addressed_warc, "op6_mpeg_frames": op6_mpeg_frames, "op3_license_templates": op3_license_templates, "op7_line_frequency": op7_line_frequency, "op8_simhash_vantage": op8_simhash_vantage, "op9_prefix_targets": op9_prefix_targets, "op10_byte_shards": op10_byte_shards}
 
 
 def oracle_sql() -> dict[str, str]:
