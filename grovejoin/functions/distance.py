@@ -44,6 +44,9 @@ def _by_key_roots(a: Prepared, b: Prepared, limit: int | None = None) -> int:
         rows = i - i0 + 1
         for j in b.keys:
             j0 = fb[j]
+            if i0 == i and j0 == j:
+                tree[i][j] = int(la[i] != lb[j])
+                continue
             cols = j - j0 + 1
             before = [c if c <= width else FAR for c in range(cols + 1)]
             kept = [before]
@@ -159,27 +162,56 @@ def ted_heavy(a: tuple, b: tuple) -> int:
     return _forests(a, b, lambda shape, left, right: left != right and shape.size[left] <= shape.size[right])
 
 
-def cheaper_side(a: tuple, b: tuple) -> tuple[Prepared, Prepared]:
+#: Trees of fewer nodes always take the left decomposition: choosing costs more than it saves.
+CHOOSE_FROM = 24
+
+
+class Sides:
+    """A tree prepared for both decompositions, each when it is first needed."""
+
+    __slots__ = ("_left", "_right", "tree")
+
+    def __init__(self, label: Sequence, parent: Sequence[int]):
+        self.tree, self._left, self._right = (label, parent), None, None
+
+    @property
+    def left(self) -> Prepared:
+        if self._left is None:
+            self._left = Prepared(*self.tree)
+        return self._left
+
+    @property
+    def right(self) -> Prepared:
+        if self._right is None:
+            self._right = Prepared(*mirrored(*self.tree))
+        return self._right
+
+
+def cheaper_side(a: Sides, b: Sides) -> tuple[Prepared, Prepared]:
     """Of the left and the right decomposition, the one with fewer relevant subproblems."""
-    la, lb = Prepared(*a), Prepared(*b)
-    ra, rb = Prepared(*mirrored(*a)), Prepared(*mirrored(*b))
-    return (la, lb) if la.weight * lb.weight <= ra.weight * rb.weight else (ra, rb)
+    if min(a.left.n, b.left.n) < CHOOSE_FROM or a.left.weight * b.left.weight <= a.right.weight * b.right.weight:
+        return a.left, b.left
+    return a.right, b.right
 
 
 def ted_hybrid(a: tuple, b: tuple) -> int:
-    return _by_key_roots(*cheaper_side(a, b))
+    return _by_key_roots(*cheaper_side(Sides(*a), Sides(*b)))
 
 
-def ted_within(a: tuple, b: tuple, tau: int) -> int | None:
+def sides_within(a: Sides, b: Sides, tau: int) -> int | None:
     """The distance if it is at most tau, else None; cells whose forests differ by more than tau in size are skipped."""
-    if abs(len(a[0]) - len(b[0])) > tau:
+    if abs(len(a.tree[0]) - len(b.tree[0])) > tau:
         return None
-    if list(a[0]) == list(b[0]) and list(a[1]) == list(b[1]):
+    if a.tree == b.tree:
         return 0
     found = _by_key_roots(*cheaper_side(a, b), limit=tau)
     return found if found <= tau else None
 
 
+def ted_within(a: tuple, b: tuple, tau: int) -> int | None:
+    return sides_within(Sides(*a), Sides(*b), tau)
+
+
 def branches(shape: Shape) -> list[tuple]:
     """The binary branch of each node: label, left label, right label (None where there is none)."""
     lab = shape.label

@@ -37,14 +37,32 @@ def may_match(a: tuple, b: tuple, tau: int, prefilters: tuple[str, ...]) -> bool
     return True
 
 
-def pair_distance(a: tuple, b: tuple, tau: int, kernel: str, prefilters: tuple[str, ...]) -> int | None:
-    if "hash" in prefilters and a == b:
+class Prepared:
+    """The last few thousand trees that a task has met, so that a tree of many pairs is prepared once."""
+
+    def __init__(self, most: int = 4000):
+        self.most, self.held = most, {}
+
+    def get(self, tree_id: int, label: list, parent: list[int]) -> D.Sides:
+        found = self.held.get(tree_id)
+        if found is None:
+            if len(self.held) >= self.most:
+                self.held.clear()
+            found = self.held[tree_id] = D.Sides(label, parent)
+        return found
+
+
+def pair_distance(a: D.Sides, b: D.Sides, tau: int, kernel: str, prefilters: tuple[str, ...]) -> int | None:
+    if "hash" in prefilters and a.tree == b.tree:
         return 0
-    if prefilters and not may_match(a, b, tau, prefilters):
+    if prefilters and not may_match(a.tree, b.tree, tau, prefilters):
         return None
     if kernel == "within":
-        return D.ted_within(a, b, tau)
-    found = KERNELS[kernel](a, b)
+        return D.sides_within(a, b, tau)
+    if kernel == "hybrid":
+        found = D._by_key_roots(*D.cheaper_side(a, b))
+    else:
+        found = KERNELS[kernel](a.tree, b.tree)
     return found if found <= tau else None
 
 
@@ -58,10 +76,11 @@ def verify(pairs: DataFrame, left: DataFrame, right: DataFrame, tau: int, kernel
     arrow = pa.schema([("left_id", pa.int64()), ("right_id", pa.int64()), ("dist", pa.int32())])
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lefts, rights = Prepared(), Prepared()
         for batch in batches:
             out = []
             for i, j, la, pa_, lb, pb in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if (found := pair_distance((la, pa_), (lb, pb), tau, kernel, prefilters)) is not None:
+                if (found := pair_distance(lefts.get(i, la, pa_), rights.get(j, lb, pb), tau, kernel, prefilters)) is not None:
                     out.append((i, j, found))
             yield pa.RecordBatch.from_arrays([pa.array([x[c] for x in out], f.type) for c, f in enumerate(arrow)], schema=arrow)
 
