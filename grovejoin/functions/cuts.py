@@ -6,7 +6,7 @@ import random
 from collections.abc import Sequence
 from dataclasses import dataclass
 
-from .trees import Shape, binary_postorder
+from .trees import INC_FROM_LEFT, Shape, binary_postorder
 
 #: What a piece's node says of a pointer: nothing there, inside the piece, or cut off.
 ABSENT, INSIDE, CUT = 0, 1, 2
@@ -126,25 +126,32 @@ def owners(shape: Shape, cuts: Sequence[int]) -> list[int]:
 
 
 def touched_by(shape: Shape, cuts: Sequence[int], op: Sequence) -> set[int]:
-    """Roots of the pieces that one edit changes, at most two: those at the ends of the pointers that it rewires."""
-    of = owners(shape, cuts)
-    kids = shape.children()
+    """Roots of the pieces that may no longer stand anywhere after one edit: two at most, as new pointers where a piece has none do no harm."""
+    of, kids = owners(shape, cuts), shape.children()
     if op[0] == "rename":
         return {of[op[1]]}
-    before = [-1] * shape.n
-    for i in range(shape.n):
-        for x in (shape.lc[i], shape.rs[i]):
-            if x >= 0:
-                before[x] = i
     if op[0] == "insert":
         _, _, under, first, count = op
-        run = kids[under][first : first + count]
         source = under if first == 0 else kids[under][first - 1]
-        # the pointer into the run, and the pointer out of the run's last node
-        return {of[source]} | ({of[run[-1]]} if run else set())
+        out = set()
+        if first < len(kids[under]):
+            behind = kids[under][first]
+            # the pointer that now leads to the new node lay inside a piece, or the node behind it hangs another way
+            if of[behind] == of[source] or (first > 0) == (count > 0):
+                out.add(of[behind])
+        if count and shape.rs[kids[under][first + count - 1]] >= 0:
+            out.add(of[kids[under][first + count - 1]])
+        return out
     node = op[1]
-    # the node itself with the pointer into it, and the pointer that its last child gets
-    return {of[node]} | ({of[before[node]]} if before[node] >= 0 and not kids[node] else set()) | ({of[kids[node][-1]]} if kids[node] else set())
+    out = {of[node]}
+    if node == 0:
+        return out | {of[1]}
+    leads = kids[node][0] if kids[node] else shape.rs[node]
+    if leads < 0:  # the pointer to the node goes for good
+        out.add(of[shape.parent[node] if shape.inc[node] == INC_FROM_LEFT else max(c for c in kids[shape.parent[node]] if c < node)])
+    elif (shape.inc[node] == INC_FROM_LEFT) != bool(kids[node]):  # what takes its place hangs another way
+        out.add(of[leads])
+    return out
 
 
 def piece_matches(codes: Sequence, stubs: Sequence[int], shape: Shape, node: int, counter: list[int] | None = None) -> bool:

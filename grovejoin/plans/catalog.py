@@ -450,12 +450,12 @@ def decayed_family_recall(spark, d):
 
 @registered()
 def streaming_incremental_join(spark, d):
-    """The incremental join of three batches of conversation trees."""
+    """The incremental join of three batches of binary session trees."""
     root = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="grovejoin-")
     import uuid
 
     store = TreeStore(spark, f"{root.rstrip('/')}/trees-{uuid.uuid4().hex}", 2)
-    trees = B.conversation_trees(spark, d)
+    trees = B.binary_session_trees(spark, d)
     for batch in range(3):
         store.add(trees.filter(F.pmod("tree_id", F.lit(3)) == batch), batch)
     return store.pairs()
