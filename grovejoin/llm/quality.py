@@ -146,7 +146,7 @@ def filter_documents(docs: DataFrame, **limits) -> DataFrame:
         rejected = F.broadcast(rejected)
     # xxh64 with seed 42 moved to signed range, as measure() has it
     mine = F.xxhash64(F.coalesce(docs["text"], F.lit(""))).bitwiseXOR(F.lit(-(1 << 63)))
-    return docs.join(rejected, docs["doc_id"].cast("long").eqNullSafe(F.col("_doc")) & docs["source"].eqNullSafe(F.col("_host")) & (mine == F.col("_hash")), "left_anti")
+    return docs.join(rejected, docs["doc_id"].cast("long").eqNullSafe(rejected["_doc"]) & docs["source"].eqNullSafe(rejected["_host"]) & (mine == rejected["_hash"]), "left_anti")
 
 
 def oracle_sql() -> str:

@@ -389,8 +389,8 @@ def fitted(docs: DataFrame, labels: DataFrame, **bounds: int) -> Network | None:
     return fit(*fit_sample(docs, labels, **bounds))
 
 
-def score_documents(docs: DataFrame, net: Network | None) -> DataFrame:
-    """All columns of docs and score; narrow."""
+def score_documents(docs: DataFrame, net: Network | None, name: str = "score") -> DataFrame:
+    """All columns of docs and a score under a name that they don't have; narrow."""
     model = docs.sparkSession.sparkContext.broadcast(net)  # a few MB: FIT_WORDS and TRIGRAMS bound it
     schema = docs.schema.fieldNames()
     text_at = schema.index("text")
@@ -403,15 +403,15 @@ def score_documents(docs: DataFrame, net: Network | None) -> DataFrame:
                 part = batch.slice(lo, 64)
                 texts = [words_of(part.column(text_at)[i].as_py()) for i in range(part.num_rows)]
                 best = [float(s.max()) for s in scorer.window_scores(texts)] if scorer else [0.0] * len(texts)
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(best, pa.float64())], names=[*schema, "score"])
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(best, pa.float64())], names=[*schema, name])
 
-    return docs.mapInArrow(scored, _with_score(docs))
+    return docs.mapInArrow(scored, _with_score(docs, name))
 
 
-def _with_score(docs: DataFrame):
+def _with_score(docs: DataFrame, name: str):
     from pyspark.sql.types import DoubleType, StructField, StructType
 
-    return StructType([*docs.schema.fields, StructField("score", DoubleType())])
+    return StructType([*docs.schema.fields, StructField(name, DoubleType())])
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
@@ -423,4 +423,7 @@ def toxicity(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -
 
 def filter_documents(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """docs without the toxic ones, columns as they are."""
-    return score_documents(docs, fitted(docs, labels)).filter(F.col("score") < threshold).drop("score")
+    name = "_toxicity"
+    while name in docs.columns:
+        name += "_"
+    return score_documents(docs, fitted(docs, labels), name).filter(F.col(name) < threshold).drop(name)
