@@ -1,6 +1,7 @@
 import os
 import sys
 
+import pandas
 import pytest
 
 ROOT = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
@@ -15,7 +16,7 @@ TABLES = "region nation customer supplier part orders lineitem events documents
 def spark():
     from pyspark.sql import SparkSession
 
-    made = SparkSession.builder.master("local[*]").config("spark.sql.shuffle.partitions", "8").config("spark.ui.enabled", "false").config("spark.sql.session.timeZone", "UTC").config("spark.ui.showConsoleProgress", "false").getOrCreate()
+    made = SparkSession.builder.master("local[*]").config("spark.sql.shuffle.partitions", "4").config("spark.ui.enabled", "false").config("spark.sql.session.timeZone", "UTC").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     made.sparkContext.setLogLevel("ERROR")
     yield made
     made.stop()
@@ -35,7 +36,7 @@ def rows_of(frame):
     """Rows as a sorted list of texts, whole numbers alike whatever their type."""
 
     def plain(x):
-        if x is None or x != x:
+        if x is None or x is pandas.NA or x is pandas.NaT or x != x:
             return "null"
         return str(int(x)) if isinstance(x, float) and x == int(x) else str(x)
 
