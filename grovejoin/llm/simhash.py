@@ -36,7 +36,7 @@ DISTANCE, WORDS = 4, 4
 #: (first bit, bits, radius) of each block; the sum of radius + 1 must pass DISTANCE.
 BLOCKS = ((0, 22, 1), (22, 14, 0), (36, 14, 0), (50, 14, 0))
 LEVELS, RING = 6, 4
-SHARD_ROWS = 20_000
+SHARD_ROWS = 4_000
 LEAF = 256
 #: About 20 bytes each.
 BROADCAST_ROWS = 500_000
