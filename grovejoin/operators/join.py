@@ -61,13 +61,31 @@ def partition_join(trees: DataFrame, tau: int, *, select: str = "two_layer", win
     return verify(pairs, trees, trees, tau, kernel, prefilters)
 
 
+def tree_classes(trees: DataFrame) -> DataFrame:
+    """tree_id, class_id: the smallest id among the equal trees. Copies are never gathered in one row or window: the classes' arrays are joined back to the trees."""
+    trees = checked(trees)
+    classes = trees.groupBy("label", "parent").agg(F.min("tree_id").alias("class_id"))
+    return trees.select("tree_id", "label", "parent").join(classes, ["label", "parent"]).select("tree_id", "class_id")
+
+
+def equal_links(trees: DataFrame) -> DataFrame:
+    """One link from each copy to its class's smallest id: the components of equal_trees() with as many rows as there are copies."""
+    return tree_classes(trees).filter("class_id <> tree_id").select(F.col("class_id").alias("left_id"), F.col("tree_id").alias("right_id"), F.lit(0).alias("dist"))
+
+
+def class_join(trees: DataFrame, tau: int, **options) -> DataFrame:
+    """Pairs of class representatives within tau. With tree_classes() they tell every pair, without spelling out the copies."""
+    trees = checked(trees)
+    holders = trees.groupBy("label", "parent").agg(F.min("tree_id").alias("tree_id"), F.first("n").alias("n")).select("tree_id", "n", "label", "parent")
+    return partition_join(holders, tau, **options)
+
+
 def _collapsed(trees: DataFrame, tau: int, options: dict) -> DataFrame:
-    groups = checked(trees).groupBy("label", "parent").agg(F.min("tree_id").alias("holder"), F.collect_list("tree_id").alias("members"), F.first("n").alias("n"))
-    holders = groups.select(F.col("holder").alias("tree_id"), "n", "label", "parent")
-    members = groups.select("holder", F.explode("members").alias("member"))
-    within = members.select("holder", F.col("member").alias("x")).join(members.select("holder", F.col("member").alias("y")), "holder").filter("x < y").select("x", "y", F.lit(0).alias("dist"))
-    across = partition_join(holders, tau, **options)
-    across = across.join(members.select(F.col("holder").alias("left_id"), F.col("member").alias("x")), "left_id").join(members.select(F.col("holder").alias("right_id"), F.col("member").alias("y")), "right_id").select("x", "y", "dist")
+    members = tree_classes(trees)
+    left, right = (members.select("class_id", F.col("tree_id").alias(name)) for name in ("x", "y"))
+    within = left.join(right, "class_id").filter("x < y").select("x", "y", F.lit(0).alias("dist"))
+    across = class_join(trees, tau, **options)
+    across = across.join(left.withColumnRenamed("class_id", "left_id"), "left_id").join(right.withColumnRenamed("class_id", "right_id"), "right_id").select("x", "y", "dist")
     return within.unionByName(across).select(F.least("x", "y").alias("left_id"), F.greatest("x", "y").alias("right_id"), "dist")
 
 

@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
+import tempfile
 import time
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import baselines, join
@@ -115,13 +116,20 @@ def depths(trees: DataFrame) -> DataFrame:
     return trees.select("tree_id", deeper.alias("depth"))
 
 
+def checkpoint_root(spark: SparkSession) -> str:
+    """spark.checkpoint.dir where it is set; else a temporary folder for a local master, and the warehouse, which a cluster shares."""
+    if root := spark.conf.get("spark.checkpoint.dir", None):
+        return root
+    if spark.sparkContext.master.startswith("local"):
+        return "file://" + tempfile.mkdtemp(prefix="grovejoin-")
+    return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_checkpoints"
+
+
 def clusters(pairs: DataFrame, rounds: int = 50) -> DataFrame:
     """tree_id, cluster: the smallest id that links lead to. Rounds of minimum labels with pointer jumps; each is checkpointed, so a lost executor costs nothing."""
     spark = pairs.sparkSession
-    if not spark.conf.get("spark.checkpoint.dir", None) and spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
-        import tempfile
-
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="grovejoin-"))
+    if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
+        spark.sparkContext.setCheckpointDir(checkpoint_root(spark))
     edges = pairs.select(F.col("left_id").alias("a"), F.col("right_id").alias("b"))
     edges = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct().checkpoint()
     now = edges.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("low")).checkpoint()

@@ -6,7 +6,6 @@ leaves, that of two chains of their labels, so the joins have complete SQL oracl
 
 from __future__ import annotations
 
-import tempfile
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -271,7 +270,13 @@ def anti_trees_without_twin(spark, d):
 @registered("""WITH docs AS (SELECT doc_id, list_transform(string_split(text, chr(10)), lambda x: list_filter(string_split(x, '. '), lambda y: y <> '')) AS k FROM documents WHERE text IS NOT NULL),
 g AS (SELECT k, min(doc_id) AS c, count(*) AS n FROM docs GROUP BY k) SELECT doc_id AS tree_id, c AS cluster FROM docs JOIN g USING (k) WHERE n > 1""")
 def duplicate_clusters_documents(spark, d):
-    return M.clusters(J.equal_trees(B.document_trees(spark, d)))
+    return M.clusters(J.equal_links(B.document_trees(spark, d)))
+
+
+@registered("""WITH docs AS (SELECT doc_id, list_transform(string_split(text, chr(10)), lambda x: list_filter(string_split(x, '. '), lambda y: y <> '')) AS k FROM documents WHERE text IS NOT NULL)
+SELECT doc_id AS tree_id, min(doc_id) OVER (PARTITION BY k) AS class_id FROM docs""")
+def tree_classes_documents(spark, d):
+    return J.tree_classes(B.document_trees(spark, d))
 
 
 def _set_sql(op: str) -> str:
@@ -407,6 +412,11 @@ def partition_join_documents_t2(spark, d):
     return J.partition_join(B.document_trees(spark, d), 2, prefilters=("histogram",), collapse=True)
 
 
+@registered()
+def class_join_documents_t2(spark, d):
+    return J.class_join(B.document_trees(spark, d), 2, prefilters=("histogram",))
+
+
 @registered()
 def partition_join_conversations_t3(spark, d):
     return J.partition_join(B.conversation_trees(spark, d), 3, prefilters=("histogram", "branch"))
@@ -451,7 +461,7 @@ def decayed_family_recall(spark, d):
 @registered()
 def streaming_incremental_join(spark, d):
     """The incremental join of three batches of binary session trees."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="grovejoin-")
+    root = M.checkpoint_root(spark)
     import uuid
 
     store = TreeStore(spark, f"{root.rstrip('/')}/trees-{uuid.uuid4().hex}", 2)

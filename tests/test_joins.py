@@ -179,3 +179,15 @@ def test_general_trees_against_the_exact_join(spark):
     for trees, tau in ((B.page_trees(spark, TINY), 1), (B.conversation_trees(spark, TINY), 3), (B.document_trees(spark, TINY), 2)):
         trees = trees.filter("n < 60").cache()
         assert pairs(J.partition_join(trees, tau, collapse=True)) == pairs(L.exact_join(trees, tau))
+
+
+def test_classes_and_their_pairs_tell_every_pair(spark):
+    trees = B.document_trees(spark, TINY).filter("n < 60")
+    copies = trees.unionByName(trees.filter("tree_id % 3 = 0").withColumn("tree_id", F.col("tree_id") + 1_000_000)).cache()
+    classes = dict(map(tuple, J.tree_classes(copies).collect()))
+    assert classes == {r.tree_id: classes[r.tree_id % 1_000_000] for r in copies.select("tree_id").collect()}
+    assert pairs(J.equal_links(copies)) <= pairs(J.equal_trees(copies))
+    near = {(a, b): d for a, b, d in pairs(J.class_join(copies, 2))}
+    ids = sorted(classes)
+    told = {(a, b, 0 if classes[a] == classes[b] else near[tuple(sorted((classes[a], classes[b])))]) for k, a in enumerate(ids) for b in ids[k + 1:] if classes[a] == classes[b] or tuple(sorted((classes[a], classes[b]))) in near}
+    assert told == pairs(L.exact_join(copies, 2))
