@@ -20,14 +20,14 @@ import os
 import re
 import zlib
 from collections import deque
-from collections.abc import Iterator
+from collections.abc import Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import quantile_cuts, range_bucket
+from .common import quantile_cuts
 
 WIDTH, CLOSING = 4096, 2
 #: In tokens of padding. A cut place inside a sentence is offered after so many tokens without another.
@@ -112,19 +112,25 @@ class Tokenizer:
         return out
 
 
-def tokenized(docs: DataFrame, path: str) -> DataFrame:
-    """docs' doc_id and range, and ids: the 2-byte ids of the text with the closing id behind; narrow."""
+def tokenized(docs: DataFrame, path: str, cuts: Sequence[int] = ()) -> DataFrame:
+    """range (how many cuts lie at or below the doc_id; 0 for null), doc_id, and ids: the 2-byte ids of the text with the closing id behind; narrow.
+
+    The cuts travel as one array, 100,000 numbers at most, not as an expression of as many branches.
+    """
+    steps = np.array(cuts, np.int64)
     arrow = pa.schema([("range", pa.int32()), ("doc_id", pa.int64()), ("ids", pa.binary())])
     closing = CLOSING.to_bytes(2, "little")
 
     def encoded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokenizer = Tokenizer(path)
         for batch in batches:
-            texts = batch.column(2)
+            texts = batch.column(1)
+            names = batch.column(0).to_pylist()
+            ranges = np.array([0 if k is None else np.searchsorted(steps, k, side="right") for k in names], np.int32)
             for lo in range(0, batch.num_rows, 512):
                 hi = min(lo + 512, batch.num_rows)
                 ids = [x + closing for x in tokenizer.encode_all([texts[i].as_py() or "" for i in range(lo, hi)])]
-                yield pa.RecordBatch.from_arrays([batch.column(0)[lo:hi], batch.column(1)[lo:hi], pa.array(ids, pa.binary())], schema=arrow)
+                yield pa.RecordBatch.from_arrays([pa.array(ranges[lo:hi]), batch.column(0)[lo:hi], pa.array(ids, pa.binary())], schema=arrow)
 
     return docs.mapInArrow(encoded, "range int, doc_id long, ids binary")
 
@@ -199,7 +205,6 @@ def pack_documents(docs: DataFrame, tokenizer_path: str, width: int = WIDTH, ran
     total = given.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     cuts = quantile_cuts(given, "doc_id", max(1, min(100_000, total // range_bytes)))
     ranges = len(cuts) + 1
-    placed = given.select(_bucket(cuts).alias("range"), "doc_id", "text")
 
     def packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sentence_end = Tokenizer(tokenizer_path).sentence_ends()
@@ -218,14 +223,10 @@ def pack_documents(docs: DataFrame, tokenizer_path: str, width: int = WIDTH, ran
         if held:
             yield _run_pieces(held, sentence_end, (last << 32) + windows, width)[0]
 
-    dealt = tokenized(placed, tokenizer_path).repartitionById(ranges, F.col("range")).sortWithinPartitions("range", F.col("doc_id").asc_nulls_first(), "ids")
+    dealt = tokenized(given, tokenizer_path, cuts).repartitionById(ranges, F.col("range")).sortWithinPartitions("range", F.col("doc_id").asc_nulls_first(), "ids")
     return dealt.mapInArrow(packed, "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long")
 
 
-def _bucket(cuts: list[int]):
-    return range_bucket(F.col("doc_id"), cuts)
-
-
 def window_report(pieces: DataFrame, width: int = WIDTH) -> DataFrame:
     """windows, tokens, padding and the share of real tokens."""
     by = pieces.groupBy("sequence_id").agg(F.sum("length").alias("tokens"))
