@@ -17,7 +17,8 @@ from pyspark.sql import functions as F
 
 from .common import durable, quantile_cuts, range_bucket
 
-RANGES = 256
+#: Ranges of the key: at least RANGES, and more where a range would pass RANGE_ROWS rows, up to MOST_RANGES.
+RANGES, RANGE_ROWS, MOST_RANGES = 256, 2_000_000, 4096
 
 
 def sized(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -30,10 +31,11 @@ def sized(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame
     )
 
 
-def shard_plan(slim: DataFrame, n_shards: int = 8, ranges: int = RANGES) -> DataFrame:
+def shard_plan(slim: DataFrame, n_shards: int = 8, ranges: int | None = None) -> DataFrame:
     """doc_id, size, text_crc32, shard, slot for a table made by sized(); slim should be a written table, as it is read several times."""
     if n_shards < 1:
         raise ValueError("n_shards must be 1 or more")
+    ranges = ranges or max(RANGES, min(MOST_RANGES, slim.count() // RANGE_ROWS))
     placed = slim.withColumn("bucket", range_bucket(F.col("doc_id"), quantile_cuts(slim, "doc_id", ranges)))
     totals = placed.groupBy("bucket").agg(F.sum("size").alias("bytes"), F.count(F.lit(1)).alias("rows"))
     before = Window.orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
@@ -62,7 +64,7 @@ def shard_plan(slim: DataFrame, n_shards: int = 8, ranges: int = RANGES) -> Data
     )
 
 
-def shard_documents(docs: DataFrame, n_shards: int = 8, key: str = "doc_id", text: str = "text", ranges: int = RANGES) -> DataFrame:
+def shard_documents(docs: DataFrame, n_shards: int = 8, key: str = "doc_id", text: str = "text", ranges: int | None = None) -> DataFrame:
     """The plan over the whole of docs."""
     return shard_plan(durable(sized(docs, key, text), "sizes"), n_shards, ranges)
 
