@@ -24,7 +24,7 @@ from grovejoin.streaming.incremental import TreeStore, first_of_each, windowed_c
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 SQL: dict[str, str] = {}
-#: Sessions of this many events and more are joined; shorter ones are within a few edits of all others.
+#: Sessions of this many events and more are joined by the queries whose SQL has `act`; their twins named _whole join all sessions.
 ACTIVE = 4
 
 _SESSIONS = f"""sess AS (
@@ -125,11 +125,16 @@ def _left_sql(tau: int) -> str:
     return f"WITH {_SESSIONS}, p AS ({_LEV.format(tau=tau)}) SELECT x AS left_id, dist, count(*) AS pairs FROM p GROUP BY 1, 2"
 
 
+#: What each join query joins, for its twin over all sessions.
+JOINS: dict[str, tuple[Query, int, Callable[[DataFrame, int], DataFrame]]] = {}
+
+
 def _join_query(name: str, trees: Query, tau: int, join: Callable[[DataFrame, int], DataFrame]) -> None:
     def run(spark: SparkSession, d: str) -> DataFrame:
         return per_left(join(trees(spark, d), tau))
 
     QUERIES[name], SQL[name] = run, _left_sql(tau)
+    JOINS[name] = trees, tau, join
 
 
 _collapsed = lambda **o: lambda t, tau: J.partition_join(t, tau, collapse=True, **o)
@@ -306,6 +311,140 @@ def pairs_except(spark, d):
     return _per_left_count(two.exceptAll(one))
 
 
+# --- the same joins over all sessions, short ones too: pairs of classes of equal trees, and how many pairs of trees each stands for
+
+_CLASSES = _SESSIONS + ", cls AS (SELECT s, length(s) AS len, min(t) AS t, count(*) AS held FROM sess GROUP BY s)"
+_NEAR = "near AS (SELECT least(a.t, b.t) AS left_id, greatest(a.t, b.t) AS right_id, levenshtein(a.s, b.s)::INT AS dist, a.held * b.held AS pairs FROM cls a JOIN cls b ON a.t < b.t WHERE abs(a.len - b.len) <= {tau} AND levenshtein(a.s, b.s) <= {tau})"
+
+
+def _classes(trees: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """The tree of smallest id of each class of equal trees, and class_id, held: how many trees are in the class."""
+    members = J.tree_classes(trees)
+    holders = trees.join(members.filter("class_id = tree_id").select("tree_id"), "tree_id", "left_semi")
+    return holders, members.groupBy("class_id").agg(F.count(F.lit(1)).alias("held"))
+
+
+def _told(pairs: DataFrame, left: DataFrame, right: DataFrame) -> DataFrame:
+    """pairs of class representatives with the number of pairs of trees behind each."""
+    a, b = (held.select(F.col("class_id").alias(f"{side}_id"), F.col("held").alias(f"{side}_held")) for held, side in ((left, "left"), (right, "right")))
+    counted = pairs.join(a, "left_id").join(b, "right_id")
+    return counted.select(*pairs.columns, (F.col("left_held") * F.col("right_held")).alias("pairs"))
+
+
+def whole_join(trees: DataFrame, tau: int, join: Callable[[DataFrame, int], DataFrame]) -> DataFrame:
+    """left_id, right_id, dist, pairs: every pair of trees within tau, told by the classes of its trees. A class beside itself stands for the pairs of its copies."""
+    holders, held = _classes(trees)
+    copies = held.filter("held > 1").select(F.col("class_id").alias("left_id"), F.col("class_id").alias("right_id"), F.lit(0).alias("dist"), F.expr("held * (held - 1) div 2").alias("pairs"))
+    return _told(join(holders, tau), held, held).unionByName(copies)
+
+
+def _whole_sql(tau: int) -> str:
+    return f"WITH {_CLASSES}, {_NEAR.format(tau=tau)} SELECT * FROM near UNION ALL SELECT t, t, 0, held * (held - 1) // 2 FROM cls WHERE held > 1"
+
+
+def _whole_query(name: str, trees: Query, tau: int, join: Callable[[DataFrame, int], DataFrame]) -> None:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        return whole_join(trees(spark, d), tau, join)
+
+    QUERIES[f"{name}_whole"], SQL[f"{name}_whole"] = run, _whole_sql(tau)
+
+
+for _name, (_trees, _tau, _join) in JOINS.items():
+    _whole_query(_name, {active_stars: B.session_trees, active_chains: B.session_chains}[_trees], _tau, _join)
+
+
+@registered(f"WITH {_CLASSES} SELECT sess.t AS tree_id, cls.t AS class_id FROM sess JOIN cls USING (s)")
+def tree_classes_chains(spark, d):
+    return J.tree_classes(B.session_chains(spark, d))
+
+
+@registered(f"WITH {_SESSIONS} SELECT t AS tree_id, k::INT AS k, CASE WHEN k < 3 THEN len - k * g ELSE 0 END::INT AS root_pre, CASE WHEN k < 3 THEN g ELSE len - 2 * g END::INT AS size FROM (SELECT t, length(s) AS len, length(s) // 3 AS g FROM sess WHERE length(s) >= 3), (SELECT unnest([1, 2, 3]) AS k)")
+def partition_pieces_chains_whole(spark, d):
+    """Pieces of all chains; one or two nodes can't be cut in three and have none."""
+    return cut_pieces(B.session_chains(spark, d), 1).select("tree_id", "k", "root_pre", "size")
+
+
+_WHOLE_STRINGS = f"WITH {_CLASSES}, {_NEAR.format(tau=2)} SELECT left_id, right_id, pairs FROM near"
+
+
+@registered(_WHOLE_STRINGS)
+def string_candidates_pre_sessions_whole(spark, d):
+    holders, held = _classes(B.session_trees(spark, d))
+    return _told(L.string_candidates(holders, 2, ("pre",)).select("left_id", "right_id"), held, held)
+
+
+@registered(_WHOLE_STRINGS)
+def string_candidates_post_sessions_whole(spark, d):
+    holders, held = _classes(B.session_trees(spark, d))
+    return _told(L.string_candidates(holders, 2, ("post",)).select("left_id", "right_id"), held, held)
+
+
+@registered(_WHOLE_STRINGS)
+def string_candidates_both_sessions_whole(spark, d):
+    holders, held = _classes(B.session_chains(spark, d))
+    return _told(L.string_candidates(holders, 2).select("left_id", "right_id"), held, held)
+
+
+_GRAMS = f"WITH {_CLASSES}, grams AS (SELECT t, len, held, substr(s || '.', i, 2) AS g, count(*) AS c FROM (SELECT *, unnest(range(1, len + 1)) AS i FROM cls) GROUP BY ALL)"
+
+
+@registered(f"""{_GRAMS},
+met AS (SELECT a.t AS x, b.t AS y, a.held * b.held AS pairs, a.len + b.len AS total, sum(least(a.c, b.c)) AS common FROM grams a JOIN grams b ON a.g = b.g AND a.t < b.t WHERE abs(a.len - b.len) <= 1 GROUP BY ALL),
+apart AS (SELECT a.t AS x, b.t AS y, a.held * b.held AS pairs FROM cls a JOIN cls b ON a.t < b.t WHERE abs(a.len - b.len) <= 1 AND a.len + b.len <= 5)
+SELECT x AS left_id, y AS right_id, pairs FROM met WHERE total - 2 * common <= 5 UNION SELECT x, y, pairs FROM apart""")
+def branch_candidates_sessions_whole(spark, d):
+    holders, held = _classes(B.session_chains(spark, d))
+    return _told(L.branch_candidates(holders, 1).select("left_id", "right_id"), held, held)
+
+
+@registered(f"""{_GRAMS}
+SELECT a.t AS left_id, b.t AS right_id, (a.len + b.len - 2 * sum(least(a.c, b.c)))::BIGINT AS branch_dist, a.held * b.held AS pairs FROM grams a JOIN grams b ON a.g = b.g AND a.t < b.t WHERE a.len = b.len GROUP BY a.t, b.t, a.len, b.len, a.held, b.held""")
+def branch_distance_pairs_sessions_whole(spark, d):
+    holders, held = _classes(B.session_chains(spark, d))
+    return _told(L.branch_distances(holders, 0), held, held)
+
+
+@registered(f"""WITH {_SESSIONS}, cls AS (SELECT t % 2 AS half, s, length(s) AS len, min(t) AS t, count(*) AS held FROM sess GROUP BY ALL)
+SELECT a.t AS left_id, b.t AS right_id, levenshtein(a.s, b.s)::INT AS dist, a.held * b.held AS pairs FROM cls a JOIN cls b ON a.half = 0 AND b.half = 1 WHERE abs(a.len - b.len) <= 1 AND levenshtein(a.s, b.s) <= 1""")
+def rs_join_sessions_even_odd_days_whole(spark, d):
+    trees = B.session_chains(spark, d)
+    (even, even_held), (odd, odd_held) = (_classes(trees.filter(F.col("tree_id") % 2 == k)) for k in (0, 1))
+    return _told(J.partition_join_rs(even, odd, 1), even_held, odd_held)
+
+
+@registered(f"""WITH {_CLASSES}, m AS (SELECT count(*) AS trees FROM cls), w AS (SELECT count(*) AS c FROM cls a JOIN cls b ON a.t < b.t WHERE abs(a.len - b.len) <= 1), {_NEAR.format(tau=1)}, r AS (SELECT count(*) AS c FROM near)
+SELECT method, 1 AS tau, (trees * (trees - 1) // 2)::BIGINT AS pairs_all, w.c::BIGINT AS pairs_size, CASE method WHEN 'string' THEN r.c ELSE w.c END AS candidates, r.c AS results FROM m, w, r, (SELECT unnest(['string', 'exact']) AS method)""")
+def funnel_by_method_whole(spark, d):
+    """The funnel over the representatives of all classes."""
+    holders, _ = _classes(B.session_chains(spark, d))
+    both = [M.funnel(m, holders, 1).drop("false_candidates", "precision") for m in ("string", "exact")]
+    return both[0].unionByName(both[1])
+
+
+def _whole_set_sql(op: str) -> str:
+    return f"WITH {_CLASSES}, {_NEAR.format(tau=2)}, one AS (SELECT left_id, right_id, pairs FROM near WHERE dist <= 1), two AS (SELECT left_id, right_id, pairs FROM near) {op}"
+
+
+def _whole_sets(spark: SparkSession, d: str, combine: Callable[[DataFrame, DataFrame], DataFrame]) -> DataFrame:
+    holders, held = _classes(B.session_chains(spark, d))
+    return _told(combine(*(L.string_candidates(holders, t).select("left_id", "right_id") for t in (1, 2))), held, held)
+
+
+@registered(_whole_set_sql("SELECT * FROM one UNION SELECT * FROM two"))
+def pairs_union_whole(spark, d):
+    return _whole_sets(spark, d, lambda one, two: one.union(two).distinct())
+
+
+@registered(_whole_set_sql("SELECT * FROM one INTERSECT SELECT * FROM two"))
+def pairs_intersect_whole(spark, d):
+    return _whole_sets(spark, d, lambda one, two: one.intersect(two))
+
+
+@registered(_whole_set_sql("SELECT * FROM two EXCEPT SELECT * FROM one"))
+def pairs_except_whole(spark, d):
+    return _whole_sets(spark, d, lambda one, two: two.exceptAll(one))
+
+
 # --- relational operators around trees
 
 

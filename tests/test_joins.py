@@ -1,5 +1,7 @@
 """Joins, measures, search and streams over real tables, against the exact join and SQL."""
 
+import re
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -191,3 +193,20 @@ def test_classes_and_their_pairs_tell_every_pair(spark):
     ids = sorted(classes)
     told = {(a, b, 0 if classes[a] == classes[b] else near[tuple(sorted((classes[a], classes[b])))]) for k, a in enumerate(ids) for b in ids[k + 1:] if classes[a] == classes[b] or tuple(sorted((classes[a], classes[b]))) in near}
     assert told == pairs(L.exact_join(copies, 2))
+
+
+def test_whole_joins_hold_the_short_sessions(spark):
+    """Every query over active sessions has a twin whose classes tell all pairs of all sessions, those of 1 to 3 events too."""
+    cut = {n for n, sql in catalog.SQL.items() if re.search(r"(FROM|JOIN) act\b", sql)}
+    assert len(cut) == 29 and all(f"{n}_whole" in catalog.QUERIES for n in cut)
+    trees = B.session_chains(spark, TINY).filter("tree_id % 5 = 0").cache()
+    short = {r["tree_id"] for r in trees.filter("n < 4").collect()}
+    want = pairs(L.exact_join(trees, 1))
+    class_of = dict(map(tuple, J.tree_classes(trees).collect()))
+    counts = {}
+    for a, b, dist in want:
+        key = (*sorted((class_of[a], class_of[b])), dist)
+        counts[key] = counts.get(key, 0) + 1
+    got = catalog.whole_join(trees, 1, catalog.JOINS["partition_join_chains_t1"][2]).collect()
+    assert {(r["left_id"], r["right_id"], r["dist"]): r["pairs"] for r in got} == counts and len(got) == len(counts)
+    assert any(a in short and b in short for a, b, _ in want)
