@@ -199,10 +199,33 @@ def encode_vocabulary(docs: DataFrame, model_file: str) -> DataFrame:
     return decode_words(encode_words(words, pieces), pieces)
 
 
+def _document_ids(docs: DataFrame, pieces: Pieces) -> DataFrame:
+    """row_key, doc_id, text_hash, ids of each row in the order of its words. Equal words are segmented once and joined back by word."""
+    encoded = durable(encode_words(durable(distinct_words(docs, pieces), "words"), pieces), "encoded").select("word", "ids")
+    keyed = docs.select(F.monotonically_increasing_id().alias("row_key"), F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("text_hash"), words_column(F.col("text"), pieces).alias("words"))
+    placed = keyed.select("row_key", "doc_id", "text_hash", F.posexplode_outer("words").alias("place", "word"))
+    joined = placed.join(encoded, "word", "left").groupBy("row_key", "doc_id", "text_hash").agg(F.array_sort(F.collect_list(F.struct("place", "ids"))).alias("parts"))
+    return joined.select("row_key", "doc_id", "text_hash", F.flatten(F.filter(F.transform("parts", lambda p: p["ids"]), lambda x: x.isNotNull())).alias("ids"))
+
+
 def encode_documents(docs: DataFrame, model_file: str) -> DataFrame:
-    """doc_id and ids of each document in order. Equal words are segmented once and joined back by word; doc_id must be unique."""
+    """doc_id and ids of each document in order; equal rows and null ids keep a row each."""
+    return _document_ids(docs, Pieces(load_pieces(model_file))).select("doc_id", "ids")
+
+
+def document_digests(docs: DataFrame, model_file: str) -> DataFrame:
+    """A row per document: doc_id, n_ids, ids_sha256 of the ids in order (written out with spaces between), and round_trip: whether the ids decode to the whole text.
+
+    The ids are put together and decoded per document; only a hash of the text goes along to be compared.
+    """
     pieces = Pieces(load_pieces(model_file))
-    encoded = durable(encode_words(durable(distinct_words(docs, pieces), "words"), pieces), "encoded").select("word", "ids")
-    placed = docs.select(F.col("doc_id").cast("long"), F.posexplode_outer(words_column(F.col("text"), pieces)).alias("place", "word"))
-    joined = placed.join(encoded, "word", "left").groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("place", "ids"))).alias("parts"))
-    return joined.select("doc_id", F.flatten(F.filter(F.transform("parts", lambda p: p["ids"]), lambda x: x.isNotNull())).alias("ids"))
+    spelled = {i: p.replace(SPACE, " ").encode() for p, (i, _) in pieces.texts.items()} | {i: bytes([b]) for b, i in pieces.byte_ids.items()}
+
+    def decoded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            # a text's first word begins with a space that isn't the text's
+            texts = [b"".join([spelled.get(i, b"") for i in ids])[1:].decode(errors="replace") for ids in batch.column(3).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in (1, 2, 3)), pa.array(texts, pa.string())], names=["doc_id", "text_hash", "ids", "decoded"])
+
+    back = _document_ids(docs, pieces).mapInArrow(decoded, "doc_id long, text_hash long, ids array<int>, decoded string")
+    return back.select("doc_id", F.size("ids").cast("long").alias("n_ids"), F.sha2(F.array_join(F.col("ids").cast("array<string>"), " "), 256).alias("ids_sha256"), (F.xxhash64("decoded") == F.col("text_hash")).alias("round_trip"))

@@ -42,6 +42,11 @@ def op4_piece_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.select("word", "occurrences", F.size("ids").cast("long").alias("n_ids"), F.array_join(F.col("ids").cast("array<string>"), " ").alias("ids"), (F.col("decoded") == spelled).alias("round_trip"))
 
 
+def op4_document_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document encoded: the number and digest of its ids in order, and whether they decode to its whole text."""
+    return pieces.document_digests(table(spark, sf_dir, "documents"), tokenizer_file("piece_bpe_32k.model"))
+
+
 def op5_gated_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Toxicity of every document, fitted on a bounded sample of labelled rows."""
     return toxicity.toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
@@ -97,7 +102,7 @@ def op10_byte_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_monotone_packing": op1_monotone_packing, "op2_content_addressed_warc": op2_content_addressed_warc, "op4_piece_lattice": op4_piece_lattice, "op5_gated_toxicity": op5_gated_toxicity, "op6_mpeg_frames": op6_mpeg_frames, "op3_license_templates": op3_license_templates, "op7_line_frequency": op7_line_frequency, "op8_simhash_vantage": op8_simhash_vantage, "op9_prefix_targets": op9_prefix_targets, "op10_byte_shards": op10_byte_shards}
+    return {"op1_monotone_packing": op1_monotone_packing, "op2_content_addressed_warc": op2_content_addressed_warc, "op4_piece_lattice": op4_piece_lattice, "op4_document_ids": op4_document_ids, "op5_gated_toxicity": op5_gated_toxicity, "op6_mpeg_frames": op6_mpeg_frames, "op3_license_templates": op3_license_templates, "op7_line_frequency": op7_line_frequency, "op8_simhash_vantage": op8_simhash_vantage, "op9_prefix_targets": op9_prefix_targets, "op10_byte_shards": op10_byte_shards}
 
 
 def oracle_sql() -> dict[str, str]:

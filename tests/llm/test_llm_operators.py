@@ -168,6 +168,28 @@ def test_lattice_finds_the_best_path_and_decodes(spark, docs, odd, none):
     assert pieces.encode_vocabulary(none, file).count() == 0
 
 
+def test_documents_are_encoded_and_read_back(spark, docs, odd, none):
+    """Per row: the ids of its words in order, by the plain segmentation, and a decoding that gives its text back."""
+    import hashlib
+
+    import sentencepiece
+
+    file = queries.tokenizer_file("piece_bpe_32k.model")
+    held = pieces.Pieces(pieces.load_pieces(file))
+    model = sentencepiece.SentencePieceProcessor(model_file=file)
+    extra = spark.createDataFrame([(901, "Hello  world\n\nx\ty a.b c, d!! 日本 🙂 é"), (901, "Hello  world\n\nx\ty a.b c, d!! 日本 🙂 é"), (902, "y x"), (903, "x y"), (904, None), (905, ""), (None, "no id")], "doc_id long, text string")
+    table = docs.select("doc_id", "text").limit(30).unionByName(extra).cache()
+    got = sorted((r["doc_id"] or -1, r["n_ids"], r["ids_sha256"], r["round_trip"]) for r in pieces.document_digests(table, file).collect())
+    want = []
+    for r in table.select("doc_id", "text", pieces.words_column(F.col("text"), held).alias("words")).collect():
+        ids = [i for w in r["words"] or [] for i in held.best(w)]
+        assert model.decode(ids) == (r["text"] or "")
+        want.append((r["doc_id"] or -1, len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest(), True))
+    assert got == sorted(want)
+    assert pieces.document_digests(odd, file).count() == odd.count() and pieces.document_digests(none, file).count() == 0
+    assert "op4_document_ids" in queries.queries()
+
+
 # 5 toxicity
 
 
