@@ -32,6 +32,8 @@ from .common import durable, row_count_at_most
 MIN_WORDS, MAX_REPEAT_PERCENT = 50, 50
 #: A line is boilerplate in more texts of its host than both of these.
 LIMIT_TEXTS, LIMIT_SHARE = 50, 0.02
+#: Or, where documents are counted and not texts, in more documents of its host than this, whatever the host's size.
+LIMIT_DOCUMENTS = 5
 #: A document is depleted if less than this share of its words is left.
 LEAST_LEFT = 0.3
 #: Broadcast the boilerplate lines or the rejected rows only up to so many rows (about 40 bytes each).
@@ -121,10 +123,18 @@ def boilerplate(slim: DataFrame, limit_texts: int = LIMIT_TEXTS, limit_share: fl
     return counts.join(hosts, counts["source"].eqNullSafe(hosts["host"])).filter(F.col("texts") > F.col("host_texts") * limit_share).select("source", "line", "texts", "first_doc")
 
 
-def verdicts(docs: DataFrame, limit_texts: int = LIMIT_TEXTS, limit_share: float = LIMIT_SHARE, least_left: float = LEAST_LEFT) -> DataFrame:
-    """A row per document: doc_id, source, text_hash, the base counts, removed_words, base_failed, kept."""
+def boilerplate_by_documents(slim: DataFrame, limit_documents: int = LIMIT_DOCUMENTS) -> DataFrame:
+    """source, line, documents, first_doc: the lines in more distinct documents of their host than the limit; exact copies count each."""
+    held = slim.select("source", "doc_id", F.explode("lines.line").alias("line"))
+    counts = held.groupBy("source", "line", "doc_id").agg(F.lit(1).alias("one")).groupBy("source", "line").agg(F.count(F.lit(1)).alias("documents"), F.min("doc_id").alias("first_doc"))
+    return counts.filter(F.col("documents") > limit_documents)
+
+
+def verdicts(docs: DataFrame, limit_texts: int = LIMIT_TEXTS, limit_share: float = LIMIT_SHARE, least_left: float = LEAST_LEFT, limit_documents: int | None = None) -> DataFrame:
+    """A row per document: doc_id, source, text_hash, the base counts, removed_words, base_failed, kept. With limit_documents, lines are counted by document against it alone."""
     slim = measured(docs)
-    common = durable(boilerplate(slim, limit_texts, limit_share), "boilerplate").select(F.col("source").alias("host"), F.col("line").alias("common"), "first_doc")
+    found = boilerplate(slim, limit_texts, limit_share) if limit_documents is None else boilerplate_by_documents(slim, limit_documents)
+    common = durable(found, "boilerplate").select(F.col("source").alias("host"), F.col("line").alias("common"), "first_doc")
     if row_count_at_most(common, BROADCAST_ROWS):
         common = F.broadcast(common)
     held = slim.select("row_key", "doc_id", "source", F.explode("lines").alias("l"))
@@ -176,3 +186,13 @@ gone AS (
 judged AS (SELECT *, n_words < {MIN_WORDS} OR 100 * n_repeat_words > {MAX_REPEAT_PERCENT} * n_words AS base_failed FROM base LEFT JOIN gone USING (k))
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, coalesce(removed, 0)::BIGINT AS removed_words, base_failed,
   NOT base_failed AND n_words - coalesce(removed, 0) >= {LEAST_LEFT} * n_words AS kept FROM judged"""
+
+
+def document_oracle_sql() -> str:
+    """The same verdicts with lines counted by document."""
+    by_text = oracle_sql()
+    start, end = by_text.index("common AS ("), by_text.index("gone AS (")
+    return by_text[:start] + f"""common AS (
+  SELECT source, line, min(doc_id) AS first_doc FROM held GROUP BY source, line
+  HAVING count(DISTINCT doc_id) + count(DISTINCT CASE WHEN doc_id IS NULL THEN 1 END) > {LIMIT_DOCUMENTS}),
+""" + by_text[end:]

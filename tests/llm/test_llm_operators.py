@@ -297,6 +297,38 @@ def test_lines_above_their_limit_go(spark, odd, none):
         assert quality.repeat_words(words) == len(want)
 
 
+SMALL = "/root/testdata/sf0.01"
+
+
+def counted_lines(rows):
+    """(source, normalised line): the documents that hold it, counted plainly."""
+    held = {}
+    for r in rows:
+        for line in (r["text"] or "").split("\n"):
+            if parts := line.encode().split():
+                held.setdefault((r["source"], b" ".join(parts).translate(quality._NORMAL)), set()).add(r["doc_id"])
+    return held
+
+
+def test_lines_are_counted_by_document_in_small_hosts(spark, duck):
+    """sf0.01's hosts hold 50 documents: lines above the limit are there, and SQL finds the same verdicts."""
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet")
+    above = {k: v for k, v in counted_lines(docs.collect()).items() if len(v) > quality.LIMIT_DOCUMENTS}
+    got = quality.boilerplate_by_documents(quality.measured(docs)).collect()
+    assert len(got) == len(above) > 0 and sorted((r["source"], r["documents"], r["first_doc"]) for r in got) == sorted((k[0], len(v), min(v)) for k, v in above.items())
+    duck.sql(f"CREATE SCHEMA IF NOT EXISTS small; CREATE OR REPLACE VIEW small.documents AS SELECT * FROM '{SMALL}/documents.parquet'")
+    same_as_sql(spark, duck, queries.op7_document_frequency, quality.document_oracle_sql().replace("FROM documents", "FROM small.documents"), SMALL)
+    assert queries.op7_document_frequency(spark, SMALL).filter("removed_words > 0").count() > 0
+
+
+def test_copies_count_as_documents_and_large_hosts_have_the_same_limit(spark):
+    body = lambda k: " ".join(f"w{chr(97 + k % 26)}{chr(97 + k // 26 % 26)}{chr(97 + k // 676)}{chr(97 + j // 26)}{chr(97 + j % 26)}" for j in range(60))
+    rows = [(k, body(1), "copies") for k in range(6)] + [(100 + k, body(2), "few") for k in range(5)] + [(1000 + k, ("common line here\n" if k < 6 else "") + body(k), "large") for k in range(900)]
+    got = {r["doc_id"]: r for r in quality.verdicts(spark.createDataFrame(rows, "doc_id long, text string, source string"), limit_documents=5).collect()}
+    assert [got[k]["kept"] for k in range(6)] == [True] + [False] * 5 and all(got[100 + k]["kept"] for k in range(5))
+    assert [got[1000 + k]["removed_words"] for k in range(7)] == [0, 3, 3, 3, 3, 3, 0]
+
+
 # 8 simhash
 
 
