@@ -159,6 +159,64 @@ def filter_documents(docs: DataFrame, **limits) -> DataFrame:
     return docs.join(rejected, docs["doc_id"].cast("long").eqNullSafe(rejected["_doc"]) & docs["source"].eqNullSafe(rejected["_host"]) & (mine == rejected["_hash"]), "left_anti")
 
 
+def without_lines(text: str | None, gone: set[int]) -> tuple[str | None, int]:
+    """text without the lines of these hashes, and how many words went with them. Other lines stay as they are, blank ones too."""
+    if not text or not gone:
+        return text, 0
+    left, words = [], 0
+    for line in text.split("\n"):
+        parts = line.encode().split()
+        if parts and xxhash.xxh64_intdigest(b" ".join(parts).translate(_NORMAL)) - (1 << 63) in gone:
+            words += len(parts)
+        else:
+            left.append(line)
+    return "\n".join(left), words
+
+
+def clean_documents(docs: DataFrame, limit_documents: int | None = LIMIT_DOCUMENTS, least_left: float = LEAST_LEFT, limit_texts: int = LIMIT_TEXTS, limit_share: float = LIMIT_SHARE, removed_column: str | None = None) -> DataFrame:
+    """The kept rows of docs, their texts without the lines above limits; a line's first holder keeps it. Other columns stay as they are.
+
+    Lines are counted by document, or by text where limit_documents is None. removed_column, where named, gets the
+    number of words removed, counted while the lines are taken out; the depletion rule goes by the same number.
+    """
+    slim = measured(docs)
+    found = boilerplate(slim, limit_texts, limit_share) if limit_documents is None else boilerplate_by_documents(slim, limit_documents)
+    common = durable(found, "boilerplate").select(F.col("source").alias("host"), F.col("line").alias("common"), "first_doc")
+    if row_count_at_most(common, BROADCAST_ROWS):
+        common = F.broadcast(common)
+    held = slim.select("row_key", "doc_id", "source", F.explode("lines.line").alias("line"))
+    hit = held.join(common, held["source"].eqNullSafe(common["host"]) & (held["line"] == common["common"])).filter(~F.col("doc_id").eqNullSafe(F.col("first_doc")))
+    gone = hit.groupBy("row_key").agg(F.collect_set("line").alias("gone"))
+    failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
+    touched = slim.drop("lines").join(gone, "row_key", "left").filter(failed | F.col("gone").isNotNull())
+    # equal rows have equal lines, so any of them tells for all
+    marks = durable(touched.groupBy(F.col("doc_id").alias("_doc"), F.col("source").alias("_host"), F.col("text_hash").alias("_hash")).agg(F.first(failed).alias("_failed"), F.first("n_words").alias("_words"), F.first("gone", ignorenulls=True).alias("_gone")), "marks")
+    if row_count_at_most(marks.select(F.explode_outer("_gone")), BROADCAST_ROWS):
+        marks = F.broadcast(marks)
+    mine = F.xxhash64(F.coalesce(docs["text"], F.lit(""))).bitwiseXOR(F.lit(-(1 << 63)))
+    joined = docs.join(marks, docs["doc_id"].cast("long").eqNullSafe(marks["_doc"]) & docs["source"].eqNullSafe(marks["_host"]) & (mine == marks["_hash"]), "left").filter(~F.coalesce("_failed", F.lit(False)))
+    names = docs.columns
+    place = names.index("text")
+
+    def cleaned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            texts, taken, stay = batch.column(place).to_pylist(), [0] * len(batch), [True] * len(batch)
+            for i, (n, gone) in enumerate(zip(batch.column(len(names)).to_pylist(), batch.column(len(names) + 1).to_pylist(), strict=True)):
+                if gone:
+                    texts[i], taken[i] = without_lines(texts[i], set(gone))
+                    stay[i] = n - taken[i] >= least_left * n
+            columns = [batch.column(k) for k in range(len(names))]
+            columns[place] = pa.array(texts, columns[place].type)
+            made = pa.RecordBatch.from_arrays([*columns, pa.array(taken, pa.int64())], names=[*names, "_removed"])
+            yield made.filter(pa.array(stay))
+
+    from pyspark.sql.types import LongType, StructType
+
+    schema = StructType([*docs.schema.fields]).add("_removed", LongType())
+    out = joined.select(*[docs[c] for c in names], marks["_words"], marks["_gone"]).mapInArrow(cleaned, schema)
+    return out.withColumnRenamed("_removed", removed_column) if removed_column else out.drop("_removed")
+
+
 def oracle_sql() -> str:
     upper, lower = "ABCDEFGHIJKLMNOPQRSTUVWXYZ123456789", "abcdefghijklmnopqrstuvwxyz000000000"
     word = r"[^\x20\x09-\x0D]+"
@@ -196,3 +254,20 @@ def document_oracle_sql() -> str:
   SELECT source, line, min(doc_id) AS first_doc FROM held GROUP BY source, line
   HAVING count(DISTINCT doc_id) + count(DISTINCT CASE WHEN doc_id IS NULL THEN 1 END) > {LIMIT_DOCUMENTS}),
 """ + by_text[end:]
+
+
+def clean_oracle_sql() -> str:
+    """The kept documents' texts put together again from their lines, without those that are common."""
+    judged = document_oracle_sql()
+    cut = judged.rindex("SELECT doc_id, n_words")
+    word = r"[^\x20\x09-\x0D]+"
+    upper, lower = "ABCDEFGHIJKLMNOPQRSTUVWXYZ123456789", "abcdefghijklmnopqrstuvwxyz000000000"
+    return judged[:cut] + rf""", lines AS (
+  SELECT k, doc_id, source, i, parts[i] AS line, translate(array_to_string(regexp_extract_all(parts[i], '{word}'), ' '), '{upper}', '{lower}') AS norm
+  FROM (SELECT *, unnest(range(1, len(parts) + 1)) AS i FROM (SELECT k, doc_id, source, string_split(text, chr(10)) AS parts FROM docs))),
+stay AS (
+  SELECT lines.k, string_agg(lines.line, chr(10) ORDER BY i) AS text FROM lines
+  LEFT JOIN common ON lines.source IS NOT DISTINCT FROM common.source AND lines.norm = common.line
+  WHERE common.line IS NULL OR lines.doc_id IS NOT DISTINCT FROM common.first_doc GROUP BY lines.k)
+SELECT doc_id, coalesce(removed, 0)::BIGINT AS removed_words, sha256(coalesce(stay.text, '')) AS text_sha256, length(coalesce(stay.text, ''))::BIGINT AS n_chars
+FROM judged LEFT JOIN stay USING (k) WHERE NOT base_failed AND n_words - coalesce(removed, 0) >= {LEAST_LEFT} * n_words"""

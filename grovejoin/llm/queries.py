@@ -67,6 +67,12 @@ def op7_document_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.verdicts(table(spark, sf_dir, "documents"), limit_documents=quality.LIMIT_DOCUMENTS).drop("source", "text_hash")
 
 
+def op7_clean_texts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every kept document's text without the lines above limits: words removed, digest and length."""
+    got = quality.clean_documents(table(spark, sf_dir, "documents").select("doc_id", "source", "text"), removed_column="removed_words")
+    return got.select("doc_id", "removed_words", F.sha2(F.coalesce("text", F.lit("")), 256).alias("text_sha256"), F.length(F.coalesce("text", F.lit(""))).cast("long").alias("n_chars"))
+
+
 def op8_simhash_vantage(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Fingerprint and component of every document."""
     return simhash.near_duplicates(table(spark, sf_dir, "documents")).select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
@@ -107,8 +113,8 @@ def op10_byte_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_monotone_packing": op1_monotone_packing, "op2_content_addressed_warc": op2_content_addressed_warc, "op4_piece_lattice": op4_piece_lattice, "op4_document_ids": op4_document_ids, "op5_gated_toxicity": op5_gated_toxicity, "op6_mpeg_frames": op6_mpeg_frames, "op3_license_templates": op3_license_templates, "op7_line_frequency": op7_line_frequency, "op7_document_frequency": op7_document_frequency, "op8_simhash_vantage": op8_simhash_vantage, "op9_prefix_targets": op9_prefix_targets, "op10_byte_shards": op10_byte_shards}
+    return {"op1_monotone_packing": op1_monotone_packing, "op2_content_addressed_warc": op2_content_addressed_warc, "op4_piece_lattice": op4_piece_lattice, "op4_document_ids": op4_document_ids, "op5_gated_toxicity": op5_gated_toxicity, "op6_mpeg_frames": op6_mpeg_frames, "op3_license_templates": op3_license_templates, "op7_line_frequency": op7_line_frequency, "op7_document_frequency": op7_document_frequency, "op7_clean_texts": op7_clean_texts, "op8_simhash_vantage": op8_simhash_vantage, "op9_prefix_targets": op9_prefix_targets, "op10_byte_shards": op10_byte_shards}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_content_addressed_warc": warc.ORACLE_SQL, "op3_license_templates": licenses.oracle_sql(), "op7_line_frequency": quality.oracle_sql(), "op7_document_frequency": quality.document_oracle_sql(), "op9_prefix_targets": OP9_SQL}
+    return {"op2_content_addressed_warc": warc.ORACLE_SQL, "op3_license_templates": licenses.oracle_sql(), "op7_line_frequency": quality.oracle_sql(), "op7_document_frequency": quality.document_oracle_sql(), "op7_clean_texts": quality.clean_oracle_sql(), "op9_prefix_targets": OP9_SQL}

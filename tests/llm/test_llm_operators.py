@@ -329,6 +329,20 @@ def test_copies_count_as_documents_and_large_hosts_have_the_same_limit(spark):
     assert [got[1000 + k]["removed_words"] for k in range(7)] == [0, 3, 3, 3, 3, 3, 0]
 
 
+def test_lines_above_limits_leave_the_texts(spark, duck, odd, none):
+    body = lambda k: " ".join(f"b{chr(97 + k)}{chr(97 + j // 26)}{chr(97 + j % 26)}" for j in range(60))
+    rows = [(k, f"Same  Head {k}\n\n{body(k)}\nsame head 9\nown tail {chr(97 + k)}", "s", k) for k in range(8)] + [(50, body(20), "s", 1), (51, "too short", "s", 2), (52, "same head 3\n" * 40 + body(21)[:60], "s", 3)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, other int")
+    got = {r["doc_id"]: r for r in quality.clean_documents(docs, removed_column="gone").collect()}
+    assert sorted(got) == [*range(8), 50] and got[0]["text"] == rows[0][1] and got[0]["gone"] == 0 and got[50]["text"] == rows[8][1]
+    assert all(got[k]["text"] == f"\n{body(k)}\nown tail {chr(97 + k)}" and got[k]["gone"] == 6 and got[k]["other"] == k for k in range(1, 8))
+    assert quality.clean_documents(odd).columns == odd.columns and quality.clean_documents(none).count() == 0
+    judged = {r["doc_id"]: r["removed_words"] for r in quality.verdicts(docs, limit_documents=5).filter("kept").collect()}
+    assert judged == {k: r["gone"] for k, r in got.items()}
+    duck.sql(f"CREATE SCHEMA IF NOT EXISTS small; CREATE OR REPLACE VIEW small.documents AS SELECT * FROM '{SMALL}/documents.parquet'")
+    same_as_sql(spark, duck, queries.op7_clean_texts, quality.clean_oracle_sql().replace("FROM documents", "FROM small.documents"), SMALL)
+
+
 # 8 simhash
 
 
