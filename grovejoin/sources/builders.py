@@ -18,7 +18,6 @@ ARROW_TREE = pa.schema([("tree_id", pa.int64()), ("n", pa.int32()), ("label", pa
 #: Elements that have no end tag, and those whose text isn't markup.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 OPAQUE = frozenset(("script", "style"))
-TEXT_CHARS = 40
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -124,7 +123,7 @@ class _Dom(HTMLParser):
 
     def handle_data(self, data: str) -> None:
         if self.with_text and self.label[self.open[-1]] not in OPAQUE and (text := " ".join(data.split())):
-            self.label.append(text[:TEXT_CHARS])
+            self.label.append(text)
             self.parent.append(self.open[-1])
 
 
@@ -280,11 +279,11 @@ def xml_trees(df: DataFrame, id_column: str, xml_column: str, with_text: bool =
                 continue
             here, below = len(label) - 1, []
             if with_text and x.text and x.text.strip():
-                below.append(x.text.strip()[:TEXT_CHARS])
+                below.append(x.text.strip())
             for child in x:
                 below.append(child)
                 if with_text and child.tail and child.tail.strip():
-                    below.append(child.tail.strip()[:TEXT_CHARS])
+                    below.append(child.tail.strip())
             stack += [(c, here) for c in reversed(below)]
         return label, parent
 

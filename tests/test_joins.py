@@ -210,3 +210,13 @@ def test_whole_joins_hold_the_short_sessions(spark):
     got = catalog.whole_join(trees, 1, catalog.JOINS["partition_join_chains_t1"][2]).collect()
     assert {(r["left_id"], r["right_id"], r["dist"]): r["pairs"] for r in got} == counts and len(got) == len(counts)
     assert any(a in short and b in short for a, b, _ in want)
+
+
+def test_text_labels_are_whole(spark):
+    """Texts that differ behind character 40 are different labels, in HTML and in XML."""
+    a, b = "x" * 60 + " one", "x" * 60 + " two"
+    assert B.parse_html(f"<p>{a}</p><p>{b}</p>")[0] == ["#doc", "p", a, "p", b]
+    xml = spark.createDataFrame([(1, f"<r><c>{a}</c>{b}</r>")], "id long, value string")
+    assert B.xml_trees(xml, "id", "value").first()["label"] == ["r", "c", a, b]
+    pages = spark.createDataFrame([(1, f"<p>{a}</p>"), (2, f"<p>{b}</p>")], "page_id long, html string")
+    assert pairs(J.partition_join(B.html_trees(pages, "full"), 1)) == {(1, 2, 1)}
