@@ -76,6 +76,12 @@ def expand(rendered: DataFrame) -> DataFrame:
     )
 
 
+def read_targets(rendered: DataFrame) -> DataFrame:
+    """rendered with each target read from the rendering behind its context, up to the end of the turn."""
+    behind = lambda e: F.col("rendered").substr(e["context_chars"] + 1, F.char_length("rendered"))
+    return rendered.withColumn("examples", F.transform("examples", lambda e: e.withField("target", F.substring_index(behind(e), END, 1))))
+
+
 def full_examples(rendered: DataFrame) -> DataFrame:
     """conv_id, example, context, target with contexts spelled out. Its size is that of all prefixes, by definition."""
     return rendered.select("conv_id", "rendered", F.posexplode("examples").alias("example", "e")).select(
@@ -100,7 +106,7 @@ def digests(rendered: DataFrame) -> DataFrame:
         F.char_length("rendered").cast("long").alias("formatted_chars"),
     )
     kept = F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("example", "target"))), lambda e: unescape(e["target"])), "")
-    replies = expand(rendered).groupBy("conv_id").agg(kept.alias("loss"), F.count(F.lit(1)).alias("examples"), F.sum("context_chars").alias("context_chars"))
+    replies = expand(read_targets(rendered)).groupBy("conv_id").agg(kept.alias("loss"), F.count(F.lit(1)).alias("examples"), F.sum("context_chars").alias("context_chars"))
     replies = replies.withColumnRenamed("conv_id", "conv")
     loss = F.coalesce("loss", F.lit(""))
     return convs.join(replies, convs["conv_id"].eqNullSafe(replies["conv"]), "left").select(

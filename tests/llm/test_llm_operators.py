@@ -1,5 +1,6 @@
 """The corpus operators against brute force, exact round trips and SQL, on small and on awkward tables."""
 
+import hashlib
 import random
 import zlib
 from fractions import Fraction
@@ -170,8 +171,6 @@ def test_lattice_finds_the_best_path_and_decodes(spark, docs, odd, none):
 
 def test_documents_are_encoded_and_read_back(spark, docs, odd, none):
     """Per row: the ids of its words in order, by the plain segmentation, and a decoding that gives its text back."""
-    import hashlib
-
     import sentencepiece
 
     file = queries.tokenizer_file("piece_bpe_32k.model")
@@ -421,6 +420,17 @@ def test_chat_escapes_reverse(spark, none):
     assert chat.digests(chat.render(table.limit(0))).count() == 0
 
 
+def test_wrong_contexts_change_the_digest(spark):
+    rows = [(1, 0, "user", "ask <s>"), (1, 1, "assistant", "reply é"), (1, 2, "user", "more"), (1, 3, "assistant", "<|end|>last"), (2, 0, "user", "alone")]
+    rendered = chat.render(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string"))
+    loss = lambda df: {r["conv_id"]: r["loss_sha256"] for r in chat.digests(df).collect()}
+    right = loss(rendered)
+    assert right[1] == hashlib.sha256("reply é<|end|>last".encode()).hexdigest()
+    for shift in (-1, 1):
+        moved = rendered.withColumn("examples", F.transform("examples", lambda e: e.withField("context_chars", e["context_chars"] + shift)))  # noqa: B023
+        assert loss(moved)[1] != right[1] and loss(moved)[2] == right[2]
+
+
 # 10 shards
 
 
