@@ -1,18 +1,20 @@
 """SimHash near-duplicates by vantage-point trees in Hamming space.
 
-Fingerprints are reduced to the distinct ones. Two that differ in at most 4 of 64 bits can't differ in
-2 or more of one 22-bit block and in 1 or more of each of three 14-bit blocks, so one tree is grown per
-block, with search radius 1 for the first and 0 for the others. A tree's vantage points are fixed words;
-at each level a fingerprint goes to the ring of its distance from that level's vantage point. By the
-triangle inequality a partner within the radius lies in rings no farther than the radius, so a fingerprint
-is sent to its own shard and to every shard whose boundary the radius crosses: no link is lost, and no
-shard depends on the data or on a sample.
+Fingerprints are reduced to the distinct ones. The 64 bits are cut in m slices; two fingerprints that differ
+in at most 4 bits differ in at most 4 slices, so they agree in all of some m - 4 slices. For each choice of
+m - 4 slices (a block) fingerprints are partitioned by their Hamming distances, within the block's bits, from
+fixed vantage points: equal blocks are at equal distances, so a link's ends meet in a shard of at least one
+block. m grows with the number of distinct fingerprints (5 slices and 5 shards each up to some 8 million, then
+6 and 15, 7 and 35, ...), so shards keep their size and what is shuffled grows in proportion between the steps.
+Blocks may also be given with a search radius: then a fingerprint goes to its own ring and, by the triangle
+inequality, to every ring whose boundary the radius crosses. No shard depends on the data or on a sample.
 
 Inside a shard a vantage-point tree over all 64 bits (median splits, branches pruned by the triangle
 bounds at radius 4) finds the exact pairs, and only a spanning forest of them leaves the shard, never all
 pairs of a group. A shard of more than SHARD_ROWS fingerprints is cut into chunks by hash and every pair
 of chunks becomes a task of its own, so no task grows with a hot region. Components then come from
-rounds of minimum-label propagation with pointer jumps, each written to the shared folder.
+rounds of minimum-label propagation with pointer jumps, each written to the shared folder. Where rows meet
+by fingerprint or component, hot keys are dealt over several tasks.
 
 Words: runs of other bytes than ASCII white space, A-Z lower-cased. Shingles of 4 words, repeats included;
 fewer words make one shingle. Defined results: null, empty and blank texts have fingerprint 0 and link like
@@ -23,6 +25,7 @@ empty table gives an empty result; extra columns are ignored.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
@@ -30,12 +33,11 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable, row_count_at_most
+from .common import discard, durable, hot_keys, row_count_at_most, spread_join
 
 DISTANCE, WORDS = 4, 4
-#: (first bit, bits, radius) of each block; the sum of radius + 1 must pass DISTANCE.
-BLOCKS = ((0, 22, 1), (22, 14, 0), (36, 14, 0), (50, 14, 0))
-LEVELS, RING = 6, 4
+#: Rings of a block with a radius are so wide; expected fingerprints in a shard, above which there is one slice more.
+RING, SHARD_AIM = 4, 1_000
 SHARD_ROWS = 4_000
 LEAF = 256
 #: About 20 bytes each.
@@ -80,35 +82,39 @@ def _text_hash() -> Column:
     return F.xxhash64(F.coalesce(F.col("text"), F.lit(""))).alias("text_hash")
 
 
-def _vantage(block: int, level: int) -> int:
-    return xxhash.xxh64_intdigest(f"vantage {block} {level}".encode())
+def blocks_for(rows: int, distance: int = DISTANCE) -> list[tuple[int, int]]:
+    """(mask, radius 0) of each block for so many distinct fingerprints: all choices of m - distance of m slices."""
+    m = distance + 1
+    while m < 2 * distance + 8 and rows >> (64 * (m - distance) // m) > SHARD_AIM:
+        m += 1
+    ends = [64 * k // m for k in range(m + 1)]
+    slices = [(1 << b) - (1 << a) for a, b in zip(ends[:-1], ends[1:], strict=True)]
+    return [(sum(chosen), 0) for chosen in combinations(slices, m - distance)]
 
 
-def _rings(fp: Column, block: int, bits: tuple[int, int, int], level: int) -> Column:
-    """The rings of one level that a ball around fp meets: one for radius 0, one or two else."""
-    first, width, radius = bits
-    mask = ((1 << width) - 1) << first
-    signed = lambda x: x - (1 << 64) if x >> 63 else x
-    distance = F.bit_count(fp.bitwiseXOR(F.lit(signed(_vantage(block, level)))).bitwiseAND(F.lit(signed(mask))))
-    if not radius:
-        return F.array(distance)
-    ring = lambda d: F.floor(d / RING).cast("int")
-    return F.array_distinct(F.array(ring(distance - radius), ring(distance), ring(distance + radius)))
+def vantage_points(mask: int, block: int) -> list[int]:
+    """Half as many as the mask has bits, and two more: together their distances nearly tell the masked bits."""
+    return [xxhash.xxh64_intdigest(f"vantage {block} {level}".encode()) & mask for level in range(mask.bit_count() // 2 + 2)]
 
 
-def shards(distinct: DataFrame, blocks=BLOCKS, levels: int = LEVELS) -> DataFrame:
-    """shard, fp: each fingerprint in every shard that its balls meet."""
-    found = []
-    for k, bits in enumerate(blocks):
-        keys = F.array(F.xxhash64(F.lit(k)))
-        for level in range(levels):
-            keys = _cross(keys, _rings(F.col("fp"), k, bits, level))
-        found.append(keys)
-    return distinct.select("fp", F.explode(F.concat(*found)).alias("shard"))
+def _shard_keys(fp: Column, block: int, mask: int, radius: int) -> Column:
+    """Array of the shards of one block that a ball around fp meets: one for radius 0."""
+    masked = fp.bitwiseAND(F.lit(_signed(mask)))
+    points = vantage_points(mask, block)
+    if not radius:
+        return F.array(F.xxhash64(F.lit(block), *[F.bit_count(masked.bitwiseXOR(F.lit(_signed(v)))) for v in points]))
+    keys = F.array(F.xxhash64(F.lit(block)))
+    for v in points[: 2 + 4 // radius]:  # each further point halves the shards and adds half as many copies
+        far = F.bit_count(masked.bitwiseXOR(F.lit(_signed(v))))
+        ring = lambda d: F.floor(d / RING).cast("int")
+        rings = F.array_distinct(F.transform(F.sequence(F.lit(-radius), F.lit(radius)), lambda x: ring(far + x)))  # noqa: B023
+        keys = F.flatten(F.transform(keys, lambda key: F.transform(rings, lambda r: F.xxhash64(key, r))))  # noqa: B023
+    return keys
 
 
-def _cross(keys: Column, rings: Column) -> Column:
-    return F.flatten(F.transform(keys, lambda key: F.transform(rings, lambda ring: F.xxhash64(key, ring))))
+def shards(distinct: DataFrame, blocks: list[tuple[int, int]]) -> DataFrame:
+    """shard, fp: each fingerprint in every shard that its balls meet."""
+    return distinct.select("fp", F.explode(F.concat(*[_shard_keys(F.col("fp"), k, mask, radius) for k, (mask, radius) in enumerate(blocks)])).alias("shard"))
 
 
 def spanning_pairs(fps: np.ndarray, distance: int, other: np.ndarray | None = None) -> list[tuple[int, int]]:
@@ -172,11 +178,13 @@ def _signed(x: int) -> int:
     return x - (1 << 64) if x >> 63 else x
 
 
-def links(distinct: DataFrame, distance: int = DISTANCE, blocks=BLOCKS, levels: int = LEVELS, shard_rows: int = SHARD_ROWS) -> DataFrame:
-    """a, b: links whose components are those of all pairs within `distance`."""
-    if sum(r + 1 for *_, r in blocks) <= distance:
-        raise ValueError("the blocks' radii don't cover the distance")
-    placed = shards(distinct, blocks, levels)
+def links(distinct: DataFrame, distance: int = DISTANCE, blocks: list[tuple[int, int]] | None = None, shard_rows: int = SHARD_ROWS) -> DataFrame:
+    """a, b: links whose components are those of all pairs within `distance`. blocks: (mask, radius) of disjoint masks; by default blocks_for() the number of rows."""
+    if blocks is None:
+        blocks = blocks_for(distinct.count(), distance)
+    elif sum(r + 1 for _, r in blocks) <= distance or sum(mask for mask, _ in blocks) >= 1 << 64 or any(a & b for (a, _), (b, _) in combinations(blocks, 2)):
+        raise ValueError("the blocks overlap, or their radii don't cover the distance")
+    placed = shards(distinct, blocks)
     large = durable(placed.groupBy("shard").count().filter(F.col("count") > shard_rows).select(F.col("shard").alias("large"), F.ceil(F.col("count") / shard_rows).cast("int").alias("chunks")), "large")
     # a large shard of c chunks: the pair (i, j) of chunks is a task; i = j alone holds the pairs within i
     tagged = placed.join(large, F.col("shard") == F.col("large"), "left").withColumn("chunks", F.coalesce("chunks", F.lit(1)))
@@ -227,21 +235,30 @@ def links(distinct: DataFrame, distance: int = DISTANCE, blocks=BLOCKS, levels:
 def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     """node, root: the smallest node of each component, by alternating large-star and small-star steps until nothing changes.
 
-    Nodes without a link aren't listed. A round keeps at most one edge per node in the end, and its tables are written.
+    Nodes without a link aren't listed. A round keeps at most one edge per node in the end; its tables are written, and those
+    of the round before removed. A node of very many edges is dealt over several tasks.
     """
     now = durable(edges.select(F.greatest("a", "b").alias("v"), F.least("a", "b").alias("u")).filter("u <> v").distinct(), "edges")
     signature = lambda df: tuple(df.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("v", "u")), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
     told = signature(now)
+
+    def with_least(rows: DataFrame, least: Column) -> DataFrame:
+        """rows (v, u) with m, the least of v's neighbours."""
+        known = rows.groupBy("v").agg(least.alias("m"), F.count(F.lit(1)).alias("rows"))
+        return spread_join(rows, known.select("v", "m"), "v", hot_keys(known, "v", 2 * told[0]), F.xxhash64("u"))
+
     for _ in range(rounds):
         both = now.unionByName(now.select(F.col("u").alias("v"), F.col("v").alias("u")))
-        least = both.groupBy("v").agg(F.least(F.min("u"), F.col("v")).alias("m"))
         # large star: larger neighbours go to the smallest of the neighbourhood
-        large = both.join(least, "v").filter("u > v").select(F.col("u").alias("v"), F.col("m").alias("u")).filter("u <> v").distinct()
+        large = with_least(both, F.least(F.min("u"), F.col("v"))).filter("u > v").select(F.col("u").alias("v"), F.col("m").alias("u")).filter("u <> v").distinct()
+        large = durable(large, "large-star")
         # small star: smaller neighbours and the node itself go to the smallest
-        small_least = large.groupBy("v").agg(F.min("u").alias("m"))
-        small = large.join(small_least, "v").select(F.col("u").alias("v"), F.col("m").alias("u")).unionByName(small_least.select("v", F.col("m").alias("u"))).filter("u <> v").distinct()
+        own = large.groupBy("v").agg(F.min("u").alias("u"))
+        small = with_least(large, F.min("u")).select(F.col("u").alias("v"), F.col("m").alias("u")).unionByName(own).filter("u <> v").distinct()
         after = durable(small, "edges")
         told, before = signature(after), told
+        discard(large)
+        discard(now)
         now = after
         if told == before:  # the same edges again: every component is a star
             return now.select(F.col("v").alias("node"), F.col("u").alias("root"))
@@ -251,12 +268,14 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
 def near_duplicates(docs: DataFrame, distance: int = DISTANCE, words: int = WORDS) -> DataFrame:
     """doc_id, fp (signed), text_hash, component_id for each document."""
     prints = durable(fingerprints(docs, words), "fingerprints")
-    distinct = durable(prints.groupBy("fp").agg(F.min("doc_id").alias("least")), "distinct")
+    distinct = durable(prints.groupBy("fp").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("rows")), "distinct")
+    total = prints.count()
     roots = components(links(distinct.select("fp"), distance))
-    named = distinct.join(roots, distinct["fp"] == roots["node"], "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
-    ids = named.groupBy("root").agg(F.min("least").alias("component_id"))
-    by_print = named.join(ids, "root").select(F.col("fp").alias("print"), "component_id", F.col("root").alias("component"))
-    return prints.join(by_print, F.col("fp") == F.col("print")).select("doc_id", "fp", "text_hash", "component_id", "component")
+    named = durable(distinct.join(roots, distinct["fp"] == roots["node"], "left").select("fp", "least", "rows", F.coalesce("root", "fp").alias("component")), "named")
+    ids = named.groupBy("component").agg(F.min("least").alias("component_id"), F.count(F.lit(1)).alias("rows"))
+    of_print = spread_join(named.select("fp", "component"), ids.select("component", "component_id"), "component", hot_keys(ids, "component", total), F.xxhash64("fp"))
+    found = spread_join(prints, of_print, "fp", hot_keys(distinct, "fp", total), F.xxhash64("doc_id", "text_hash"))
+    return found.select("doc_id", "fp", "text_hash", "component_id", "component")
 
 
 def keep_one(docs: DataFrame, distance: int = DISTANCE, words: int = WORDS) -> DataFrame:
@@ -265,8 +284,8 @@ def keep_one(docs: DataFrame, distance: int = DISTANCE, words: int = WORDS) -> D
     Texts aren't shuffled unless more than BROADCAST_ROWS rows are dropped.
     """
     found = durable(near_duplicates(docs, distance, words).groupBy("component", "doc_id", "text_hash").agg(F.count(F.lit(1)).alias("copies")), "members")
-    holder = found.groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull(), F.col("doc_id"), F.col("text_hash"))).alias("holder"))
-    judged = found.join(holder, "component").select(
+    holder = found.groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull(), F.col("doc_id"), F.col("text_hash"))).alias("holder"), F.count(F.lit(1)).alias("rows"))
+    judged = spread_join(found, holder.select("component", "holder"), "component", hot_keys(holder, "component", found.count()), F.xxhash64("doc_id", "text_hash")).select(
         F.col("doc_id").alias("_doc"), F.col("text_hash").alias("_hash"), "copies",
         (F.col("doc_id").eqNullSafe(F.col("holder.doc_id")) & (F.col("text_hash") == F.col("holder.text_hash"))).alias("stays"),
     )

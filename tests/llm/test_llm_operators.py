@@ -391,11 +391,37 @@ def test_links_survive_small_shards(spark):
     codes = {int(b) for b in base} | {int(b) ^ sum(1 << int(k) for k in rng.choice(64, rng.integers(1, 5), replace=False)) for b in base[:20] for _ in range(25)}
     codes = sorted(codes)
     table = spark.createDataFrame([(simhash._signed(c),) for c in codes], "fp long")
-    edges = simhash.links(table, shard_rows=8)
-    found = {r["node"]: r["root"] for r in simhash.components(edges).collect()}
     want = plain_components(codes, codes)
     groups = lambda label: {frozenset(c for c in codes if label(c) == x) for x in {label(c) for c in codes}}
-    assert groups(lambda c: found.get(simhash._signed(c), simhash._signed(c))) == groups(dict(zip(codes, want, strict=True)).get)
+    ends = (0, 22, 36, 50, 64)
+    with_boundaries = [((1 << b) - (1 << a), int(a == 0)) for a, b in zip(ends[:-1], ends[1:], strict=True)]
+    for blocks in (None, simhash.blocks_for(10_000_000), with_boundaries):
+        if blocks and len(blocks) > 5:
+            edges = simhash.shards(table, blocks).groupBy("shard").agg(F.collect_set("fp").alias("held")).filter(F.size("held") > 1).collect()
+            met = {frozenset((a, b)) for r in edges for a in r["held"] for b in r["held"] if a != b}
+            assert all(frozenset((simhash._signed(a), simhash._signed(b))) in met for k, a in enumerate(codes) for b in codes[:k] if (a ^ b).bit_count() <= 4)
+            continue
+        edges = simhash.links(table, blocks=blocks, shard_rows=8)
+        found = {r["node"]: r["root"] for r in simhash.components(edges).collect()}
+        assert groups(lambda c: found.get(simhash._signed(c), simhash._signed(c))) == groups(dict(zip(codes, want, strict=True)).get)  # noqa: B023
+    for wrong in ([(1, 0)], [((1 << 40) - 1, 3), ((1 << 41) - 1, 3)]):
+        with pytest.raises(ValueError):
+            simhash.links(table, blocks=wrong)
+
+
+def test_a_hot_component_is_dealt_over_tasks(spark, monkeypatch):
+    """A star of 400 nodes, a chain and a null key, with keys hot from 10 rows on."""
+    from grovejoin.llm import common
+
+    monkeypatch.setattr(common, "HOT_ROWS", 10)
+    edges = spark.createDataFrame([(0, k) for k in range(1, 400)] + [(1000 + k, 1001 + k) for k in range(30)], "a long, b long")
+    assert {r["node"]: r["root"] for r in simhash.components(edges).collect()} == {k: 0 for k in range(1, 400)} | {1001 + k: 1000 for k in range(30)}
+    many = spark.createDataFrame([(None if k % 3 == 0 else k % 7, k) for k in range(300)], "key long, x long")
+    few = spark.createDataFrame([(None, "none")] + [(k, str(k)) for k in range(7)], "key long, y string")
+    hot = common.hot_keys(many.groupBy("key").agg(F.count(F.lit(1)).alias("rows")), "key", 300)
+    assert hot.count() == 8 and hot.agg(F.max("parts")).first()[0] == 10
+    got = common.spread_join(many, few, "key", hot, F.xxhash64("x")).collect()
+    assert sorted(r["x"] for r in got) == list(range(300)) and all(r["y"] == ("none" if r["key"] is None else str(r["key"])) for r in got)
 
 
 # 9 chat
