@@ -25,12 +25,20 @@ from pyspark.sql import functions as F
 #: The base phrases and their labels.
 BASE = {"cc by": "cc-by", "general public license": "gpl", "all rights reserved": "reserved"}
 
-#: Public licence notices and licence texts as templates.
+#: Public licence notices and licence texts as templates; a label may have several, told apart by what stands behind `#`.
 TEMPLATES = {
     "apache-2.0": "{licensed|released|distributed|available} under the apache license {? version ?} 2 0",
     "cc-by-4.0": "licensed under {? a creative commons attribution ?} cc by 4 0",
     "cc-by-nc-4.0": "licensed under {? a creative commons attribution noncommercial ?} cc by nc 4 0",
     "gpl-3.0": "licensed under {? the terms of ?} the gnu general public license {? as published by the free software foundation ?} {? either ?} version 3",
+    "gpl-3.0#header": "under the terms of the gnu general public license as published by the free software foundation {? either ?} version 3 {? of the license ?} {? or {? at your option ?} any later version ?}",
+    "gpl-2.0#header": "under the terms of the gnu general public license as published by the free software foundation {? either ?} version 2 {? of the license ?} {? or {? at your option ?} any later version ?}",
+    "lgpl#header": "under the terms of the gnu {lesser|library} general public license as published by the free software foundation",
+    "cc-by-4.0#notice": "licensed under {a|the} creative commons attribution 4 0 {? international ?} {license|licence}",
+    "cc-by-nc-4.0#notice": "licensed under {a|the} creative commons attribution {noncommercial|non} {? commercial ?} 4 0 {? international ?} {license|licence}",
+    "cc-by-sa-4.0#notice": "licensed under {a|the} creative commons attribution {sharealike|share} {? alike ?} 4 0 {? international ?} {license|licence}",
+    "apache-2.0#header": "licensed under the apache license version 2 0 the license you may not use this file except in compliance with the license",
+    "mpl-2.0#header": "this source code form is subject to the terms of the mozilla public license v 2 0",
     "mit-notice": "{licensed|released|distributed|available} under the {? terms of the ?} mit license",
     "mit": "permission is hereby granted free of charge to any person obtaining a copy of this {*6} and associated documentation files {? the {*3} ?} to deal in the {*3} without restriction including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the {*3} and to permit persons to whom the {*3} is furnished to do so subject to the following conditions",
     "isc": "permission to use copy modify and {? or ?} distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice appear in all copies",
@@ -115,7 +123,7 @@ def words_of(text: str | None) -> list[bytes]:
 
 class Scanner:
     def __init__(self, templates: dict[str, str]):
-        self.automata = {label: compile_template(t) for label, t in sorted(templates.items())}
+        self.automata = [(name.partition("#")[0], compile_template(t)) for name, t in sorted(templates.items())]
         self.base = [(f" {p} ".encode(), label) for p, label in BASE.items()]
 
     def scan(self, text: str | None) -> dict:
@@ -126,10 +134,12 @@ class Scanner:
             at = line.find(phrase)
             if at >= 0:
                 base.add(label)
+            place = line.count(b" ", 0, max(at, 0))
             while at >= 0:
-                starts.append(line.count(b" ", 0, at))
-                at = line.find(phrase, at + 1)
-        for label, auto in self.automata.items():
+                starts.append(place)
+                last, at = at, line.find(phrase, at + 1)
+                place += line.count(b" ", last, max(at, last))  # from the last place on: linear in the text
+        for label, auto in self.automata:
             if auto.anchor in line:
                 first = auto.first_words
                 for at, word in enumerate(words):
@@ -167,7 +177,7 @@ def oracle_sql() -> str:
     hits = {p: " AND ".join(f"w[i + {k + 1}] = '{x}'" for k, x in enumerate(ws)) for p, ws in phrases.items()}
     any_hit = " OR ".join(f"({h})" for h in hits.values())
     base = ", ".join(f"CASE WHEN len(list_filter(spots, lambda i: {hits[p]})) > 0 THEN '{BASE[p]}' END" for p in BASE)
-    more = ", ".join(f"CASE WHEN regexp_matches(line, ' {template_regex(t)}') THEN '{label}' END" for label, t in TEMPLATES.items())
+    more = ", ".join(f"CASE WHEN regexp_matches(line, ' {template_regex(t)}') THEN '{name.partition('#')[0]}' END" for name, t in TEMPLATES.items())
     upper = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
     return rf"""
 WITH tokens AS (
@@ -177,6 +187,6 @@ found AS (SELECT doc_id, w, list_filter(spots, lambda i: {any_hit}) AS places, [
   {' + '.join(f'len(list_filter(spots, lambda i: {h}))' for h in hits.values())} AS n_base FROM lines)
 SELECT doc_id, len(w) AS n_words, n_base, list_min(places) AS first_word, list_max(places) AS last_word,
   coalesce(array_to_string(list_sort(list_filter(base, lambda x: x IS NOT NULL)), ','), '') AS base_labels,
-  coalesce(array_to_string(list_sort(list_filter(list_concat(base, more), lambda x: x IS NOT NULL)), ','), '') AS labels,
+  coalesce(array_to_string(list_sort(list_distinct(list_filter(list_concat(base, more), lambda x: x IS NOT NULL))), ','), '') AS labels,
   CASE WHEN len(list_filter(more, lambda x: x IS NOT NULL)) > 0 THEN 1.0::DOUBLE WHEN n_base > 0 THEN 0.5::DOUBLE ELSE 0.0::DOUBLE END AS score
 FROM found"""

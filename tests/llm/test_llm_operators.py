@@ -137,7 +137,41 @@ def test_templates_accept_what_their_pattern_does(spark, odd, none):
     found = licenses.Scanner(licenses.TEMPLATES).scan("(c) Permission is hereby granted, free of charge, to any person obtaining a copy of THIS software and associated documentation files (the \"Software\"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions:")
     assert found["labels"] == "mit" and found["score"] == 1.0
     assert licenses.Scanner(licenses.TEMPLATES).scan("permission is hereby granted to any person")["labels"] == ""
-    assert licenses.scan_documents(odd).count() == odd.count() and licenses.scan_documents(none).count() == 0
+    for text, label in (
+        ("This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.", "gpl,gpl-3.0"),
+        ("This work is licensed under a Creative Commons Attribution 4.0 International License.", "cc-by-4.0"),
+        ("Licensed under the Creative Commons Attribution-NonCommercial 4.0 licence", "cc-by-nc-4.0"), ("licensed under a creative commons attribution license", ""),
+        ("This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.", "mpl-2.0"),
+    ):
+        assert licenses.Scanner(licenses.TEMPLATES).scan(text)["labels"] == label
+    assert licenses.scan_documents(none).count() == 0
+
+
+def plain_licenses(text):
+    """The base columns by looking at every place of every phrase."""
+    words = "".join(c.lower() if c.isascii() and c.isalpha() else c if c.isdigit() and c.isascii() or c > "\x7f" else " " for c in text or "").split(" ")
+    words = [w for w in words if w]
+    hits = [(k, label) for k in range(len(words)) for p, label in licenses.BASE.items() if words[k : k + len(p.split())] == p.split()]
+    places = [k for k, _ in hits]
+    return len(words), len(hits), min(places, default=None), max(places, default=None), ",".join(sorted({x for _, x in hits}))
+
+
+def test_base_places_against_brute_force(spark, docs, odd):
+    extra = spark.createDataFrame([(None, "CC BY cc by"), (70, "cc by " * 3 + "all rights reserved general public license\x00cc\tby"), (70, None)], "doc_id long, text string")
+    for table in (docs.select("doc_id", "text"), odd.select("doc_id", "text"), extra):
+        got = sorted(map(str, licenses.scan_documents(table).select("doc_id", "n_words", "n_base", "first_word", "last_word", "base_labels").collect()))
+        keys = ("doc_id", "n_words", "n_base", "first_word", "last_word", "base_labels")
+        from pyspark.sql import Row
+
+        assert got == sorted(str(Row(**dict(zip(keys, (r["doc_id"], *plain_licenses(r["text"])), strict=True)))) for r in table.collect())
+
+
+def test_a_million_base_places_take_seconds():
+    import time
+
+    began = time.time()
+    found = licenses.Scanner(licenses.TEMPLATES).scan("cc by " * 1_000_000)
+    assert (found["n_base"], found["first_word"], found["last_word"]) == (1_000_000, 0, 1_999_998) and time.time() - began < 20
 
 
 # 4 pieces
