@@ -1,17 +1,18 @@
 """Order-preserving packing of token sequences by dynamic programming.
 
-Documents stand in the order of their ids and are cut into windows of at most `width` tokens. Windows may
-end at a document's end for nothing, at a sentence's end for SENTENCE_COST, and, where neither comes for
-long, inside a sentence for HARD_COST; a window also costs the tokens of padding that it needs. With
-f(j) = min over i of f(i) + width - (b_j - b_i) + cut(j), over the cut places b, the term to be minimised
-is f(i) + b_i, so one monotone queue over the last `width` tokens gives each f(j) in constant time.
-
-The order is cut into ranges of the document id that hold about the same number of rows; each is packed by
-one task, RUN_TOKENS tokens at a time, so memory is bounded and only the last window of a run can be
-poorly filled. Token ids travel once, as 2 bytes each, from the tokenizer to their range.
-
-Defined results: a null or empty text is one closing token; equal rows are packed one after another;
-null ids come first; an empty table gives an empty result; extra columns are ignored.
+Documents stay in the order of the table's rows and are cut into windows of at most `width` tokens. Windows may
+end at a document's end for nothing, at a sentence's end for SENTENCE_COST, and at places that fill windows for
+HARD_COST; a window also costs WINDOW_COST and the tokens of padding that it needs, none if its length is a power
+of two. With f(j) = min over i of f(i) + width - (b_j - b_i) + cut(j), over the cut places b, the term to be
+minimised is f(i) + b_i, so one monotone queue over the last `width` tokens gives each f(j) in constant time;
+the few pairs of places that lie a power of two apart are looked at besides.
+
+Each task packs the rows of its own partition as they come, RUN_TOKENS tokens at a time: nothing is shuffled,
+memory is bounded, and a key of many rows or a very long document burdens no other task. What is left at a run's
+end is cut into windows of powers of two. Where another order than the table's is wanted, sort the table first.
+
+Defined results: a null or empty text is one closing token; equal rows, ties and null ids are packed like any
+others; an empty table gives an empty result; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -20,21 +21,18 @@ import os
 import re
 import zlib
 from collections import deque
-from collections.abc import Iterator, Sequence
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import quantile_cuts
-
 WIDTH, CLOSING = 4096, 2
-#: In tokens of padding. A cut place inside a sentence is offered after so many tokens without another.
-SENTENCE_COST, HARD_COST, LONGEST_GAP, SENTENCE_CELL = 24, 512, 1024, 32
+#: In tokens of padding. Of the sentence ends in SENTENCE_CELL tokens the last is offered.
+SENTENCE_COST, HARD_COST, WINDOW_COST, SENTENCE_CELL = 1, 20, 8, 4
 RUN_TOKENS = 4_000_000
-#: A range of ids holds about so many bytes of text.
-RANGE_BYTES = 16_000_000
 #: Entries of each cache of a tokenizing task; a full cache starts anew.
 CHUNKS = 600_000
 
@@ -112,50 +110,66 @@ class Tokenizer:
         return out
 
 
-def tokenized(docs: DataFrame, path: str, cuts: Sequence[int] = ()) -> DataFrame:
-    """range (how many cuts lie at or below the doc_id; 0 for null), doc_id, and ids: the 2-byte ids of the text with the closing id behind; narrow.
-
-    The cuts travel as one array, 100,000 numbers at most, not as an expression of as many branches.
-    """
-    steps = np.array(cuts, np.int64)
-    arrow = pa.schema([("range", pa.int32()), ("doc_id", pa.int64()), ("ids", pa.binary())])
+def _encoded(batches: Iterator[pa.RecordBatch], tokenizer: Tokenizer) -> Iterator[tuple[int | None, bytes]]:
+    """doc_id and the 2-byte ids of each row (doc_id, text), the closing id behind."""
     closing = CLOSING.to_bytes(2, "little")
+    for batch in batches:
+        texts, names = batch.column(1), batch.column(0).to_pylist()
+        for lo in range(0, batch.num_rows, 512):
+            hi = min(lo + 512, batch.num_rows)
+            yield from zip(names[lo:hi], [x + closing for x in tokenizer.encode_all([texts[i].as_py() or "" for i in range(lo, hi)])], strict=True)
+
+
+def tokenized(docs: DataFrame, path: str) -> DataFrame:
+    """doc_id and ids: the 2-byte ids of the text with the closing id behind; narrow."""
 
     def encoded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokenizer = Tokenizer(path)
         for batch in batches:
-            texts = batch.column(1)
-            names = batch.column(0).to_pylist()
-            ranges = np.array([0 if k is None else np.searchsorted(steps, k, side="right") for k in names], np.int32)
-            for lo in range(0, batch.num_rows, 512):
-                hi = min(lo + 512, batch.num_rows)
-                ids = [x + closing for x in tokenizer.encode_all([texts[i].as_py() or "" for i in range(lo, hi)])]
-                yield pa.RecordBatch.from_arrays([pa.array(ranges[lo:hi]), batch.column(0)[lo:hi], pa.array(ids, pa.binary())], schema=arrow)
+            rows = list(_encoded(iter([batch]), tokenizer))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([x for _, x in rows], pa.binary())], names=["doc_id", "ids"])
+
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(encoded, "doc_id long, ids binary")
 
-    return docs.mapInArrow(encoded, "range int, doc_id long, ids binary")
 
+def cut_places(ids: np.ndarray, ends: np.ndarray, sentence_end: np.ndarray, width: int = WIDTH) -> tuple[np.ndarray, np.ndarray]:
+    """Places where a window may end, and what each costs. ends: where documents end.
 
-def cut_places(ids: np.ndarray, ends: np.ndarray, sentence_end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Places where a window may end, and what each costs. ends: where documents end. At most one sentence end in SENTENCE_CELL tokens is offered."""
+    At most one sentence end in SENTENCE_CELL tokens is offered; besides, every multiple of width, and behind the last one
+    places that cut the rest into powers of two.
+    """
     total = int(ends[-1])
     soft = np.flatnonzero(sentence_end[ids]) + 1
     soft = soft[np.append(np.diff(soft // SENTENCE_CELL) > 0, True)] if len(soft) else soft
-    places = np.unique(np.concatenate([ends, soft]))
-    before = np.concatenate([[0], places[:-1]])
-    long = np.flatnonzero(places - before > LONGEST_GAP)
-    if len(long):
-        hard = np.concatenate([np.arange(before[k] + LONGEST_GAP, places[k], LONGEST_GAP) for k in long])
-        places = np.unique(np.concatenate([places, hard]))
+    rest, at, tail = total % width, total - total % width, []
+    while rest:
+        part = 1 << rest.bit_length() - 1
+        at, rest = at + part, rest - part
+        tail.append(at)
+    hard = np.concatenate([np.arange(width, total + 1, width), np.array(tail, np.int64)])
+    places = np.unique(np.concatenate([ends, soft, hard]))
     cost = np.full(len(places), HARD_COST)
     cost[np.isin(places, soft, assume_unique=True)] = SENTENCE_COST
     cost[np.isin(places, ends)] = 0
-    assert places[-1] == total
     return places, cost
 
 
+def free_steps(places: list[int], width: int = WIDTH) -> dict[int, list[int]]:
+    """Of each place (numbered from 1; 0 is the start), the earlier places from which a window's length is a power of two below width."""
+    at = np.concatenate([[0], np.array(places, np.int64)])
+    found: dict[int, list[int]] = {}
+    step = 1
+    while step < width:
+        i = np.searchsorted(at, at - step)
+        for j in np.flatnonzero(at[i] == at - step).tolist():
+            found.setdefault(j, []).append(int(i[j]))
+        step *= 2
+    return found
+
+
 def best_cuts(places: list[int], cost: list[int], width: int = WIDTH) -> list[int]:
     """The cut places of least total cost; the last place is always one. No gap between places may pass width."""
-    at, best, came = [0, *places], [0], [0]
+    at, best, came, free = [0, *places], [0], [0], free_steps(places, width)
     queue = deque([(0, 0, 0)])  # (f(i) + b_i, b_i, i), increasing in the first
     for j in range(1, len(at)):
         here = at[j]
@@ -163,7 +177,12 @@ def best_cuts(places: list[int], cost: list[int], width: int = WIDTH) -> list[in
         while queue[0][1] < low:
             queue.popleft()
         value, _, i = queue[0]
-        f = value + width - here + cost[j - 1]
+        f = value + width - here
+        if j in free:
+            for other in free[j]:
+                if best[other] < f:
+                    f, i = best[other], other
+        f += cost[j - 1] + WINDOW_COST
         best.append(f)
         came.append(i)
         key = f + here
@@ -184,7 +203,7 @@ def _run_pieces(held: list[tuple[int | None, np.ndarray]], sentence_end: np.ndar
     """Pieces of one run of documents, and the number of windows it took."""
     ids = np.concatenate([x for _, x in held])
     ends = np.cumsum([len(x) for _, x in held])
-    places, cost = cut_places(ids, ends, sentence_end)
+    places, cost = cut_places(ids, ends, sentence_end, width)
     cuts = np.array(best_cuts(places.tolist(), cost.tolist(), width))
     bounds = np.unique(np.concatenate([cuts, ends]))
     starts = np.concatenate([[0], bounds[:-1]])
@@ -199,35 +218,30 @@ def _run_pieces(held: list[tuple[int | None, np.ndarray]], sentence_end: np.ndar
     return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], schema=_PIECE), len(cuts)
 
 
-def pack_documents(docs: DataFrame, tokenizer_path: str, width: int = WIDTH, range_bytes: int = RANGE_BYTES, run_tokens: int = RUN_TOKENS) -> DataFrame:
-    """A row per piece of a document: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset. A sequence_id is range << 32 | window."""
-    given = docs.select(F.col("doc_id").cast("long"), "text")
-    total = given.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    cuts = quantile_cuts(given, "doc_id", max(1, min(100_000, total // range_bytes)))
-    ranges = len(cuts) + 1
+def pack_documents(docs: DataFrame, tokenizer_path: str, width: int = WIDTH, run_tokens: int = RUN_TOKENS) -> DataFrame:
+    """A row per piece of a document: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset. A sequence_id is partition << 32 | window. Narrow."""
 
     def packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sentence_end = Tokenizer(tokenizer_path).sentence_ends()
+        tokenizer = Tokenizer(tokenizer_path)
+        sentence_end = tokenizer.sentence_ends()
+        base, windows, tokens = TaskContext.get().partitionId() << 32, 0, 0
         held: list[tuple[int | None, np.ndarray]] = []
-        tokens, last, windows = 0, None, 0
-        for batch in batches:
-            for i in range(batch.num_rows):
-                now = batch.column(0)[i].as_py()
-                if held and (now != last or tokens >= run_tokens):
-                    out, n = _run_pieces(held, sentence_end, (last << 32) + windows, width)
-                    yield out
-                    held, tokens, windows = [], 0, windows + n if now == last else 0
-                ids = np.frombuffer(batch.column(2)[i].as_py(), "<u2")
-                held.append((batch.column(1)[i].as_py(), ids))
-                tokens, last = tokens + len(ids), now
+        for doc, ids in _encoded(batches, tokenizer):
+            held.append((doc, np.frombuffer(ids, "<u2")))
+            tokens += len(held[-1][1])
+            if tokens >= run_tokens:
+                out, n = _run_pieces(held, sentence_end, base + windows, width)
+                yield out
+                held, tokens, windows = [], 0, windows + n
         if held:
-            yield _run_pieces(held, sentence_end, (last << 32) + windows, width)[0]
+            yield _run_pieces(held, sentence_end, base + windows, width)[0]
 
-    dealt = tokenized(given, tokenizer_path, cuts).repartitionById(ranges, F.col("range")).sortWithinPartitions("range", F.col("doc_id").asc_nulls_first(), "ids")
-    return dealt.mapInArrow(packed, "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long")
+    given = docs.select(F.col("doc_id").cast("long"), "text")
+    return given.mapInArrow(packed, "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long")
 
 
 def window_report(pieces: DataFrame, width: int = WIDTH) -> DataFrame:
-    """windows, tokens, padding and the share of real tokens."""
-    by = pieces.groupBy("sequence_id").agg(F.sum("length").alias("tokens"))
-    return by.agg(F.count(F.lit(1)).alias("windows"), F.sum("tokens").alias("tokens"), F.sum(width - F.col("tokens")).alias("padding"), (F.sum("tokens") / (F.count(F.lit(1)) * width)).alias("filled"))
+    """windows, tokens, padding (none where a window's length is a power of two), the share of real tokens, and cuts inside documents."""
+    by = pieces.groupBy("sequence_id").agg(F.sum("length").alias("tokens"), F.sum((F.col("start") + F.col("length") < F.col("doc_tokens")).cast("long")).alias("cuts"))
+    short = F.when(F.bit_count("tokens") == 1, 0).otherwise(width - F.col("tokens"))
+    return by.agg(F.count(F.lit(1)).alias("windows"), F.sum("tokens").alias("tokens"), F.sum(short).alias("padding"), (F.sum("tokens") / F.sum(F.col("tokens") + short)).alias("filled"), F.sum("cuts").alias("cuts"))

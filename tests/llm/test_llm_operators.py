@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from grovejoin.llm import chat, licenses, media, packing, pieces, quality, queries, sharding, simhash, toxicity, warc
 from tests.conftest import TINY, rows_of, same_as_sql
 
+SMALL = "/root/testdata/sf0.01"
 DOC = "doc_id long, text string, lang string, source string, n_chars long"
 
 
@@ -51,10 +52,11 @@ def test_cuts_cost_the_least():
         places = sorted({*places, *range(8, places[-1], 8)})
         cost = [r.choice((0, 3, 9)) for _ in places]
         cuts = packing.best_cuts(places, cost, 10)
+        window = lambda n: (0 if n in (1, 2, 4, 8) else 10 - n) + packing.WINDOW_COST
         at, best = [0, *places], [0]
         for j in range(1, len(at)):
-            best.append(min(best[i] + 10 - (at[j] - at[i]) + cost[j - 1] for i in range(j) if at[j] - at[i] <= 10))
-        spent = sum(10 - (b - a) + cost[places.index(b)] for a, b in zip([0, *cuts], cuts, strict=False))
+            best.append(min(best[i] + window(at[j] - at[i]) + cost[j - 1] for i in range(j) if at[j] - at[i] <= 10))
+        spent = sum(window(b - a) + cost[places.index(b)] for a, b in zip([0, *cuts], cuts, strict=False))
         assert spent == best[-1] and cuts[-1] == places[-1]
 
 
@@ -87,6 +89,25 @@ def test_packing_holds_each_id_once(spark, docs, odd, none):
                 at += p["length"]
             assert at <= packing.WIDTH
     assert packing.pack_documents(none, path).count() == 0
+    report = packing.window_report(packing.pack_documents(spark.read.parquet(f"{SMALL}/documents.parquet"), path)).first()
+    assert report["padding"] < 0.002 * report["tokens"] and report["windows"] < 1.3 * report["tokens"] / packing.WIDTH
+
+
+def test_packing_query_against_brute_force(spark, docs):
+    """The registered query's rows: each document's ids, told by the library, lie in its pieces once and in order."""
+    tokenizer = packing.Tokenizer(queries.tokenizer_file())
+    found = {}
+    for p in queries.op1_monotone_packing(spark, TINY).collect():
+        found.setdefault(p["doc_id"], []).append((p["start"], p["length"], p["ids_crc32"], p["doc_tokens"]))
+    rows = docs.select("doc_id", "text").collect()
+    assert found.keys() == {r["doc_id"] for r in rows}
+    for r in rows:
+        ids = [*tokenizer.loaded.encode(r["text"] or "", add_special_tokens=False).ids, packing.CLOSING]
+        at = 0
+        for start, length, crc, total in sorted(found[r["doc_id"]]):
+            assert (start, total, crc) == (at, len(ids), zlib.crc32(np.array(ids[at : at + length], "<u4").tobytes()))
+            at += length
+        assert at == len(ids)
 
 
 def test_tokenizer_agrees_with_the_library():
@@ -330,9 +351,6 @@ def test_lines_above_their_limit_go(spark, odd, none):
         assert quality.repeat_words(words) == len(want)
 
 
-SMALL = "/root/testdata/sf0.01"
-
-
 def counted_lines(rows):
     """(source, normalised line): the documents that hold it, counted plainly."""
     held = {}
