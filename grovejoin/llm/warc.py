@@ -2,16 +2,19 @@
 
 Payload bytes are stored once, in a table of blobs keyed by their SHA-256; exact record headers are stored
 apart, one per record, with the digest of the payload they belong to. Reading verifies every blob against
-its key, then joins headers to blobs, so the original records come back byte for byte. Of records with
-equal payloads, the one of the largest page_id is the response; the others are revisits that refer to it.
+its key, then joins headers to blobs, so the original records come back byte for byte, and what is told of a
+record is read from its rebuilt bytes. Of records with equal payloads, the one of the largest page_id is the
+response; the others are revisits that refer to it.
 
 Skew: which record holds a payload is decided on digests only, with map-side maxima. Payloads that occur
 once, nearly all, are written straight from the scan; only those that occur several times are checked
-against the list of such digests, which is broadcast below BROADCAST_ROWS rows and shuffled beyond.
+against the list of such digests, which is broadcast below BROADCAST_ROWS rows and shuffled beyond. On
+reading, the records of a payload that very many share are dealt over several tasks.
 
 Defined results: null html is an empty payload; records of equal page_id and payload count as several, one
 of them the response; a null page_id loses to any other; a null url gives a record without a target;
-line breaks in urls are percent-encoded; an empty table gives an empty archive; extra columns are ignored.
+line breaks in urls are percent-encoded; record ids are unique whatever the page_ids are; an empty table
+gives an empty archive; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -23,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import durable, row_count_at_most
+from .common import durable, hot_keys, row_count_at_most, spread_join
 
 #: About 50 bytes each.
 BROADCAST_ROWS = 200_000
@@ -63,17 +66,17 @@ def write_archive(pages: DataFrame, date: str = "2026-01-01T00:00:00Z", least_by
         ),
         "digests",
     )
-    groups = slim.groupBy("digest").agg(F.max(F.struct(F.col("page_id"), F.col("record"))).alias("holder"), F.count(F.lit(1)).alias("copies"))
-    held = slim.join(groups, "digest").withColumn("is_response", (F.col("record") == F.col("holder.record")) | (F.col("bytes") < least_bytes))
+    groups = durable(slim.groupBy("digest").agg(F.max(F.struct(F.col("page_id"), F.col("record"))).alias("holder"), F.count(F.lit(1)).alias("rows")), "holders")
+    held = spread_join(slim, groups.select("digest", "holder"), "digest", hot_keys(groups, "digest", slim.count()), F.xxhash64("record")).withColumn("is_response", (F.col("record") == F.col("holder.record")) | (F.col("bytes") < least_bytes))
     sha1 = base32_of_hex(F.col("sha1"))
     http = F.concat(F.lit(f"HTTP/1.1 200 OK{NL}Content-Type: text/html; charset=utf-8{NL}Content-Length: "), F.col("bytes"), F.lit(NL + NL))
-    urn = lambda c: F.concat(F.lit("<urn:page:"), F.coalesce(c.cast("string"), F.lit("none")), F.lit(">"))
+    urn = lambda c, record: F.concat(F.lit("<urn:page:"), F.coalesce(c.cast("string"), F.lit("none")), F.lit(":"), record.cast("string"), F.lit(">"))
     header = F.concat(
         F.lit(f"{VERSION}{NL}WARC-Type: "), F.when(F.col("is_response"), "response").otherwise("revisit"),
-        F.lit(f"{NL}WARC-Record-ID: "), urn(F.col("page_id")), F.lit(f"{NL}WARC-Date: {date}"),
+        F.lit(f"{NL}WARC-Record-ID: "), urn(F.col("page_id"), F.col("record")), F.lit(f"{NL}WARC-Date: {date}"),
         F.coalesce(F.concat(F.lit(f"{NL}WARC-Target-URI: "), F.col("url")), F.lit("")),
         F.lit(f"{NL}WARC-Payload-Digest: sha1:"), sha1,
-        F.when(F.col("is_response"), "").otherwise(F.concat(F.lit(f"{NL}WARC-Profile: {REVISIT_PROFILE}{NL}WARC-Refers-To: "), urn(F.col("holder.page_id")))),
+        F.when(F.col("is_response"), "").otherwise(F.concat(F.lit(f"{NL}WARC-Profile: {REVISIT_PROFILE}{NL}WARC-Refers-To: "), urn(F.col("holder.page_id"), F.col("holder.record")))),
         F.lit(f"{NL}Content-Type: application/http;msgtype=response{NL}Content-Length: "),
         F.octet_length(http) + F.when(F.col("is_response"), F.col("bytes")).otherwise(0), F.lit(NL + NL), http,
     )
@@ -83,7 +86,7 @@ def write_archive(pages: DataFrame, date: str = "2026-01-01T00:00:00Z", least_by
 
 def _blobs(pages: DataFrame, groups: DataFrame) -> DataFrame:
     """digest, payload: each payload once."""
-    shared = durable(groups.filter(F.col("copies") > 1).select(F.col("digest").alias("shared"), F.col("holder.page_id").alias("holder")), "shared")
+    shared = durable(groups.filter(F.col("rows") > 1).select(F.col("digest").alias("shared"), F.col("holder.page_id").alias("holder")), "shared")
     if row_count_at_most(shared, BROADCAST_ROWS):
         shared = F.broadcast(shared)
     body = _payload(F.col("html"))
@@ -96,12 +99,9 @@ def _blobs(pages: DataFrame, groups: DataFrame) -> DataFrame:
 
 
 def verified_blobs(blobs: DataFrame) -> DataFrame:
-    """digest, bytes, sha1 of each blob as read; fails on a blob whose bytes don't hash to its address."""
+    """digest, payload of each blob as read; fails on a blob whose bytes don't hash to its address."""
     ok = F.sha2("payload", 256) == F.col("digest")
-    return blobs.select(
-        F.when(ok, F.col("digest")).otherwise(F.raise_error(F.concat(F.lit("blob doesn't match its digest "), F.col("digest")))).alias("digest"),
-        F.octet_length("payload").cast("long").alias("bytes"), base32_of_hex(F.sha1("payload")).alias("sha1"),
-    )
+    return blobs.select(F.when(ok, F.col("digest")).otherwise(F.raise_error(F.concat(F.lit("blob doesn't match its digest "), F.col("digest")))).alias("digest"), "payload")
 
 
 def _field(name: str) -> Column:
@@ -109,26 +109,43 @@ def _field(name: str) -> Column:
     return F.when(got == "", None).otherwise(got)
 
 
-def read_index(archive: Archive) -> DataFrame:
-    """What the archive says of each record, headers joined to verified blobs: page_id, payload_bytes, payload_digest, record_type, refers_to."""
-    facts = verified_blobs(archive.blobs)
-    joined = archive.headers.join(facts, "digest", "left")
-    told = F.substring_index(_field("WARC-Payload-Digest"), ":", -1)
-    number = lambda name: F.regexp_extract(F.coalesce(_field(name), F.lit("")), r"^<urn:page:(-?\d+)>$", 1)
-    long_or_null = lambda c: F.when(c == "", None).otherwise(c).cast("long")
-    return joined.select(
-        long_or_null(number("WARC-Record-ID")).alias("page_id"), F.col("bytes").alias("payload_bytes"),
-        F.when(told == F.col("sha1"), told).otherwise(F.raise_error(F.lit("a header and its payload disagree"))).alias("payload_digest"),
-        _field("WARC-Type").alias("record_type"), long_or_null(number("WARC-Refers-To")).alias("refers_to"),
-    )
+def rebuilt(archive: Archive) -> DataFrame:
+    """header, payload of every record: headers joined to verified blobs. A record without its blob fails."""
+    counts = archive.headers.groupBy("digest").agg(F.count(F.lit(1)).alias("rows"))
+    hot = hot_keys(counts, "digest", archive.headers.count())
+    alone = archive.headers.select("digest").distinct().join(archive.blobs.select("digest"), "digest", "left_anti")
+    if not row_count_at_most(alone, 0):
+        raise ValueError("a record's payload isn't in the archive")
+    return spread_join(archive.headers.select("page_id", "record", "digest", "header"), verified_blobs(archive.blobs), "digest", hot, F.xxhash64("record"))
 
 
 def reconstruct(archive: Archive, full_payloads: bool = True) -> DataFrame:
     """page_id, record_type, raw: the record's bytes. With full_payloads, revisits come with their payload too, as the pages had it."""
-    joined = archive.headers.join(archive.blobs, "digest")
     kind = _field("WARC-Type")
     body = F.col("payload") if full_payloads else F.when(kind == "response", F.col("payload")).otherwise(F.lit(b""))
-    return joined.select("page_id", kind.alias("record_type"), F.concat(F.col("header").cast("binary"), body, F.lit((NL + NL).encode())).alias("raw"))
+    return rebuilt(archive).select("page_id", kind.alias("record_type"), F.concat(F.col("header").cast("binary"), body, F.lit((NL + NL).encode())).alias("raw"))
+
+
+def read_index(archive: Archive) -> DataFrame:
+    """What the rebuilt records say: page_id, payload_bytes, payload_digest, record_type, refers_to.
+
+    The digest is that of the payload behind the header, and fails where the header tells another; so does a Content-Length
+    that isn't the length of the record's block.
+    """
+    told = F.substring_index(_field("WARC-Payload-Digest"), ":", -1)
+    number = lambda name: F.regexp_extract(F.coalesce(_field(name), F.lit("")), r"^<urn:page:(-?\d+):\d+>$", 1)
+    long_or_null = lambda c: F.when(c == "", None).otherwise(c).cast("long")
+    # the record's own header ends at the first blank line; the HTTP header behind it belongs to the block
+    http = F.octet_length("header") - F.octet_length(F.substring_index("header", NL + NL, 1)) - F.lit(len(NL + NL))
+    block = http + F.when(F.col("kind") == "response", F.octet_length("payload")).otherwise(0)
+    length = F.regexp_extract("header", r"\r\nContent-Length: (\d+)\r\n", 1).cast("long")
+    read = rebuilt(archive).select("header", "payload", _field("WARC-Type").alias("kind"), base32_of_hex(F.sha1("payload")).alias("sha1"))
+    whole = (told == F.col("sha1")) & (length == block)
+    return read.select(
+        long_or_null(number("WARC-Record-ID")).alias("page_id"), F.octet_length("payload").cast("long").alias("payload_bytes"),
+        F.when(whole, told).otherwise(F.raise_error(F.lit("a header and its payload disagree"))).alias("payload_digest"),
+        F.col("kind").alias("record_type"), long_or_null(number("WARC-Refers-To")).alias("refers_to"),
+    )
 
 
 def export_files(archive: Archive, path: str, records_per_file: int = 20_000) -> None:

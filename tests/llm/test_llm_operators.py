@@ -135,6 +135,13 @@ def test_archive_gives_records_back(spark, tmp_path):
     spoiled = archive.blobs.withColumn("payload", F.concat("payload", F.lit(b"!")))
     with pytest.raises(Exception, match="doesn't match its digest"):
         warc.verified_blobs(spoiled).collect()
+    for wrong in (F.regexp_replace("header", "\\r\\nContent-Length: (\\d)", "\r\nContent-Length: 1$1"), F.regexp_replace("header", "sha1:.", "sha1:!")):
+        with pytest.raises(Exception, match="a header and its payload disagree"):
+            warc.read_index(warc.Archive(archive.headers.withColumn("header", wrong), archive.blobs)).collect()
+    with pytest.raises(ValueError, match="isn't in the archive"):
+        warc.read_index(warc.Archive(archive.headers, archive.blobs.limit(1)))
+    ids = [r[0] for r in archive.headers.select(F.regexp_extract("header", "WARC-Record-ID: (.*?)\r", 1)).collect()]
+    assert len(set(ids)) == len(ids) == len(rows)
     assert warc.read_index(warc.write_archive(pages.limit(0))).count() == 0
 
 
