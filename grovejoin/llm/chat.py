@@ -21,6 +21,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 TURN, BODY, END = "<|turn|>", "<|body|>", "<|end|>"
+#: Numbers held before a block of a fold is closed.
+BLOCK = 256
 _CONTROL = r"(\\|<(?=\||/?s>)|\[(?=/?INST\]))"
 
 
@@ -34,7 +36,7 @@ def unescape(text: Column) -> Column:
 
 
 def render(conversations: DataFrame, trainable: str = "assistant") -> DataFrame:
-    """conv_id, rendered, examples: array of (turn, role, context_chars, target).
+    """conv_id, rendered, examples: array of (turn, role, context_chars, target, place among the turns).
 
     target is the escaped reply as it stands in the rendering from context_chars on.
     """
@@ -52,23 +54,28 @@ def render(conversations: DataFrame, trainable: str = "assistant") -> DataFrame:
     whole = whole.select("conv_id", parts.alias("parts"))
     rendered = F.array_join(F.transform("parts", lambda p: F.concat(p["head"], p["body"], F.lit(END))), "")
     lengths = F.transform("parts", lambda p: F.char_length(p["head"]) + F.char_length(p["body"]) + F.lit(len(END)))
-    # running starts in one fold: the state is (next start, starts so far)
-    starts = F.aggregate(
-        lengths,
-        F.struct(F.lit(0).alias("next"), F.array().cast("array<int>").alias("starts")),
-        lambda s, n: F.struct((s["next"] + n).alias("next"), F.concat(s["starts"], F.array(s["next"])).alias("starts")),
-        lambda s: s["starts"],
-    )
-    examples = F.filter(
-        F.zip_with("parts", starts, lambda p, at: F.struct(
-            p["turn"].alias("turn"), p["role"].alias("role"),
-            (at + F.char_length(p["head"])).alias("context_chars"), p["body"].alias("target"),
-        )),
-        lambda e: e["role"] == F.lit(trainable),
-    )
+    turns_at = F.zip_with("parts", running_starts(lengths), lambda p, at: F.struct(
+        p["turn"].alias("turn"), p["role"].alias("role"), (at + F.char_length(p["head"])).alias("context_chars"), p["body"].alias("target"),
+    ))
+    examples = F.filter(F.transform(turns_at, lambda e, k: e.withField("place", k)), lambda e: e["role"] == F.lit(trainable))
     return whole.select("conv_id", rendered.alias("rendered"), examples.alias("examples"))
 
 
+def running_starts(lengths: Column) -> Column:
+    """Sums of the lengths in front of each, in one fold. What is done is held in blocks, so an addition copies BLOCK numbers, not all."""
+    none = F.array().cast("array<int>")
+    start = F.struct(F.lit(0).alias("next"), none.alias("block"), F.array().cast("array<array<int>>").alias("done"))
+
+    def add(s: Column, n: Column) -> Column:
+        full = F.size(s["block"]) >= BLOCK
+        return F.struct(
+            (s["next"] + n).alias("next"), F.concat(F.when(full, none).otherwise(s["block"]), F.array(s["next"])).alias("block"),
+            F.when(full, F.concat(s["done"], F.array(s["block"]))).otherwise(s["done"]).alias("done"),
+        )
+
+    return F.aggregate(lengths, start, add, lambda s: F.concat(F.flatten(s["done"]), s["block"]))
+
+
 def expand(rendered: DataFrame) -> DataFrame:
     """One row per trainable turn: conv_id, example (from 0), turn, context_chars, target."""
     return rendered.select("conv_id", F.posexplode("examples").alias("example", "e")).select(
@@ -77,9 +84,21 @@ def expand(rendered: DataFrame) -> DataFrame:
 
 
 def read_targets(rendered: DataFrame) -> DataFrame:
-    """rendered with each target read from the rendering behind its context, up to the end of the turn."""
-    behind = lambda e: F.col("rendered").substr(e["context_chars"] + 1, F.char_length("rendered"))
-    return rendered.withColumn("examples", F.transform("examples", lambda e: e.withField("target", F.substring_index(behind(e), END, 1))))
+    """rendered with each target read from the rendering behind its context, up to the end of the turn.
+
+    The rendering is cut at its turn marks once and the bodies' places are added up from it; an example takes the body that
+    begins where its context ends, so a conversation is read in time linear in its text. Where none begins there, the
+    rendering is sliced at that place.
+    """
+    segments = F.slice(F.split("rendered", r"<\|turn\|>"), 2, 2_000_000_000)
+    starts = running_starts(F.transform(segments, lambda s: F.char_length(s) + F.lit(len(TURN))))
+    heads = lambda s: F.char_length(F.substring_index(s, BODY, 1)) + F.lit(len(TURN) + len(BODY))
+    bodies = F.zip_with(segments, starts, lambda s, at: F.struct((at + heads(s)).alias("at"), F.substring_index(F.substring_index(s, BODY, -1), END, 1).alias("body")))
+    read = rendered.withColumn("_bodies", bodies)
+    behind = lambda e: F.substring_index(F.col("rendered").substr(e["context_chars"] + 1, F.char_length("rendered")), END, 1)
+    body = lambda e: F.get(F.col("_bodies"), e["place"])
+    there = lambda e: F.when(body(e)["at"] == e["context_chars"], body(e)["body"]).otherwise(behind(e))
+    return read.withColumn("examples", F.transform("examples", lambda e: e.withField("target", there(e)))).drop("_bodies")
 
 
 def full_examples(rendered: DataFrame) -> DataFrame:
