@@ -175,6 +175,25 @@ def piece_matches(codes: Sequence, stubs: Sequence[int], shape: Shape, node: int
     return True
 
 
+def piece_stands(small: Shape, cuts: set[int], root: int, large: Shape, node: int, counter: list[int] | None = None) -> bool:
+    """The same with the piece read from its own tree: the nodes under `root` that no cut lies between."""
+    stack = [(root, node)]
+    label_a, label_b = small.label, large.label
+    while stack:
+        i, j = stack.pop()
+        if counter is not None:
+            counter[0] += 1
+        if label_a[i] != label_b[j]:
+            return False
+        for x, y in ((small.rs[i], large.rs[j]), (small.lc[i], large.lc[j])):
+            if x >= 0:
+                if y < 0:
+                    return False
+                if x not in cuts:
+                    stack.append((x, y))
+    return True
+
+
 def radius(k: int, tau: int) -> int:
     """How far the root of an untouched piece may move in preorder: an edit in front of it touches no piece numbered below it."""
     return min(tau, 2 * tau + 1 - k)

@@ -5,6 +5,8 @@ from __future__ import annotations
 from collections import Counter
 from collections.abc import Sequence
 
+import numpy as np
+
 from .trees import Shape, binary_postorder, general_postorder, mirrored
 
 FAR = 1 << 30
@@ -34,9 +36,7 @@ class Prepared:
         self.weight = sum(r - self.first[r] + 1 for r in self.keys)
 
 
-def _by_key_roots(a: Prepared, b: Prepared, limit: int | None = None) -> int:
-    """The distance; with a limit, FAR or any value above it if it is larger."""
-    width = limit if limit is not None else FAR
+def _by_key_roots(a: Prepared, b: Prepared) -> int:
     tree = [[FAR] * (b.n + 1) for _ in range(a.n + 1)]
     la, lb, fa, fb = a.labels, b.labels, a.first, b.first
     for i in a.keys:
@@ -48,22 +48,15 @@ def _by_key_roots(a: Prepared, b: Prepared, limit: int | None = None) -> int:
                 tree[i][j] = int(la[i] != lb[j])
                 continue
             cols = j - j0 + 1
-            before = [c if c <= width else FAR for c in range(cols + 1)]
+            before = list(range(cols + 1))
             kept = [before]
             for x in range(1, rows + 1):
                 ra = i0 + x - 1
-                row = [FAR] * (cols + 1)
-                if x <= width:
-                    row[0] = x
+                row = [x] * (cols + 1)
                 whole_a, label_a, up = fa[ra] == i0, la[ra], tree[ra]
                 back = kept[fa[ra] - i0]
-                lo, hi = (1, cols) if limit is None else (max(1, x - width), min(cols, x + width))
-                if lo > hi:
-                    kept.append(row)
-                    before = row
-                    continue
-                left = row[lo - 1]
-                for y in range(lo, hi + 1):
+                left = x
+                for y in range(1, cols + 1):
                     rb = j0 + y - 1
                     best = before[y] + 1
                     if left + 1 < best:
@@ -83,6 +76,63 @@ def _by_key_roots(a: Prepared, b: Prepared, limit: int | None = None) -> int:
     return tree[a.n][b.n]
 
 
+def _banded(a: Prepared, b: Prepared, limit: int) -> int:
+    """The distance if it is at most limit, else some value above it.
+
+    Forests whose sizes differ by more than the limit can't be met on the way to such a distance, nor can subtrees with
+    numbers of nodes to their left that do: each row holds 2 * limit + 1 cells, and each key root meets few others.
+    """
+    width = 2 * limit + 3  # a cell of an unreachable value at each end
+    tree: list[dict[int, int]] = [{} for _ in range(a.n + 1)]
+    la, lb, fa, fb = a.labels, b.labels, a.first, b.first
+    by_first: dict[int, int] = {fb[j]: j for j in b.keys}
+    for i in a.keys:
+        i0 = fa[i]
+        rows = i - i0 + 1
+        # from the lowest on: a subtree's distances come before those of the trees that hold it
+        for j in sorted(by_first[j0] for j0 in range(max(1, i0 - limit), i0 + limit + 1) if j0 in by_first):
+            j0 = fb[j]
+            cols = j - j0 + 1
+            # cell (x, y) of forest sizes stands at y - x + limit + 1
+            before = [FAR] * width
+            for y in range(min(limit, cols) + 1):
+                before[y + limit + 1] = y
+            kept = [before]
+            for x in range(1, rows + 1):
+                ra = i0 + x - 1
+                row = [FAR] * width
+                shift = limit + 1 - x
+                lo, hi = max(0, x - limit), min(cols, x + limit)
+                if lo == 0:
+                    row[shift] = x
+                    lo = 1
+                xs = fa[ra] - i0
+                whole_a, label_a, up, back, far_back = xs == 0, la[ra], tree[ra], kept[xs], limit + 1 - xs
+                for y in range(lo, hi + 1):
+                    rb = j0 + y - 1
+                    at = y + shift
+                    best = before[at + 1]
+                    if row[at - 1] < best:
+                        best = row[at - 1]
+                    best += 1
+                    ys = fb[rb] - j0
+                    if whole_a and not ys:
+                        other = before[at] + (label_a != lb[rb])
+                        if other < best:
+                            best = other
+                        up[rb] = best
+                    else:
+                        cell = ys + far_back
+                        if 0 < cell < width:
+                            other = back[cell] + up.get(rb, FAR)
+                            if other < best:
+                                best = other
+                    row[at] = best
+                kept.append(row)
+                before = row
+    return tree[a.n].get(b.n, FAR)
+
+
 def ted_left(a: tuple, b: tuple) -> int:
     """a, b: (label, parent). Leftmost paths decompose both trees."""
     return _by_key_roots(Prepared(*a), Prepared(*b))
@@ -157,22 +207,142 @@ def ted_forest(a: tuple, b: tuple) -> int:
     return _forests(a, b, lambda shape, left, right: False)
 
 
+def _heavy_child(shape: Shape, kids: list[list[int]], v: int) -> int:
+    return max(kids[v], key=lambda c: (shape.size[c], -c))
+
+
+def heavy_rows(shape: Shape) -> int:
+    """Forests of the tree that the heavy decomposition meets: the sizes of the subtrees above which a heavy path begins, at most n log n."""
+    kids, rows, todo = shape.children(), 0, [0]
+    while todo:
+        v = todo.pop()
+        rows += shape.size[v]
+        while kids[v]:
+            heavy = _heavy_child(shape, kids, v)
+            todo += [c for c in kids[v] if c != heavy]
+            v = heavy
+    return rows
+
+
 def ted_heavy(a: tuple, b: tuple) -> int:
-    """Roots are taken off so that the larger subtree stays longest; for small trees."""
-    return _forests(a, b, lambda shape, left, right: left != right and shape.size[left] <= shape.size[right])
+    """Heavy paths decompose the first tree: of its forests only those along heavy paths are met, against all of the second's.
+
+    O(n log n * m * m) cells at worst, all of a row's cells with one root in one numpy operation. A forest of b is told by (i, j): its nodes from
+    preorder rank i on that come from rank j on in the mirrored preorder. Along a path, roots to the left of the heavy child
+    are taken off on the left, then those to its right on the right; tables are kept while a later one refers to them.
+    """
+    sa, sb = Shape(*a), Shape(*b)
+    m = sb.n
+    mirror = [m - 1 - p for p in general_postorder(sb)]
+    at_mirror = [0] * m
+    for i, r in enumerate(mirror):
+        at_mirror[r] = i
+    nodes = np.zeros((m + 1, m + 1), np.int32)
+    nodes[np.arange(m), mirror] = 1
+    empty = nodes[::-1, ::-1].cumsum(0).cumsum(1)[::-1, ::-1].astype(np.int32)  # nodes of each forest of b
+    tree = np.zeros((sa.n, m), np.int32)
+    kids = sa.children()
+    sizes = sb.size
+
+    def taken_left(u: int, less: np.ndarray, without: np.ndarray, nodes_left: int) -> np.ndarray:
+        """The table of a forest whose leftmost root is u, from those without u and without u's subtree."""
+        now = np.full((m + 1, m + 1), nodes_left, np.int32)
+        row = tree[u].tolist()
+        for w in range(m - 1, -1, -1):
+            j = mirror[w] + 1
+            best = np.minimum(less[w, :j], now[w + 1, :j])
+            best += 1
+            now[w, :j] = np.minimum(best, without[w + sizes[w], :j] + row[w])
+            now[w, j:] = now[w + 1, j:]
+        return now
+
+    def taken_right(u: int, less: np.ndarray, without: np.ndarray, nodes_left: int) -> np.ndarray:
+        now = np.full((m + 1, m + 1), nodes_left, np.int32)  # transposed: [j, i]
+        row = tree[u].tolist()
+        less, without = less.T, without.T
+        for j in range(m - 1, -1, -1):
+            w = at_mirror[j]
+            best = np.minimum(less[j, : w + 1], now[j + 1, : w + 1])
+            best += 1
+            now[j, : w + 1] = np.minimum(best, without[j + sizes[w], : w + 1] + row[w])
+            now[j, w + 1 :] = now[j + 1, w + 1 :]
+        return now.T
+
+    def rooted(u: int, less: np.ndarray) -> np.ndarray:
+        """The table of the tree of u, from that of the forest under u; fills u's row of tree distances."""
+        now = np.full((m + 1, m + 1), sa.size[u], np.int32)
+        for w in range(m - 1, -1, -1):
+            j = mirror[w]
+            same = int(less[w + 1, j + 1]) + (sa.label[u] != sb.label[w])
+            tree[u, w] = found = min(int(less[w, j]) + 1, int(now[w + 1, j]) + 1, same)
+            j += 1
+            best = np.minimum(less[w, :j], now[w + 1, :j])
+            best += 1
+            now[w, :j] = np.minimum(best, empty[w + sizes[w], :j] + found)
+            now[w, j:] = now[w + 1, j:]
+        return now
+
+    def grown(base: np.ndarray, held: int, roots: list[int], order: list[int], take) -> tuple[np.ndarray, int]:
+        """base with the nodes of `order` (a preorder of the subtrees of roots, plain or mirrored) put on, the last first."""
+        tables, last_use = {len(order): base}, {}
+        for t in range(len(order) - 1, -1, -1):
+            last_use[t + sa.size[order[t]]] = t
+            last_use[t + 1] = min(t, last_use.get(t + 1, t))
+        for t in range(len(order) - 1, -1, -1):
+            held += 1
+            u = order[t]
+            tables[t] = take(u, tables[t + 1], tables[t + sa.size[u]], held)
+            for old in (t + 1, t + sa.size[u]):
+                if last_use[old] >= t:
+                    tables.pop(old, None)
+        return tables[0], held
+
+    def preorder(roots: list[int], mirrored_too: bool) -> list[int]:
+        if not mirrored_too:
+            return [x for r in roots for x in range(r, r + sa.size[r])]
+        out, stack = [], list(roots)
+        while stack:
+            v = stack.pop()
+            out.append(v)
+            stack += kids[v]
+        return out
+
+    tops, todo = [], [0]
+    while todo:
+        v = todo.pop()
+        tops.append(v)
+        while kids[v]:
+            heavy = _heavy_child(sa, kids, v)
+            todo += [c for c in kids[v] if c != heavy]
+            v = heavy
+    for top in sorted(tops, reverse=True):  # subtrees off a path come before it
+        path = [top]
+        while kids[path[-1]]:
+            path.append(_heavy_child(sa, kids, path[-1]))
+        table, held = empty, 0
+        for k in range(len(path) - 1, -1, -1):
+            v = path[k]
+            if kids[v]:
+                place = kids[v].index(path[k + 1])
+                table, held = grown(table, held, kids[v][place + 1 :], preorder(kids[v][place + 1 :], True), taken_right)
+                table, held = grown(table, held, kids[v][:place], preorder(kids[v][:place], False), taken_left)
+            table, held = rooted(v, table), held + 1
+    return int(tree[0, 0])
 
 
 #: Trees of fewer nodes always take the left decomposition: choosing costs more than it saves.
 CHOOSE_FROM = 24
+#: Seconds of a cell of the key-root recurrence, and of a row and a cell of the heavy one; only their ratios matter.
+CELL, HEAVY_ROW, HEAVY_CELL = 1.6e-7, 6e-6, 2e-9
 
 
 class Sides:
-    """A tree prepared for both decompositions, each when it is first needed."""
+    """A tree prepared for the decompositions and for matching, each part when it is first needed."""
 
-    __slots__ = ("_left", "_right", "tree")
+    __slots__ = ("_heavy", "_left", "_right", "_shape", "_up", "tree")
 
     def __init__(self, label: Sequence, parent: Sequence[int]):
-        self.tree, self._left, self._right = (label, parent), None, None
+        self.tree, self._left, self._right, self._shape, self._up, self._heavy = (label, parent), None, None, None, None, None
 
     @property
     def left(self) -> Prepared:
@@ -186,6 +356,29 @@ class Sides:
             self._right = Prepared(*mirrored(*self.tree))
         return self._right
 
+    @property
+    def shape(self) -> Shape:
+        if self._shape is None:
+            self._shape = Shape(*self.tree)
+        return self._shape
+
+    @property
+    def up(self) -> list[int]:
+        """The node above each in the left-child/right-sibling form, -1 at the root."""
+        if self._up is None:
+            self._up = up = [-1] * self.shape.n
+            for pointer in (self.shape.lc, self.shape.rs):
+                for i, x in enumerate(pointer):
+                    if x >= 0:
+                        up[x] = i
+        return self._up
+
+    @property
+    def heavy(self) -> int:
+        if self._heavy is None:
+            self._heavy = heavy_rows(self.shape)
+        return self._heavy
+
 
 def cheaper_side(a: Sides, b: Sides) -> tuple[Prepared, Prepared]:
     """Of the left and the right decomposition, the one with fewer relevant subproblems."""
@@ -194,17 +387,38 @@ def cheaper_side(a: Sides, b: Sides) -> tuple[Prepared, Prepared]:
     return a.right, b.right
 
 
+def strategy(a: Sides, b: Sides) -> str:
+    """left, right or heavy: the decomposition whose subproblems, counted for both shapes, cost least."""
+    n, m = len(a.tree[0]), len(b.tree[0])
+    if min(n, m) < CHOOSE_FROM:
+        return "left"
+    cost = {
+        "left": CELL * a.left.weight * b.left.weight, "right": CELL * a.right.weight * b.right.weight,
+        "heavy": min(a.heavy * m * (HEAVY_ROW + HEAVY_CELL * m), b.heavy * n * (HEAVY_ROW + HEAVY_CELL * n)),
+    }
+    return min(cost, key=cost.get)
+
+
+def sides_hybrid(a: Sides, b: Sides) -> int:
+    chosen = strategy(a, b)
+    if chosen == "heavy":
+        n, m = len(a.tree[0]), len(b.tree[0])
+        swap = b.heavy * n * (HEAVY_ROW + HEAVY_CELL * n) < a.heavy * m * (HEAVY_ROW + HEAVY_CELL * m)
+        return ted_heavy(b.tree, a.tree) if swap else ted_heavy(a.tree, b.tree)
+    return _by_key_roots(a.left, b.left) if chosen == "left" else _by_key_roots(a.right, b.right)
+
+
 def ted_hybrid(a: tuple, b: tuple) -> int:
-    return _by_key_roots(*cheaper_side(Sides(*a), Sides(*b)))
+    return sides_hybrid(Sides(*a), Sides(*b))
 
 
 def sides_within(a: Sides, b: Sides, tau: int) -> int | None:
-    """The distance if it is at most tau, else None; cells whose forests differ by more than tau in size are skipped."""
+    """The distance if it is at most tau, else None; its time and memory grow with the trees' sizes, not with their product."""
     if abs(len(a.tree[0]) - len(b.tree[0])) > tau:
         return None
     if a.tree == b.tree:
         return 0
-    found = _by_key_roots(*cheaper_side(a, b), limit=tau)
+    found = _banded(*cheaper_side(a, b), tau)
     return found if found <= tau else None
 
 

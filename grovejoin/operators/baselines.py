@@ -9,15 +9,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from grovejoin.functions.distance import branches, sequence_distance
+from grovejoin.functions.distance import branches
 from grovejoin.functions.trees import Shape, general_postorder
 
 from .index import size_pairs
 from .join import checked, ordered
-from .verify import verify
-
-#: Labels that fit in one code point each, above the marks and below the surrogates.
-MOST_CODES, FIRST_CODE = 40_000, 0x3400
+from .verify import traversal_strings, verify
 
 
 def exact_join(trees: DataFrame, tau: int, kernel: str = "within") -> DataFrame:
@@ -27,28 +24,6 @@ def exact_join(trees: DataFrame, tau: int, kernel: str = "within") -> DataFrame:
     return verify(ordered(size_pairs(slim, slim, tau)), trees, trees, tau, kernel)
 
 
-def traversal_strings(trees: DataFrame, limit: int = MOST_CODES) -> DataFrame | None:
-    """tree_id, n, pre, post: label sequences as strings of one code point per label; None if there are more labels than code points."""
-    labels = [r[0] for r in trees.select(F.explode("label").alias("x")).distinct().limit(limit + 1).collect()]  # limit + 1 labels at most
-    if len(labels) > limit:
-        return None
-    code = {x: chr(FIRST_CODE + k) for k, x in enumerate(sorted(labels, key=repr))}
-
-    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            pre, post = [], []
-            for label, parent in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                marks = [code[x] for x in label]
-                back = [""] * len(marks)
-                for mark, rank in zip(marks, general_postorder(Shape(label, parent)), strict=True):
-                    back[rank] = mark
-                pre.append("".join(marks))
-                post.append("".join(back))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(pre, pa.string()), pa.array(post, pa.string())], names=["tree_id", "n", "pre", "post"])
-
-    return trees.select("tree_id", "n", "label", "parent").mapInArrow(rows, "tree_id long, n int, pre string, post string")
-
-
 def traversal_sequences(trees: DataFrame) -> DataFrame:
     """tree_id, n, pre, post as label arrays, for any number of labels."""
     name = trees.schema["label"].dataType.simpleString()
@@ -67,26 +42,18 @@ def traversal_sequences(trees: DataFrame) -> DataFrame:
 
 
 def string_candidates(trees: DataFrame, tau: int, orders: tuple[str, ...] = ("pre", "post")) -> DataFrame:
-    """Pairs in the size window whose label sequences are within tau in each of the orders."""
+    """Pairs in the size window whose label sequences are within tau in each of the orders.
+
+    Labels are one character each of about a million, by hash: no dictionary is gathered and any number of labels goes the same
+    way. Two labels that share one can only bring a pair in; the exact distance tells it apart.
+    """
     if not orders or set(orders) - {"pre", "post"}:
         raise ValueError("orders are pre and post")
-    trees = checked(trees)
-    strings = traversal_strings(trees)
-    if strings is not None:
-        pairs = size_pairs(strings, strings, tau, columns=orders)
-        for o in orders:
-            pairs = pairs.filter(F.levenshtein(f"small_{o}", f"large_{o}", tau) >= 0)
-        return ordered(pairs)
-    sequences = traversal_sequences(trees)
-    pairs = size_pairs(sequences, sequences, tau, columns=orders).select("small_id", "large_id", *[f"{s}_{o}" for o in orders for s in ("small", "large")])
-
-    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            cols = [c.to_pylist() for c in batch.columns]
-            keep = [all(sequence_distance(cols[2 + 2 * o][i], cols[3 + 2 * o][i], tau) <= tau for o in range(len(orders))) for i in range(batch.num_rows)]
-            yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(keep)), batch.column(1).filter(pa.array(keep))], names=["small_id", "large_id"])
-
-    return ordered(pairs.mapInArrow(rows, "small_id long, large_id long"))
+    strings = traversal_strings(checked(trees))
+    pairs = size_pairs(strings, strings, tau, columns=orders)
+    for o in orders:
+        pairs = pairs.filter(F.levenshtein(f"small_{o}", f"large_{o}", tau) >= 0)
+    return ordered(pairs)
 
 
 def string_join(trees: DataFrame, tau: int, orders: tuple[str, ...] = ("pre", "post"), kernel: str = "within") -> DataFrame:

@@ -4,23 +4,33 @@ Pieces of the smaller tree and nodes of the larger one meet in one equi-join. Ba
 partner's size and the node's position are exploded on the piece side (layout "exact") or cut into cells
 of the band's width, of which a band meets two at most (layout "grid"); exact conditions follow as
 residuals, so both layouts give the same hits.
+
+A piece is looked up by the twig of its root ("label", "two_layer"), or ("anchored") by that of its node whose
+label is rarest in its own tree: where roots are boilerplate, such nodes aren't. An untouched piece keeps all its
+nodes, and no node's rank moves by more than tau, so nothing is lost; the match goes up from the node to the
+root and holds the root to the published band. Signatures of the labels two and three steps below and two steps
+above the looked-up node are compared as numbers inside the join, before anything is matched node by node.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType
 
 from grovejoin.functions.cuts import INSIDE, cut_tree, pieces_of
+from grovejoin.functions.forest import NO_LABEL, Forest, signatures, twig_keys, upward
 from grovejoin.functions.trees import Shape, binary_postorder
 
-SELECTIONS = ("brute", "label", "position", "two_layer")
+SELECTIONS = ("brute", "label", "position", "two_layer", "anchored")
 WINDOWS = ("none", "repaired", "printed")
 LAYOUTS = ("exact", "grid")
+#: Trees of one size are dealt over so many tasks where sizes alone are joined.
+SPREAD = 8
 
 
 def label_type(trees: DataFrame) -> tuple[str, pa.DataType]:
@@ -100,61 +110,164 @@ def with_probe_keys(probes: DataFrame) -> DataFrame:
     return probes.withColumn("twig", F.explode(keys))
 
 
+def _checked_options(select: str, window: str, layout: str = "exact") -> None:
+    for value, known in ((select, SELECTIONS), (window, WINDOWS), (layout, LAYOUTS)):
+        if value not in known:
+            raise ValueError(f"unknown option {value}")
+    if select == "anchored" and window == "printed":
+        raise ValueError("the printed window is one of roots")
+
+
+_NUMBERS = ("n", "k", "root", "at", "place", "reach", "inc", "depth", "below")
+_SIGNS = ("twig", "sign", "sign_mask", "above", "above_mask")
+_PIECE_KEYS = pa.schema([("tree_id", pa.int64()), *((c, pa.int32()) for c in _NUMBERS), *((c, pa.int64()) for c in _SIGNS), ("cuts", pa.list_(pa.int32()))])
+
+
+def _forest(batch: pa.RecordBatch) -> Forest:
+    return Forest(batch.column(0), batch.column(1), batch.column(2))
+
+
+def _binary_ranks(batch: pa.RecordBatch) -> np.ndarray:
+    return np.array([r for x, p in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True) for r in binary_postorder(Shape(x, p))], np.int64)
+
+
+def piece_keys(trees: DataFrame, tau: int, select: str = "two_layer", window: str = "repaired", scheme: str = "balanced", seed: int = 0) -> DataFrame:
+    """One row per piece of every tree with at least 2 * tau + 1 nodes: where it is looked up (at), its band (place, reach), keys, signatures, and the tree's cuts; narrow.
+
+    Pieces are told by their root and the cuts, so their nodes don't travel: the match reads them from the tree.
+    """
+    _checked_options(select, window)
+    if scheme not in ("balanced", "floor", "random"):
+        raise ValueError(f"unknown scheme {scheme}")
+    delta = piece_count(tau)
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            f = _forest(batch)
+            cuts = [sorted(cut_tree(Shape(x, p), delta, scheme, seed, t)) for t, x, p in zip(*(c.to_pylist() for c in batch.columns), strict=True)]
+            inside = f.node > 0
+            inside[np.concatenate([np.array(c, np.int64) + b for c, b in zip(cuts, f.start.tolist(), strict=True)])] = False
+            owner = np.where(inside, f.up, np.arange(len(f.node)))
+            while (owner[owner] != owner).any():
+                owner = owner[owner]
+            roots = np.flatnonzero(~inside)
+            if select == "anchored":
+                _, which, held = np.unique(np.stack([f.tree.astype(np.uint64), f.hash]), axis=1, return_inverse=True, return_counts=True)
+                kids = sum(np.where(x >= 0, inside[x], False).astype(int) for x in (f.lc, f.rs))
+                order = np.lexsort((f.node, -kids, held[which.ravel()], owner))
+                at = order[np.searchsorted(owner[order], roots)]
+            else:
+                at = roots
+            # k counts down to the tree's first root, which is a tree's row 0
+            row = np.arange(len(roots))
+            k = delta - row % delta
+            if window == "printed":
+                rank = _binary_ranks(batch)
+                k_rank = np.empty(len(roots), np.int64)
+                k_rank[np.lexsort((rank[roots], f.tree[roots]))] = row % delta + 1
+                place, reach = rank[roots], tau - k_rank // 2
+            else:
+                place, reach = f.node[at], np.full(len(roots), tau) if select == "anchored" else np.minimum(tau, delta - k)
+            left, right = (np.where((x >= 0) & np.where(x >= 0, inside[x], False), f.of(x, f.hash, NO_LABEL), NO_LABEL) for x in (f.lc, f.rs))
+            sign, above = signatures(f, inside), upward(f, inside)
+            numbers = {"n": f.n[f.tree[at]], "k": k, "root": f.node[roots], "at": f.node[at], "place": place, "reach": reach, "inc": f.inc[at], "depth": f.depth[at], "below": f.size[at]}
+            signs = {"twig": twig_keys(f.inc[at], f.hash[at], left[at], right[at]), "sign": sign[0][at], "sign_mask": sign[1][at], "above": above[0][at], "above_mask": above[1][at]}
+            own_cuts = pa.array([c for c in cuts for _ in range(delta)], pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays([pa.array(f.tree_id[f.tree[at]], pa.int64()), *(pa.array(numbers[c], pa.int32()) for c in _NUMBERS), *(pa.array(signs[c], pa.int64()) for c in _SIGNS), own_cuts], schema=_PIECE_KEYS)
+
+    ddl = ", ".join(["tree_id long", *(f"{c} int" for c in _NUMBERS), *(f"{c} long" for c in _SIGNS), "cuts array<int>"])
+    return trees.filter(F.col("n") >= delta).select("tree_id", "label", "parent").mapInArrow(rows, ddl)
+
+
+_NODE_NUMBERS = ("n", "node", "spot", "inc", "depth", "below")
+
+
+def probe_keys(trees: DataFrame, by_label: bool = True, printed: bool = False) -> DataFrame:
+    """A row per node and lookup key (with both, either or no child label; without by_label one row per node): position, incoming kind, region, signatures; narrow."""
+    signs = ("twig", "sign", "above")
+    arrow = pa.schema([("tree_id", pa.int64()), *((c, pa.int32()) for c in _NODE_NUMBERS), *((c, pa.int64()) for c in signs)])
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            f = _forest(batch)
+            every = np.arange(len(f.node))
+            left, right = f.of(f.lc, f.hash, NO_LABEL), f.of(f.rs, f.hash, NO_LABEL)
+            chosen, keys = [every], [twig_keys(f.inc, f.hash, left, right)]
+            if by_label:
+                for without_left, without_right in ((True, False), (False, True), (True, True)):
+                    # a child that isn't there gives no key of its own
+                    some = every[(f.lc >= 0) if without_left and not without_right else (f.rs >= 0) if not without_left else (f.lc >= 0) & (f.rs >= 0)]
+                    chosen.append(some)
+                    keys.append(twig_keys(f.inc[some], f.hash[some], NO_LABEL if without_left else left[some], NO_LABEL if without_right else right[some]))
+            at = np.concatenate(chosen)
+            numbers = {"n": f.n[f.tree], "node": f.node, "spot": _binary_ranks(batch) if printed else f.node, "inc": f.inc, "depth": f.depth, "below": f.size}
+            yield pa.RecordBatch.from_arrays([
+                pa.array(f.tree_id[f.tree[at]], pa.int64()), *(pa.array(numbers[c][at], pa.int32()) for c in _NODE_NUMBERS),
+                pa.array(np.concatenate(keys), pa.int64()), pa.array(signatures(f)[0][at], pa.int64()), pa.array(upward(f)[0][at], pa.int64()),
+            ], schema=arrow)
+
+    return trees.select("tree_id", "label", "parent").mapInArrow(rows, ", ".join(["tree_id long", *(f"{c} int" for c in _NODE_NUMBERS), *(f"{c} long" for c in signs)]))
+
+
 def size_window(tau: int, both_ways: bool) -> tuple[Column, Column]:
     """Sizes that a partner of a tree of size n may have."""
     return (F.greatest(F.lit(1), F.col("n") - tau) if both_ways else F.col("n")), F.col("n") + tau
 
 
-def hits(pieces: DataFrame, probes: DataFrame, tau: int, select: str = "two_layer", window: str = "repaired", layout: str = "exact", region: bool = False, both_ways: bool = False) -> DataFrame:
-    """small_id, k, large_id, node: pieces and nodes that agree in all keys.
+def hits(pieces: DataFrame, trees: DataFrame, tau: int, select: str = "two_layer", window: str = "repaired", layout: str = "exact", region: bool = False, both_ways: bool = False, signed: bool = True) -> DataFrame:
+    """small_id, large_id, k, root, at, node, cuts: rows of piece_keys() and nodes of the trees that agree in all keys.
 
-    In a self-join (both_ways false) pieces come from the smaller tree, ties broken by tree_id.
+    In a self-join (both_ways false) pieces come from the smaller tree, ties broken by tree_id. Signatures are compared where
+    the selection looks at labels, unless signed is false; "anchored" always applies the region bound too.
     """
-    for value, known in ((select, SELECTIONS), (window, WINDOWS), (layout, LAYOUTS)):
-        if value not in known:
-            raise ValueError(f"unknown option {value}")
-    by_label, by_place = select in ("label", "two_layer"), select in ("position", "two_layer") and window != "none"
+    _checked_options(select, window, layout)
+    by_label, by_place = select in ("label", "two_layer", "anchored"), select in ("position", "two_layer", "anchored") and window != "none"
     low, high = size_window(tau, both_ways)
-    if window == "printed":
-        place, at, reach = F.col("root_bpost"), "bpost", F.lit(tau) - F.floor(F.col("k_bpost") / 2)
-    else:
-        place, at, reach = F.col("root_pre"), "node", F.least(F.lit(tau), F.lit(2 * tau + 1) - F.col("k"))
-    p = pieces.withColumns({"place": place, "reach": reach.cast("int")})
     size_cell, place_cell = (tau + 1, 2 * tau + 1) if layout == "grid" else (1, 1)
     cell = lambda c, width: F.floor(c / width).cast("int")
-    p = p.withColumn("size_key", F.explode(F.sequence(cell(low, size_cell), cell(high, size_cell))))
-    q = (with_probe_keys(probes) if by_label else probes).withColumn("size_key", cell(F.col("n"), size_cell))
+    p = pieces.withColumn("size_key", F.explode(F.sequence(cell(low, size_cell), cell(high, size_cell))))
+    q = probe_keys(trees, by_label, window == "printed").withColumn("size_key", cell(F.col("n"), size_cell))
     keys = ["size_key"]
     if by_place:
         p = p.filter("reach >= 0").withColumn("place_key", F.explode(F.sequence(cell(F.col("place") - F.col("reach"), place_cell), cell(F.col("place") + F.col("reach"), place_cell))))
-        q = q.withColumn("place_key", cell(F.col(at), place_cell))
+        q = q.withColumn("place_key", cell(F.col("spot"), place_cell))
         keys.append("place_key")
     if by_label:
-        p = p.withColumn("twig", twig_key(F.col("left"), F.col("right")))
         keys.append("twig")
-    p = p.select(*keys, F.col("tree_id").alias("small_id"), F.col("n").alias("small_n"), "k", "place", "reach", F.col("inc").alias("small_inc"), F.col("depth").alias("small_depth"), F.col("below").alias("small_below"), F.col("root_pre"))
-    q = q.select(*keys, F.col("tree_id").alias("large_id"), F.col("n").alias("large_n"), "node", F.col(at).alias("spot"), "inc", "depth", "below")
+    ours = ("n", "inc", "depth", "below", "sign", "sign_mask", "above", "above_mask")
+    p = p.select(*keys, F.col("tree_id").alias("small_id"), "k", "root", "at", "place", "reach", "cuts", *[F.col(c).alias(f"small_{c}") for c in ours])
+    q = q.select(*keys, F.col("tree_id").alias("large_id"), F.col("n").alias("large_n"), "node", "spot", "inc", "depth", "below", "sign", "above")
     joined = p.join(q, keys)
     near = (F.col("large_n") - F.col("small_n")).between(-tau if both_ways else 0, tau) & (F.col("inc") == F.col("small_inc"))
     if not both_ways:
         near &= (F.col("small_n") < F.col("large_n")) | (F.col("small_id") < F.col("large_id"))
     if by_place:
         near &= F.abs(F.col("spot") - F.col("place")) <= F.col("reach")
-    if region:
+    if by_label and signed:
+        near &= (F.col("sign").bitwiseAND(F.col("small_sign_mask")) == F.col("small_sign")) & (F.col("above").bitwiseAND(F.col("small_above_mask")) == F.col("small_above"))
+    if region or select == "anchored":
         # ancestors, descendants, nodes to the left and to the right can't differ by more than tau altogether
         left = lambda pre, depth: F.col(pre) - F.col(depth)
         right = lambda n, pre, below: F.col(n) - F.col(pre) - F.col(below)
         near &= (
-            F.abs(F.col("depth") - F.col("small_depth")) + F.abs(F.col("below") - F.col("small_below")) + F.abs(left("node", "depth") - left("root_pre", "small_depth"))
-            + F.abs(right("large_n", "node", "below") - right("small_n", "root_pre", "small_below"))
+            F.abs(F.col("depth") - F.col("small_depth")) + F.abs(F.col("below") - F.col("small_below")) + F.abs(left("node", "depth") - left("at", "small_depth"))
+            + F.abs(right("large_n", "node", "below") - right("small_n", "at", "small_below"))
         ) <= tau
-    return joined.filter(near).select("small_id", "k", "large_id", "node")
+    return joined.filter(near).select("small_id", "large_id", "k", "root", "at", "node", "cuts")
 
 
-def size_pairs(left: DataFrame, right: DataFrame, tau: int, both_ways: bool = False, columns: tuple[str, ...] = ()) -> DataFrame:
-    """small_id, large_id (and left's and right's columns as small_*, large_*) of trees whose sizes differ by at most tau; an equi-join, never a range join."""
+def size_pairs(left: DataFrame, right: DataFrame, tau: int, both_ways: bool = False, columns: tuple[str, ...] = (), spread: int = SPREAD) -> DataFrame:
+    """small_id, large_id (and left's and right's columns as small_*, large_*) of trees whose sizes differ by at most tau; an equi-join, never a range join.
+
+    Sizes are few and some hold very many trees, so the right side of a size is dealt over `spread` tasks and the left side goes to each.
+    """
     low, high = size_window(tau, both_ways)
-    a = left.withColumn("size_key", F.explode(F.sequence(low, high))).select("size_key", F.col("tree_id").alias("small_id"), F.col("n").alias("small_n"), *[F.col(c).alias(f"small_{c}") for c in columns])
-    b = right.select(F.col("n").alias("size_key"), F.col("tree_id").alias("large_id"), F.col("n").alias("large_n"), *[F.col(c).alias(f"large_{c}") for c in columns])
-    pairs = a.join(b, "size_key").drop("size_key")
+    a = left.withColumn("size_key", F.explode(F.sequence(low, high))).withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(spread - 1))))
+    a = a.select("size_key", "part", F.col("tree_id").alias("small_id"), F.col("n").alias("small_n"), *[F.col(c).alias(f"small_{c}") for c in columns])
+    b = right.select(F.col("n").alias("size_key"), F.pmod(F.xxhash64("tree_id"), F.lit(spread)).cast("int").alias("part"), F.col("tree_id").alias("large_id"), F.col("n").alias("large_n"), *[F.col(c).alias(f"large_{c}") for c in columns])
+    pairs = a.join(b, ["size_key", "part"]).drop("size_key", "part")
     return pairs if both_ways else pairs.filter((F.col("small_n") < F.col("large_n")) | (F.col("small_id") < F.col("large_id")))

@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .index import cut_pieces, hits, piece_count, probe_nodes, size_pairs
-from .verify import match_hits, verify
+from .index import SPREAD, hits, piece_count, piece_keys, size_pairs
+from .verify import checked_options, matched, verify, within_strings
 
 
 def checked(trees: DataFrame) -> DataFrame:
@@ -27,27 +27,36 @@ def small_trees(left: DataFrame, right: DataFrame, tau: int, both_ways: bool = F
     return pairs.select("small_id", "large_id")
 
 
-def piece_candidates(trees: DataFrame, probed: DataFrame, tau: int, select="two_layer", window="repaired", scheme="balanced", layout="exact", region=False, seed=0, both_ways=False) -> DataFrame:
+def keyed_hits(trees: DataFrame, probed: DataFrame, tau: int, select="two_layer", window="repaired", scheme="balanced", layout="exact", region=False, seed=0, both_ways=False) -> DataFrame:
+    """Pieces of trees, each tree cut once, that meet nodes of probed trees in the index."""
+    pieces = piece_keys(trees, tau, select, window, scheme, seed)
+    return hits(pieces, probed.filter(F.col("n") >= (1 if both_ways else piece_count(tau))), tau, select, window, layout, region, both_ways)
+
+
+def piece_candidates(trees: DataFrame, probed: DataFrame, tau: int, window: str = "repaired", **options) -> DataFrame:
     """Distinct small_id, large_id that share a piece."""
-    pieces = cut_pieces(trees, tau, scheme, seed)
-    found = hits(pieces, probe_nodes(probed.filter(F.col("n") >= (1 if both_ways else piece_count(tau)))), tau, select, window, layout, region, both_ways)
-    return match_hits(found, pieces, probed).distinct()
+    return matched(keyed_hits(trees, probed, tau, window=window, **options), trees, probed, tau, window)
 
 
-def candidates(trees: DataFrame, tau: int, **options) -> DataFrame:
-    """left_id, right_id of all pairs that reach the exact distance in a self-join."""
+def candidates(trees: DataFrame, tau: int, prefilters: tuple[str, ...] = (), **options) -> DataFrame:
+    """left_id, right_id of all pairs that reach the exact distance in a self-join; with prefilters ("string",) those that this bound leaves."""
+    checked_options("within", prefilters)
     trees = checked(trees)
     slim = trees.select("tree_id", "n")
-    return ordered(piece_candidates(trees, trees, tau, **options).unionByName(small_trees(slim, slim, tau)))
+    found = ordered(piece_candidates(trees, trees, tau, **options).unionByName(small_trees(slim, slim, tau)))
+    return within_strings(found, trees, trees, tau) if "string" in prefilters else found
 
 
 def equal_trees(trees: DataFrame) -> DataFrame:
-    """Pairs of equal trees: joined by hash, compared in full."""
-    keyed = checked(trees).select("tree_id", F.xxhash64("label", "parent").alias("hash"), "label", "parent")
-    a = keyed.select(F.col("tree_id").alias("left_id"), "hash", F.col("label").alias("la"), F.col("parent").alias("pa"))
-    b = keyed.select(F.col("tree_id").alias("right_id"), "hash", F.col("label").alias("lb"), F.col("parent").alias("pb"))
-    same = a.join(b, "hash").filter("left_id < right_id and la = lb and pa = pb")
-    return same.select("left_id", "right_id", F.lit(0).alias("dist"))
+    """Pairs of equal trees: through their classes, so no array is compared twice and a class's pairs are spelled out by several tasks."""
+    return class_pairs(tree_classes(trees))
+
+
+def class_pairs(members: DataFrame) -> DataFrame:
+    """left_id, right_id, dist 0 of all trees (tree_id) that share a class_id. A class is dealt over SPREAD tasks, the other side goes to each."""
+    a = members.select("class_id", F.col("tree_id").alias("left_id"), F.pmod(F.xxhash64("tree_id"), F.lit(SPREAD)).cast("int").alias("part"))
+    b = members.select("class_id", F.col("tree_id").alias("right_id"), F.explode(F.sequence(F.lit(0), F.lit(SPREAD - 1))).alias("part"))
+    return a.join(b, ["class_id", "part"]).filter("left_id < right_id").select("left_id", "right_id", F.lit(0).alias("dist"))
 
 
 def partition_join(trees: DataFrame, tau: int, *, select: str = "two_layer", window: str = "repaired", scheme: str = "balanced", layout: str = "exact", region: bool = False, prefilters: tuple[str, ...] = (), kernel: str = "within", seed: int = 0, collapse: bool = False) -> DataFrame:
@@ -57,8 +66,11 @@ def partition_join(trees: DataFrame, tau: int, *, select: str = "two_layer", win
         return equal_trees(trees)
     if collapse:
         return _collapsed(trees, tau, dict(select=select, window=window, scheme=scheme, layout=layout, region=region, prefilters=prefilters, kernel=kernel, seed=seed))
-    pairs = candidates(trees, tau, select=select, window=window, scheme=scheme, layout=layout, region=region, seed=seed)
-    return verify(pairs, trees, trees, tau, kernel, prefilters)
+    trees = checked(trees)
+    slim = trees.select("tree_id", "n")
+    met = keyed_hits(trees, trees, tau, select, window, scheme, layout, region, seed)
+    found = matched(met, trees, trees, tau, window, kernel, prefilters).select(F.least("small_id", "large_id").alias("left_id"), F.greatest("small_id", "large_id").alias("right_id"), "dist")
+    return found.unionByName(verify(ordered(small_trees(slim, slim, tau)), trees, trees, tau, kernel, prefilters))
 
 
 def tree_classes(trees: DataFrame) -> DataFrame:
@@ -83,7 +95,7 @@ def class_join(trees: DataFrame, tau: int, **options) -> DataFrame:
 def _collapsed(trees: DataFrame, tau: int, options: dict) -> DataFrame:
     members = tree_classes(trees)
     left, right = (members.select("class_id", F.col("tree_id").alias(name)) for name in ("x", "y"))
-    within = left.join(right, "class_id").filter("x < y").select("x", "y", F.lit(0).alias("dist"))
+    within = class_pairs(members).select(F.col("left_id").alias("x"), F.col("right_id").alias("y"), "dist")
     across = class_join(trees, tau, **options)
     across = across.join(left.withColumnRenamed("class_id", "left_id"), "left_id").join(right.withColumnRenamed("class_id", "right_id"), "right_id").select("x", "y", "dist")
     return within.unionByName(across).select(F.least("x", "y").alias("left_id"), F.greatest("x", "y").alias("right_id"), "dist")
@@ -92,7 +104,8 @@ def _collapsed(trees: DataFrame, tau: int, options: dict) -> DataFrame:
 def partition_join_rs(left: DataFrame, right: DataFrame, tau: int, *, select: str = "two_layer", window: str = "repaired", scheme: str = "balanced", layout: str = "exact", region: bool = False, prefilters: tuple[str, ...] = (), kernel: str = "within", seed: int = 0) -> DataFrame:
     """All pairs of a tree of left and a tree of right within tau. Trees of left are cut, whichever is larger; ids may be shared."""
     left, right = checked(left), checked(right)
-    found = piece_candidates(left, right, tau, select=select, window=window, scheme=scheme, layout=layout, region=region, seed=seed, both_ways=True)
+    met = keyed_hits(left, right, tau, select, window, scheme, layout, region, seed, both_ways=True)
+    found = matched(met, left, right, tau, window, kernel, prefilters).select(F.col("small_id").alias("left_id"), F.col("large_id").alias("right_id"), "dist")
     slim = lambda t: t.select("tree_id", "n")
-    pairs = found.unionByName(small_trees(slim(left), slim(right), tau, both_ways=True)).select(F.col("small_id").alias("left_id"), F.col("large_id").alias("right_id"))
-    return verify(pairs, left, right, tau, kernel, prefilters)
+    few = small_trees(slim(left), slim(right), tau, both_ways=True).select(F.col("small_id").alias("left_id"), F.col("large_id").alias("right_id"))
+    return found.unionByName(verify(few, left, right, tau, kernel, prefilters))

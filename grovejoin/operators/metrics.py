@@ -9,8 +9,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import baselines, join
-from .index import cut_pieces, hits, piece_count, probe_nodes, size_pairs
-from .verify import match_hits, verify
+from .index import cut_pieces, hits, piece_count, piece_keys, size_pairs
+from .verify import matched, verify
 
 METHODS = ("partition", "string", "branch", "exact")
 
@@ -55,12 +55,17 @@ def funnel(method: str, trees: DataFrame, tau: int, **options) -> DataFrame:
 
 
 def index_funnel(trees: DataFrame, tau: int, select: str = "two_layer", window: str = "repaired", scheme: str = "balanced", layout: str = "exact", region: bool = False) -> DataFrame:
-    """One row: index hits (piece, node), pairs with a hit, pairs with a match, pairs of the small-tree path."""
-    pieces = cut_pieces(trees, tau, scheme)
-    met = hits(pieces, probe_nodes(trees), tau, select, window, layout, region)
+    """One row: index hits (piece, node), those that signatures leave, pairs with a hit, pairs with a match, pairs of the small-tree path."""
+    pieces = piece_keys(trees, tau, select, window, scheme)
+    met = hits(pieces, trees, tau, select, window, layout, region, signed=False)
+    left = hits(pieces, trees, tau, select, window, layout, region)
     slim = trees.select("tree_id", "n")
     one = lambda df, name: df.agg(F.count(F.lit(1)).alias(name))
-    return one(met, "index_hits").join(one(met.select("small_id", "large_id").distinct(), "selected_pairs")).join(one(match_hits(met, pieces, trees).distinct(), "matched_pairs")).join(one(join.small_trees(slim, slim, tau), "small_pairs"))
+    counts = (one(met, "index_hits"), one(left, "signed_hits"), one(met.select("small_id", "large_id").distinct(), "selected_pairs"), one(matched(met, trees, trees, tau, window), "matched_pairs"), one(join.small_trees(slim, slim, tau), "small_pairs"))
+    row = counts[0]
+    for more in counts[1:]:
+        row = row.join(more)  # one row each
+    return row
 
 
 def recall(found: DataFrame, truth: DataFrame) -> DataFrame:

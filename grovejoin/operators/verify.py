@@ -10,15 +10,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from grovejoin.functions import distance as D
-from grovejoin.functions.cuts import piece_matches
-from grovejoin.functions.trees import Shape, general_postorder
+from grovejoin.functions.cuts import piece_stands, radius
+from grovejoin.functions.forest import Forest
+from grovejoin.functions.trees import Shape
 
 KERNELS = {"hybrid": D.ted_hybrid, "left": D.ted_left, "right": D.ted_right, "heavy": D.ted_heavy, "forest": D.ted_forest}
 PREFILTERS = ("hash", "histogram", "string", "branch")
 
 
 def may_match(a: tuple, b: tuple, tau: int, prefilters: tuple[str, ...]) -> bool:
-    """False only for pairs farther apart than tau."""
+    """False only for pairs farther apart than tau, by the bounds that are taken on the trees themselves."""
     for name in prefilters:
         if name == "histogram":
             x, y = Counter(a[0]), Counter(b[0])
@@ -28,27 +29,24 @@ def may_match(a: tuple, b: tuple, tau: int, prefilters: tuple[str, ...]) -> bool
         elif name == "branch":
             if D.branch_distance(a, b) > 5 * tau:
                 return False
-        elif name == "string":
-            if D.sequence_distance(a[0], b[0], tau) > tau:
-                return False
-            post = [[lab for _, lab in sorted(zip(general_postorder(Shape(*t)), t[0], strict=True), key=lambda x: x[0])] for t in (a, b)]
-            if D.sequence_distance(*post, tau) > tau:
-                return False
     return True
 
 
 class Prepared:
-    """The last few thousand trees that a task has met, so that a tree of many pairs is prepared once."""
+    """The trees that a task has met last, so that a tree of many pairs is prepared once; bounded by their nodes."""
 
-    def __init__(self, most: int = 4000):
-        self.most, self.held = most, {}
+    def __init__(self, most_nodes: int = 300_000):
+        self.most, self.nodes, self.held = most_nodes, 0, {}
 
-    def get(self, tree_id: int, label: list, parent: list[int]) -> D.Sides:
+    def get(self, tree_id: int, label: pa.ListScalar, parent: pa.ListScalar) -> D.Sides:
         found = self.held.get(tree_id)
         if found is None:
-            if len(self.held) >= self.most:
+            found = D.Sides(label.as_py(), parent.as_py())
+            if self.nodes + len(found.tree[0]) > self.most:
                 self.held.clear()
-            found = self.held[tree_id] = D.Sides(label, parent)
+                self.nodes = 0
+            self.held[tree_id] = found
+            self.nodes += len(found.tree[0])
         return found
 
 
@@ -59,53 +57,107 @@ def pair_distance(a: D.Sides, b: D.Sides, tau: int, kernel: str, prefilters: tup
         return None
     if kernel == "within":
         return D.sides_within(a, b, tau)
-    if kernel == "hybrid":
-        found = D._by_key_roots(*D.cheaper_side(a, b))
-    else:
-        found = KERNELS[kernel](a.tree, b.tree)
+    found = D.sides_hybrid(a, b) if kernel == "hybrid" else KERNELS[kernel](a.tree, b.tree)
     return found if found <= tau else None
 
 
-def verify(pairs: DataFrame, left: DataFrame, right: DataFrame, tau: int, kernel: str = "within", prefilters: tuple[str, ...] = ()) -> DataFrame:
-    """left_id, right_id, dist of the pairs (left_id, right_id) within tau. Trees are joined on by id, so pairs travel without arrays until here."""
+def checked_options(kernel: str, prefilters: tuple[str, ...]) -> None:
     if kernel != "within" and kernel not in KERNELS or set(prefilters) - set(PREFILTERS):
         raise ValueError("unknown kernel or prefilter")
-    a = left.select(F.col("tree_id").alias("left_id"), F.col("label").alias("left_label"), F.col("parent").alias("left_parent"))
-    b = right.select(F.col("tree_id").alias("right_id"), F.col("label").alias("right_label"), F.col("parent").alias("right_parent"))
-    joined = pairs.select("left_id", "right_id").join(a, "left_id").join(b, "right_id").select("left_id", "right_id", "left_label", "left_parent", "right_label", "right_parent")
-    arrow = pa.schema([("left_id", pa.int64()), ("right_id", pa.int64()), ("dist", pa.int32())])
+
+
+def traversal_strings(trees: DataFrame) -> DataFrame:
+    """tree_id, n, pre, post: label sequences as strings of one character per label, by hash (see Forest.code_points); narrow."""
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                pre, post = Forest(batch.column(0), batch.column(2), batch.column(3)).strings()
+                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(pre, pa.string()), pa.array(post, pa.string())], names=["tree_id", "n", "pre", "post"])
+
+    return trees.select("tree_id", "n", "label", "parent").mapInArrow(rows, "tree_id long, n int, pre string, post string")
+
+
+def within_strings(pairs: DataFrame, left: DataFrame, right: DataFrame, tau: int, names: tuple[str, str] = ("left_id", "right_id")) -> DataFrame:
+    """The pairs whose label sequences are within tau in both orders: a built-in expression, before any array is joined on."""
+    one, two = names
+    a = traversal_strings(left).select(F.col("tree_id").alias(one), F.col("pre").alias("pre_a"), F.col("post").alias("post_a"))
+    b = traversal_strings(right).select(F.col("tree_id").alias(two), F.col("pre").alias("pre_b"), F.col("post").alias("post_b"))
+    met = pairs.join(a, one).join(b, two)
+    return met.filter((F.levenshtein("pre_a", "pre_b", tau) >= 0) & (F.levenshtein("post_a", "post_b", tau) >= 0)).select(*pairs.columns)
+
+
+_DISTANCES = pa.schema([("left_id", pa.int64()), ("right_id", pa.int64()), ("dist", pa.int32())])
+
+
+def _with_trees(pairs: DataFrame, left: DataFrame, right: DataFrame, names: tuple[str, str]) -> DataFrame:
+    """pairs with the arrays of both trees behind their own columns."""
+    one, two = names
+    a = left.select(F.col("tree_id").alias(one), F.col("label").alias("label_a"), F.col("parent").alias("parent_a"))
+    b = right.select(F.col("tree_id").alias(two), F.col("label").alias("label_b"), F.col("parent").alias("parent_b"))
+    return pairs.join(a, one).join(b, two).select(*pairs.columns, "label_a", "parent_a", "label_b", "parent_b")
+
+
+def verify(pairs: DataFrame, left: DataFrame, right: DataFrame, tau: int, kernel: str = "within", prefilters: tuple[str, ...] = ()) -> DataFrame:
+    """left_id, right_id, dist of the pairs (left_id, right_id) within tau. Trees are joined on by id, so pairs travel without arrays until here."""
+    checked_options(kernel, prefilters)
+    pairs = pairs.select("left_id", "right_id")
+    if "string" in prefilters:
+        pairs = within_strings(pairs, left, right, tau)
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         lefts, rights = Prepared(), Prepared()
         for batch in batches:
             out = []
-            for i, j, la, pa_, lb, pb in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if (found := pair_distance(lefts.get(i, la, pa_), rights.get(j, lb, pb), tau, kernel, prefilters)) is not None:
+            ids, (la, pa_, lb, pb) = [c.to_pylist() for c in batch.columns[:2]], batch.columns[2:]
+            for r, (i, j) in enumerate(zip(*ids, strict=True)):
+                if (found := pair_distance(lefts.get(i, la[r], pa_[r]), rights.get(j, lb[r], pb[r]), tau, kernel, prefilters)) is not None:
                     out.append((i, j, found))
-            yield pa.RecordBatch.from_arrays([pa.array([x[c] for x in out], f.type) for c, f in enumerate(arrow)], schema=arrow)
+            yield pa.RecordBatch.from_arrays([pa.array([x[c] for x in out], f.type) for c, f in enumerate(_DISTANCES)], schema=_DISTANCES)
+
+    return _with_trees(pairs, left, right, ("left_id", "right_id")).mapInArrow(rows, "left_id long, right_id long, dist int")
+
+
+def _stands(small: Shape, small_up: list[int], cuts: set[int], spot: dict, large: Shape, large_up: list[int], tau: int, window: str) -> bool:
+    """Whether the piece of a hit stands in the large tree: up from the looked-up node to the root, then down through the piece."""
+    i, j, root = spot["at"], spot["node"], spot["root"]
+    while i != root:
+        if small.inc[i] != large.inc[j]:
+            return False
+        i, j = small_up[i], large_up[j]
+        if j < 0:
+            return False
+    if small.inc[root] != large.inc[j] or window == "repaired" and abs(j - root) > radius(spot["k"], tau):
+        return False
+    return piece_stands(small, cuts, root, large, j)
 
-    return joined.mapInArrow(rows, "left_id long, right_id long, dist int")
 
+def matched(hits: DataFrame, small: DataFrame, large: DataFrame, tau: int, window: str = "repaired", kernel: str | None = None, prefilters: tuple[str, ...] = ()) -> DataFrame:
+    """small_id, large_id of the pairs of which some hit's piece stands at its node, one row each; with a kernel also dist, only of pairs within tau.
 
-def match_hits(hits: DataFrame, pieces: DataFrame, trees: DataFrame) -> DataFrame:
-    """small_id, large_id of hits whose piece stands at its node; rows of one pair may come from several pieces."""
-    spots = hits.groupBy("small_id", "k", "large_id").agg(F.collect_set("node").alias("nodes"))
-    coded = spots.join(pieces.select(F.col("tree_id").alias("small_id"), "k", "codes", "stubs"), ["small_id", "k"])
-    joined = coded.join(trees.select(F.col("tree_id").alias("large_id"), "label", "parent"), "large_id").select("small_id", "large_id", "nodes", "codes", "stubs", "label", "parent")
-    arrow = pa.schema([("small_id", pa.int64()), ("large_id", pa.int64())])
+    Matching and the exact distance share one join of the trees' arrays.
+    """
+    if kernel:
+        checked_options(kernel, prefilters)
+    pairs = hits.groupBy("small_id", "large_id").agg(F.collect_set(F.struct("k", "root", "at", "node")).alias("spots"), F.first("cuts").alias("cuts"))
+    if kernel and "string" in prefilters:
+        pairs = within_strings(pairs, small, large, tau, ("small_id", "large_id"))
+    own = window if window != "none" else ""
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        done, last, shape = set(), None, None
+        smalls, larges = Prepared(), Prepared()
         for batch in batches:
             out = []
-            for small, large, nodes, codes, stubs, label, parent in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if large != last:
-                    done, last, shape = set(), large, Shape(label, parent)
-                if small in done:
-                    continue
-                if any(piece_matches(codes, stubs, shape, node) for node in nodes):
-                    done.add(small)
-                    out.append((small, large))
-            yield pa.RecordBatch.from_arrays([pa.array([x[c] for x in out], pa.int64()) for c in (0, 1)], schema=arrow)
-
-    return joined.sortWithinPartitions("large_id", "small_id").mapInArrow(rows, "small_id long, large_id long")
+            (ids, others, spots, cuts), (la, pa_, lb, pb) = [c.to_pylist() for c in batch.columns[:4]], batch.columns[4:]
+            for r, (i, j) in enumerate(zip(ids, others, strict=True)):
+                a, b = smalls.get(i, la[r], pa_[r]), larges.get(j, lb[r], pb[r])
+                held = set(cuts[r])
+                if any(_stands(a.shape, a.up, held, spot, b.shape, b.up, tau, own) for spot in spots[r]):
+                    found = pair_distance(a, b, tau, kernel, prefilters) if kernel else 0
+                    if found is not None:
+                        out.append((i, j, found))
+            yield pa.RecordBatch.from_arrays([pa.array([x[c] for x in out], f.type) for c, f in enumerate(_DISTANCES)], names=["small_id", "large_id", "dist"])
+
+    joined = _with_trees(pairs.select("small_id", "large_id", "spots", "cuts"), small, large, ("small_id", "large_id"))
+    got = joined.mapInArrow(rows, "small_id long, large_id long, dist int")
+    return got if kernel else got.drop("dist")

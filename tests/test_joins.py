@@ -2,6 +2,8 @@
 
 import re
 
+import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -42,6 +44,7 @@ def truth(orders):
 
 @pytest.mark.parametrize("options", [
     {}, {"select": "brute", "scheme": "floor"}, {"select": "label", "scheme": "random"}, {"select": "position", "window": "repaired"}, {"region": True, "layout": "grid"},
+    {"select": "anchored"}, {"select": "anchored", "layout": "grid", "prefilters": ("string",)}, {"select": "anchored", "window": "none", "scheme": "random"},
     {"window": "none", "prefilters": ("hash", "histogram", "string", "branch"), "kernel": "hybrid", "collapse": True},
 ])
 def test_every_option_is_complete(orders, truth, options):
@@ -97,11 +100,18 @@ def test_edge_inputs(spark):
         J.partition_join(nameless, 1).collect()
 
 
-def test_whole_number_labels_and_many_labels(spark, orders, truth, monkeypatch):
+def test_whole_number_labels_and_shared_characters(spark, orders, truth, monkeypatch):
     coded, dictionary = B.encode_labels(orders)
     assert pairs(J.partition_join(coded, 3)) == truth and dictionary.count() == orders.select(F.explode("label")).distinct().count()
-    monkeypatch.setattr(L, "traversal_strings", lambda trees: None)
-    assert pairs(L.string_join(orders, 3)) == truth
+    assert pairs(L.string_join(coded, 3)) == truth
+    # characters are by hash: were all labels to share three of them, pairs would only come in
+    from grovejoin.functions.forest import Forest
+
+    exact = set(map(tuple, L.string_candidates(orders, 3).collect()))
+    monkeypatch.setattr(Forest, "code_points", lambda self: (np.uint64(0x10000) + self.hash % np.uint64(3)).astype("<u4"))
+    forest = Forest(*(pa.array([r[c] for r in orders.collect()], t) for c, t in (("tree_id", pa.int64()), ("label", pa.list_(pa.string())), ("parent", pa.list_(pa.int32())))))
+    strings = dict(zip(forest.tree_id.tolist(), zip(*forest.strings(), strict=True), strict=True))
+    assert all(D.sequence_distance(strings[a][k], strings[b][k], 3) <= 3 for a, b in exact for k in (0, 1))
 
 
 def test_search_methods_agree(spark, orders):
