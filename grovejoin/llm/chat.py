@@ -78,7 +78,8 @@ def running_starts(lengths: Column) -> Column:
 
 def expand(rendered: DataFrame) -> DataFrame:
     """One row per trainable turn: conv_id, example (from 0), turn, context_chars, target."""
-    return rendered.select("conv_id", F.posexplode("examples").alias("example", "e")).select(
+    # the outer form: else Spark infers a filter on the array's size and works the whole array out for it once more
+    return rendered.select("conv_id", F.posexplode_outer("examples").alias("example", "e")).filter("example is not null").select(
         "conv_id", "example", F.col("e.turn").alias("turn"), F.col("e.context_chars").alias("context_chars"), F.col("e.target").alias("target")
     )
 
@@ -103,7 +104,7 @@ def read_targets(rendered: DataFrame) -> DataFrame:
 
 def full_examples(rendered: DataFrame) -> DataFrame:
     """conv_id, example, context, target with contexts spelled out. Its size is that of all prefixes, by definition."""
-    return rendered.select("conv_id", "rendered", F.posexplode("examples").alias("example", "e")).select(
+    return rendered.select("conv_id", "rendered", F.posexplode_outer("examples").alias("example", "e")).filter("example is not null").select(
         "conv_id", "example", F.expr("substring(rendered, 1, e.context_chars)").alias("context"), F.col("e.target").alias("target")
     )
 
