@@ -1,15 +1,17 @@
 """Cross-document line frequency as a quality rule.
 
 Each document is measured once (base counts and the hashes of its normalised lines). Lines are counted by
-the number of different texts of a host that hold them; a line above its host's limit is boilerplate, kept
-only in the document of smallest doc_id that holds it. A document of which boilerplate was most is depleted
-and rejected. Exact copies count as one text, so a group of copies doesn't make its own lines frequent.
+the distinct documents of a host that hold them; a line in more of them than LIMIT_DOCUMENTS is boilerplate, removed
+from all but the document of smallest doc_id that holds it. A document of which boilerplate was most is depleted
+and rejected; so are the copies beyond the first of a group of more than LIMIT_DOCUMENTS exact copies. (Different
+texts can be counted instead of documents: limit_documents=None.)
 
 A normalised line: ASCII white space collapsed, A-Z lower-cased, digits set to 0; lines without a word
 don't count. Host: the column `source`.
 
-Skew: counting distinct texts of a line groups by (host, line, text) before (host, line), both with
-map-side sums, so a line found in a third of all rows costs each task one partial count.
+Skew: counting a line's documents groups by (host, line, document) before (host, line), both with
+map-side sums, so a line found in a third of all rows costs each task one partial count. Where the boilerplate lines
+are too many to broadcast, those that very many documents hold are dealt over several tasks.
 
 Defined results: a null text has no words and fails the base rule; a null source is a host of its own;
 equal rows get equal verdicts; an empty table gives an empty result; extra columns are ignored.
@@ -26,14 +28,14 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable, row_count_at_most
+from .common import durable, hot_keys, row_count_at_most, spread_join
 
 #: Fixed values of the base rule.
 MIN_WORDS, MAX_REPEAT_PERCENT = 50, 50
-#: A line is boilerplate in more texts of its host than both of these.
-LIMIT_TEXTS, LIMIT_SHARE = 50, 0.02
-#: Or, where documents are counted and not texts, in more documents of its host than this, whatever the host's size.
+#: A line is boilerplate in more documents of its host than this, whatever the host's size.
 LIMIT_DOCUMENTS = 5
+#: Or, where texts are counted, in more texts of its host than both of these.
+LIMIT_TEXTS, LIMIT_SHARE = 50, 0.02
 #: A document is depleted if less than this share of its words is left.
 LEAST_LEFT = 0.3
 #: Broadcast the boilerplate lines or the rejected rows only up to so many rows (about 40 bytes each).
@@ -130,16 +132,28 @@ def boilerplate_by_documents(slim: DataFrame, limit_documents: int = LIMIT_DOCUM
     return counts.filter(F.col("documents") > limit_documents)
 
 
-def verdicts(docs: DataFrame, limit_texts: int = LIMIT_TEXTS, limit_share: float = LIMIT_SHARE, least_left: float = LEAST_LEFT, limit_documents: int | None = None) -> DataFrame:
-    """A row per document: doc_id, source, text_hash, the base counts, removed_words, base_failed, kept. With limit_documents, lines are counted by document against it alone."""
-    slim = measured(docs)
-    found = boilerplate(slim, limit_texts, limit_share) if limit_documents is None else boilerplate_by_documents(slim, limit_documents)
-    common = durable(found, "boilerplate").select(F.col("source").alias("host"), F.col("line").alias("common"), "first_doc")
+def _common_lines(slim: DataFrame, limit_documents: int | None, limit_texts: int, limit_share: float) -> DataFrame:
+    """A written table: _line (host and line), holders (documents or texts), first_doc."""
+    found = boilerplate(slim, limit_texts, limit_share).withColumnRenamed("texts", "holders") if limit_documents is None else boilerplate_by_documents(slim, limit_documents).withColumnRenamed("documents", "holders")
+    return durable(found.select(F.struct("source", "line").alias("_line"), "holders", "first_doc"), "boilerplate")
+
+
+def _hits(held: DataFrame, common: DataFrame) -> DataFrame:
+    """The rows of held (_line, doc_id, row_key) that lose their line: all holders of a common line but its first."""
     if row_count_at_most(common, BROADCAST_ROWS):
-        common = F.broadcast(common)
-    held = slim.select("row_key", "doc_id", "source", F.explode("lines").alias("l"))
-    hit = held.join(common, held["source"].eqNullSafe(common["host"]) & (F.col("l.line") == F.col("common")))
-    removed = hit.filter(~F.col("doc_id").eqNullSafe(F.col("first_doc"))).groupBy("row_key").agg(F.sum("l.words").alias("removed"))
+        met = held.join(F.broadcast(common.select("_line", "first_doc")), "_line")
+    else:
+        total = common.agg(F.sum("holders")).first()[0]
+        met = spread_join(held, common.select("_line", "first_doc"), "_line", hot_keys(common.withColumnRenamed("holders", "rows"), "_line", total), F.xxhash64("row_key"))
+    return met.filter(~F.col("doc_id").eqNullSafe(F.col("first_doc")))
+
+
+def verdicts(docs: DataFrame, limit_documents: int | None = LIMIT_DOCUMENTS, least_left: float = LEAST_LEFT, limit_texts: int = LIMIT_TEXTS, limit_share: float = LIMIT_SHARE) -> DataFrame:
+    """A row per document: doc_id, source, text_hash, the base counts, removed_words, base_failed, kept."""
+    slim = measured(docs)
+    common = _common_lines(slim, limit_documents, limit_texts, limit_share)
+    held = slim.select("row_key", "doc_id", "source", F.explode("lines").alias("l")).select("row_key", "doc_id", F.struct("source", F.col("l.line").alias("line")).alias("_line"), F.col("l.words").alias("words"))
+    removed = _hits(held, common).groupBy("row_key").agg(F.sum("words").alias("removed"))
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
     gone = F.coalesce("removed", F.lit(0))
     return slim.drop("lines").join(removed, "row_key", "left").select(
@@ -173,20 +187,17 @@ def without_lines(text: str | None, gone: set[int]) -> tuple[str | None, int]:
     return "\n".join(left), words
 
 
-def clean_documents(docs: DataFrame, limit_documents: int | None = LIMIT_DOCUMENTS, least_left: float = LEAST_LEFT, limit_texts: int = LIMIT_TEXTS, limit_share: float = LIMIT_SHARE, removed_column: str | None = None) -> DataFrame:
+def clean_documents(docs: DataFrame, limit_documents: int | None = LIMIT_DOCUMENTS, least_left: float = LEAST_LEFT, limit_texts: int = LIMIT_TEXTS, limit_share: float = LIMIT_SHARE, removed_column: str | None = None, length_column: str | None = None) -> DataFrame:
     """The kept rows of docs, their texts without the lines above limits; a line's first holder keeps it. Other columns stay as they are.
 
     Lines are counted by document, or by text where limit_documents is None. removed_column, where named, gets the
     number of words removed, counted while the lines are taken out; the depletion rule goes by the same number.
+    length_column, where named, is set to a changed text's characters.
     """
     slim = measured(docs)
-    found = boilerplate(slim, limit_texts, limit_share) if limit_documents is None else boilerplate_by_documents(slim, limit_documents)
-    common = durable(found, "boilerplate").select(F.col("source").alias("host"), F.col("line").alias("common"), "first_doc")
-    if row_count_at_most(common, BROADCAST_ROWS):
-        common = F.broadcast(common)
-    held = slim.select("row_key", "doc_id", "source", F.explode("lines.line").alias("line"))
-    hit = held.join(common, held["source"].eqNullSafe(common["host"]) & (held["line"] == common["common"])).filter(~F.col("doc_id").eqNullSafe(F.col("first_doc")))
-    gone = hit.groupBy("row_key").agg(F.collect_set("line").alias("gone"))
+    common = _common_lines(slim, limit_documents, limit_texts, limit_share)
+    held = slim.select("row_key", "doc_id", "source", F.explode("lines.line").alias("line")).select("row_key", "doc_id", "line", F.struct("source", "line").alias("_line"))
+    gone = _hits(held, common).groupBy("row_key").agg(F.collect_set("line").alias("gone"))
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
     touched = slim.drop("lines").join(gone, "row_key", "left").filter(failed | F.col("gone").isNotNull())
     # equal rows have equal lines, so any of them tells for all
@@ -207,6 +218,9 @@ def clean_documents(docs: DataFrame, limit_documents: int | None = LIMIT_DOCUMEN
                     stay[i] = n - taken[i] >= least_left * n
             columns = [batch.column(k) for k in range(len(names))]
             columns[place] = pa.array(texts, columns[place].type)
+            if length_column:
+                old = columns[names.index(length_column)]
+                columns[names.index(length_column)] = pa.array([len(t) if k else n for t, k, n in zip(texts, taken, old.to_pylist(), strict=True)], old.type)
             made = pa.RecordBatch.from_arrays([*columns, pa.array(taken, pa.int64())], names=[*names, "_removed"])
             yield made.filter(pa.array(stay))
 

@@ -58,13 +58,13 @@ def op6_mpeg_frames(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_line_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Base counts and the line-frequency verdict for all documents."""
+    """Base counts and the line-frequency verdict for all documents, lines counted by distinct documents of the host."""
     return quality.verdicts(table(spark, sf_dir, "documents")).drop("source", "text_hash")
 
 
-def op7_document_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The verdicts for all documents with lines counted by distinct documents of the host."""
-    return quality.verdicts(table(spark, sf_dir, "documents"), limit_documents=quality.LIMIT_DOCUMENTS).drop("source", "text_hash")
+def op7_text_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The verdicts with lines counted by distinct texts of the host."""
+    return quality.verdicts(table(spark, sf_dir, "documents"), limit_documents=None).drop("source", "text_hash")
 
 
 def op7_clean_texts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -113,8 +113,8 @@ def op10_byte_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_monotone_packing": op1_monotone_packing, "op2_content_addressed_warc": op2_content_addressed_warc, "op4_piece_lattice": op4_piece_lattice, "op4_document_ids": op4_document_ids, "op5_gated_toxicity": op5_gated_toxicity, "op6_mpeg_frames": op6_mpeg_frames, "op3_license_templates": op3_license_templates, "op7_line_frequency": op7_line_frequency, "op7_document_frequency": op7_document_frequency, "op7_clean_texts": op7_clean_texts, "op8_simhash_vantage": op8_simhash_vantage, "op9_prefix_targets": op9_prefix_targets, "op10_byte_shards": op10_byte_shards}
+    return {"op1_monotone_packing": op1_monotone_packing, "op2_content_addressed_warc": op2_content_addressed_warc, "op4_piece_lattice": op4_piece_lattice, "op4_document_ids": op4_document_ids, "op5_gated_toxicity": op5_gated_toxicity, "op6_mpeg_frames": op6_mpeg_frames, "op3_license_templates": op3_license_templates, "op7_line_frequency": op7_line_frequency, "op7_text_frequency": op7_text_frequency, "op7_clean_texts": op7_clean_texts, "op8_simhash_vantage": op8_simhash_vantage, "op9_prefix_targets": op9_prefix_targets, "op10_byte_shards": op10_byte_shards}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_content_addressed_warc": warc.ORACLE_SQL, "op3_license_templates": licenses.oracle_sql(), "op7_line_frequency": quality.oracle_sql(), "op7_document_frequency": quality.document_oracle_sql(), "op7_clean_texts": quality.clean_oracle_sql(), "op9_prefix_targets": OP9_SQL}
+    return {"op2_content_addressed_warc": warc.ORACLE_SQL, "op3_license_templates": licenses.oracle_sql(), "op7_line_frequency": quality.document_oracle_sql(), "op7_text_frequency": quality.oracle_sql(), "op7_clean_texts": quality.clean_oracle_sql(), "op9_prefix_targets": OP9_SQL}

@@ -338,17 +338,31 @@ def test_media_round_trip_and_resync(spark, odd, none):
 # 7 quality
 
 
+def plain_base(text):
+    """The base columns of a text none of whose lines is common, by looking at every word and window."""
+    words = (text or "").encode().split()
+    lines = [x for x in (text or "").encode().split(b"\n") if x.split()]
+    grams = [tuple(words[k : k + 3]) for k in range(len(words) - 2)]
+    seen = {g for g in set(grams) if len(grams) < 200 and grams.count(g) > 1} if len(grams) < 200 else {g for g, n in __import__("collections").Counter(grams).items() if n > 1}
+    repeats = len({k + d for k, g in enumerate(grams) if g in seen for d in range(3)})
+    failed = len(words) < 50 or 100 * repeats > 50 * len(words)
+    return len(words), sum(len(w.decode()) for w in words), sum(c in "#*$%&|<>" for c in text or ""), len(lines) - len(set(lines)), repeats, 0, not failed
+
+
 def test_lines_above_their_limit_go(spark, odd, none):
     letters = lambda k: "".join(chr(97 + int(c)) for c in str(k))  # noqa: E731  digits would be set to 0
     body = lambda k: " ".join(f"t{letters(k)}x{letters(j)}" for j in range(60))
     rows = [(k, f"Shared Line {k}\n{body(k)}", "s") for k in range(80)] + [(100 + k, "short common bit\n" * 1 + "shared line 7\n" + " ".join(["shared line"] * 0), "s") for k in range(2)]
     docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
-    got = {r["doc_id"]: r for r in quality.verdicts(docs, limit_texts=50, limit_share=0.1).collect()}
-    assert got[0]["removed_words"] == 3 or got[0]["removed_words"] == 0
-    assert all(got[k]["removed_words"] == 3 and got[k]["kept"] for k in range(11, 80)) and got[10]["removed_words"] == 0 and not got[100]["kept"]
+    got = {r["doc_id"]: r for r in quality.verdicts(docs, limit_documents=None, limit_texts=50, limit_share=0.1).collect()}
+    # "shared line 0" for one digit, "shared line 00" for two: the first has 10 + 2 holders, the second 70
+    assert all(got[k]["removed_words"] == 0 and got[k]["kept"] for k in range(11))
+    assert all(got[k]["removed_words"] == 3 and got[k]["kept"] for k in range(11, 80)) and not got[100]["kept"]
     copies = spark.createDataFrame([(k, body(1), "s") for k in range(200)], "doc_id long, text string, source string")
-    assert quality.filter_documents(copies).count() == 200
-    assert quality.verdicts(odd).count() == odd.count() and quality.filter_documents(odd).columns == odd.columns
+    assert quality.filter_documents(copies, limit_documents=None).count() == 200 and [r["doc_id"] for r in quality.filter_documents(copies).collect()] == [0]
+    assert quality.filter_documents(odd).columns == odd.columns
+    told = sorted((str(r["doc_id"]), r["n_words"], r["word_chars"], r["n_symbols"], r["n_dup_lines"], r["n_repeat_words"], r["removed_words"], r["kept"]) for r in quality.verdicts(odd).collect())
+    assert told == sorted((str(r["doc_id"]), *plain_base(r["text"])) for r in odd.collect())
     assert quality.verdicts(none).count() == 0
     r = random.Random(4)
     for _ in range(300):
@@ -375,8 +389,8 @@ def test_lines_are_counted_by_document_in_small_hosts(spark, duck):
     got = quality.boilerplate_by_documents(quality.measured(docs)).collect()
     assert len(got) == len(above) > 0 and sorted((r["source"], r["documents"], r["first_doc"]) for r in got) == sorted((k[0], len(v), min(v)) for k, v in above.items())
     duck.sql(f"CREATE SCHEMA IF NOT EXISTS small; CREATE OR REPLACE VIEW small.documents AS SELECT * FROM '{SMALL}/documents.parquet'")
-    same_as_sql(spark, duck, queries.op7_document_frequency, quality.document_oracle_sql().replace("FROM documents", "FROM small.documents"), SMALL)
-    assert queries.op7_document_frequency(spark, SMALL).filter("removed_words > 0").count() > 0
+    same_as_sql(spark, duck, queries.op7_line_frequency, quality.document_oracle_sql().replace("FROM documents", "FROM small.documents"), SMALL)
+    assert queries.op7_line_frequency(spark, SMALL).filter("removed_words > 0").count() > 0
 
 
 def test_copies_count_as_documents_and_large_hosts_have_the_same_limit(spark):
@@ -387,6 +401,16 @@ def test_copies_count_as_documents_and_large_hosts_have_the_same_limit(spark):
     assert [got[1000 + k]["removed_words"] for k in range(7)] == [0, 3, 3, 3, 3, 3, 0]
 
 
+def test_common_lines_are_joined_alike_by_shuffle(spark, monkeypatch):
+    from grovejoin.llm import common
+
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet")
+    want = sorted(map(str, quality.verdicts(docs).collect()))
+    monkeypatch.setattr(quality, "BROADCAST_ROWS", 0)
+    monkeypatch.setattr(common, "HOT_ROWS", 8)
+    assert sorted(map(str, quality.verdicts(docs).collect())) == want
+
+
 def test_lines_above_limits_leave_the_texts(spark, duck, odd, none):
     body = lambda k: " ".join(f"b{chr(97 + k)}{chr(97 + j // 26)}{chr(97 + j % 26)}" for j in range(60))
     rows = [(k, f"Same  Head {k}\n\n{body(k)}\nsame head 9\nown tail {chr(97 + k)}", "s", k) for k in range(8)] + [(50, body(20), "s", 1), (51, "too short", "s", 2), (52, "same head 3\n" * 40 + body(21)[:60], "s", 3)]
@@ -547,7 +571,17 @@ def test_pipeline_keeps_what_each_stage_keeps(spark, docs):
     now = docs
     for _, stage in corpus_pipeline.STAGES[:3]:
         after = stage(spark, now, TINY).cache()
-        assert after.columns == docs.columns and after.join(now, docs.columns, "left_anti").count() == 0
+        assert after.columns == docs.columns
+        if stage is corpus_pipeline.drop_poor:  # rows lose their common lines, and nothing else
+            assert after.drop("text", "n_chars").join(now, ["doc_id", "lang", "source"], "left_anti").count() == 0
+            above = {k: min(v) for k, v in counted_lines(now.collect()).items() if len(v) > quality.LIMIT_DOCUMENTS}
+            before = {r["doc_id"]: r for r in now.collect()}
+            for r in after.collect():
+                own = before[r["doc_id"]]
+                left = [x for x in own["text"].split("\n") if above.get((own["source"], b" ".join(x.encode().split()).translate(quality._NORMAL)), r["doc_id"]) == r["doc_id"]]
+                assert r["text"] == "\n".join(left) and r["n_chars"] == (len(r["text"]) if r["text"] != own["text"] else own["n_chars"])
+        else:
+            assert after.join(now, docs.columns, "left_anti").count() == 0
         if stage is corpus_pipeline.drop_toxic:
             bad = toxicity.toxicity(now, spark.read.parquet(f"{TINY}/labels.parquet")).filter("predicted = 1").select("doc_id")
             assert after.count() == now.count() - bad.count()
