@@ -13,8 +13,8 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_poor(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that neither the base rule nor line frequency rejects; their texts stay as they are."""
-    return quality.filter_documents(docs)
+    """Documents that neither the base rule nor line frequency rejects, their texts without the lines above limits."""
+    return quality.clean_documents(docs, length_column="n_chars")
 
 
 def keep_one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
