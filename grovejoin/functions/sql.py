@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 
 import pandas as pd
@@ -21,7 +22,7 @@ def _pairwise(measure):
 
 
 def register(spark: SparkSession, trees: DataFrame | None = None) -> None:
-    """ted, branch_distance, ted_within, bracket; tree_pieces, tree_nodes, html_nodes; and the view trees, if given."""
+    """ted, branch_distance, ted_within, bracket, canon; the aggregate tree_of; tree_pieces, tree_nodes, html_nodes; and the view trees, if given."""
     spark.udf.register("ted", pandas_udf(_pairwise(D.ted_hybrid), "int"))
     spark.udf.register("branch_distance", pandas_udf(_pairwise(D.branch_distance), "int"))
 
@@ -34,6 +35,29 @@ def register(spark: SparkSession, trees: DataFrame | None = None) -> None:
     spark.udf.register("ted_within", pandas_udf(within, "int"))
     spark.udf.register("bracket", pandas_udf(bracket, "string"))
 
+    def canon(label: pd.Series, parent: pd.Series) -> pd.Series:
+        """A digest that two trees share if and only if they are equal, but for collisions of SHA-256."""
+        return pd.Series([hashlib.sha256(repr((list(x), [int(k) for k in p])).encode()).hexdigest() for x, p in zip(label, parent, strict=True)])
+
+    spark.udf.register("canon", pandas_udf(canon, "string"))
+
+    @pandas_udf("string")
+    def tree_of(node: pd.Series, parent: pd.Series, place: pd.Series, label: pd.Series) -> str:
+        """Bracket text of the tree whose edge rows are aggregated."""
+        below: dict[int, list] = {}
+        for i, up, at, text in zip(node, parent, place, label, strict=True):
+            below.setdefault(-1 if pd.isna(up) else int(up), []).append((at, int(i), text))
+        labels, parents, stack = [], [], [(x, -1) for x in sorted(below.get(-1, []), reverse=True)]
+        while stack:
+            (_, i, text), up = stack.pop()
+            labels.append(text)
+            parents.append(up)
+            here = len(labels) - 1
+            stack += [(x, here) for x in sorted(below.get(i, []), reverse=True)]
+        return format_bracket(labels, parents)
+
+    spark.udf.register("tree_of", tree_of)
+
     class TreePieces:
         def eval(self, label: list, parent: list, tau: int) -> Iterator[tuple]:
             shape = Shape(label, parent)

@@ -4,13 +4,20 @@ from __future__ import annotations
 
 import tempfile
 import time
+from collections.abc import Iterator
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from grovejoin.functions.cuts import Cutter
+from grovejoin.functions.forest import Forest
+from grovejoin.functions.trees import Shape
+
 from . import baselines, join
 from .index import cut_pieces, hits, piece_count, piece_keys, size_pairs
-from .verify import matched, verify
+from .verify import match_counts, matched, verify
 
 METHODS = ("partition", "string", "branch", "exact")
 
@@ -77,7 +84,7 @@ def recall(found: DataFrame, truth: DataFrame) -> DataFrame:
 
 
 def timed(method: str, trees: DataFrame, tau: int, **options) -> dict[str, float]:
-    """Seconds of candidate generation and of verification, and the counts; candidates are cached between the two."""
+    """Seconds of candidate generation (bounds included) and of verification, and the counts; candidates are cached between the two."""
     began = time.time()
     found = method_candidates(method, trees, tau, **options).cache()
     try:
@@ -107,18 +114,51 @@ def piece_stats(trees: DataFrame, tau: int, scheme: str = "balanced", seed: int
 
 
 def collection_stats(trees: DataFrame) -> DataFrame:
-    """One row: trees, nodes, avg_n, min_n, max_n, labels, max_fanout."""
+    """One row: trees, nodes, avg_n, min_n, max_n, labels, max_fanout, avg_depth (of nodes), avg_height (deepest node of each tree), max_depth."""
     nodes = trees.select("tree_id", F.explode(F.arrays_zip("label", "parent")).alias("x"))
     labels = nodes.agg(F.count_distinct("x.label").alias("labels"))
     fanout = nodes.filter("x.parent >= 0").groupBy("tree_id", "x.parent").count().agg(F.coalesce(F.max("count"), F.lit(0)).alias("max_fanout"))
     sizes = trees.agg(F.count(F.lit(1)).alias("trees"), F.sum("n").cast("long").alias("nodes"), F.avg("n").alias("avg_n"), F.min("n").alias("min_n"), F.max("n").alias("max_n"))
-    return sizes.join(labels).join(fanout)
+    total = F.aggregate("depth", F.lit(0).cast("long"), lambda s, x: s + x)
+    deep = depths(trees).agg((F.sum(total) / F.sum(F.size("depth"))).alias("avg_depth"), F.avg(F.array_max("depth").cast("double")).alias("avg_height"), F.max(F.array_max("depth")).alias("max_depth"))
+    return sizes.join(labels).join(fanout).join(deep)  # one row each
 
 
 def depths(trees: DataFrame) -> DataFrame:
-    """tree_id and the depth of each node, in preorder."""
-    deeper = F.aggregate("parent", F.array().cast("array<int>"), lambda done, p: F.concat(done, F.array(F.when(p < 0, 0).otherwise(F.get(done, p) + 1))))
-    return trees.select("tree_id", deeper.alias("depth"))
+    """tree_id and the depth of each node, in preorder; narrow and linear."""
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                f = Forest(batch.column(0), batch.column(1), batch.column(2))
+                ends = pa.array(np.concatenate([[0], np.cumsum(f.n)]), pa.int32())
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(ends, pa.array(f.depth, pa.int32()))], names=["tree_id", "depth"])
+
+    return trees.select("tree_id", "label", "parent").mapInArrow(rows, "tree_id long, depth array<int>")
+
+
+def cut_work(trees: DataFrame, tau: int) -> DataFrame:
+    """tree_id, n, least (smallest piece of the balanced cut), tests: feasibility tests made to find it; narrow."""
+    delta = piece_count(tau)
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out = []
+            for tree_id, label, parent in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                cutter = Cutter(Shape(label, parent))
+                least, _ = cutter.max_min_size(delta)
+                out.append((tree_id, len(label), least, cutter.tests))
+            yield pa.RecordBatch.from_arrays([pa.array([r[c] for r in out], t) for c, t in enumerate((pa.int64(), pa.int32(), pa.int32(), pa.int32()))], names=["tree_id", "n", "least", "tests"])
+
+    return trees.filter(F.col("n") >= delta).select("tree_id", "label", "parent").mapInArrow(rows, "tree_id long, n int, least int, tests int")
+
+
+def match_work(trees: DataFrame, tau: int, select: str = "two_layer", window: str = "repaired", scheme: str = "balanced") -> DataFrame:
+    """One row: match calls and node comparisons that they make over all index hits of a self-join, and the hits that stood."""
+    met = hits(piece_keys(trees, tau, select, window, scheme), trees, tau, select, window, signed=False)
+    told = match_counts(met, trees, trees, tau, window)
+    zero = lambda c: F.coalesce(F.sum(c), F.lit(0)).cast("long").alias(c)
+    return told.agg(zero("calls"), zero("comparisons"), zero("stood"))
 
 
 def checkpoint_root(spark: SparkSession) -> str:

@@ -118,7 +118,7 @@ def verify(pairs: DataFrame, left: DataFrame, right: DataFrame, tau: int, kernel
     return _with_trees(pairs, left, right, ("left_id", "right_id")).mapInArrow(rows, "left_id long, right_id long, dist int")
 
 
-def _stands(small: Shape, small_up: list[int], cuts: set[int], spot: dict, large: Shape, large_up: list[int], tau: int, window: str) -> bool:
+def _stands(small: Shape, small_up: list[int], cuts: set[int], spot: dict, large: Shape, large_up: list[int], tau: int, window: str, counter: list[int] | None = None) -> bool:
     """Whether the piece of a hit stands in the large tree: up from the looked-up node to the root, then down through the piece."""
     i, j, root = spot["at"], spot["node"], spot["root"]
     while i != root:
@@ -129,7 +129,7 @@ def _stands(small: Shape, small_up: list[int], cuts: set[int], spot: dict, large
             return False
     if small.inc[root] != large.inc[j] or window == "repaired" and abs(j - root) > radius(spot["k"], tau):
         return False
-    return piece_stands(small, cuts, root, large, j)
+    return piece_stands(small, cuts, root, large, j, counter)
 
 
 def matched(hits: DataFrame, small: DataFrame, large: DataFrame, tau: int, window: str = "repaired", kernel: str | None = None, prefilters: tuple[str, ...] = ()) -> DataFrame:
@@ -142,7 +142,6 @@ def matched(hits: DataFrame, small: DataFrame, large: DataFrame, tau: int, windo
     pairs = hits.groupBy("small_id", "large_id").agg(F.collect_set(F.struct("k", "root", "at", "node")).alias("spots"), F.first("cuts").alias("cuts"))
     if kernel and "string" in prefilters:
         pairs = within_strings(pairs, small, large, tau, ("small_id", "large_id"))
-    own = window if window != "none" else ""
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         smalls, larges = Prepared(), Prepared()
@@ -152,7 +151,7 @@ def matched(hits: DataFrame, small: DataFrame, large: DataFrame, tau: int, windo
             for r, (i, j) in enumerate(zip(ids, others, strict=True)):
                 a, b = smalls.get(i, la[r], pa_[r]), larges.get(j, lb[r], pb[r])
                 held = set(cuts[r])
-                if any(_stands(a.shape, a.up, held, spot, b.shape, b.up, tau, own) for spot in spots[r]):
+                if any(_stands(a.shape, a.up, held, spot, b.shape, b.up, tau, window) for spot in spots[r]):
                     found = pair_distance(a, b, tau, kernel, prefilters) if kernel else 0
                     if found is not None:
                         out.append((i, j, found))
@@ -161,3 +160,22 @@ def matched(hits: DataFrame, small: DataFrame, large: DataFrame, tau: int, windo
     joined = _with_trees(pairs.select("small_id", "large_id", "spots", "cuts"), small, large, ("small_id", "large_id"))
     got = joined.mapInArrow(rows, "small_id long, large_id long, dist int")
     return got if kernel else got.drop("dist")
+
+
+def match_counts(hits: DataFrame, small: DataFrame, large: DataFrame, tau: int, window: str = "repaired") -> DataFrame:
+    """small_id, large_id, calls, comparisons, stood: every hit of each pair is matched, without stopping at the first that stands."""
+    pairs = hits.groupBy("small_id", "large_id").agg(F.collect_set(F.struct("k", "root", "at", "node")).alias("spots"), F.first("cuts").alias("cuts"))
+    names = ["small_id", "large_id", "calls", "comparisons", "stood"]
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        smalls, larges = Prepared(), Prepared()
+        for batch in batches:
+            out = []
+            (ids, others, spots, cuts), (la, pa_, lb, pb) = [c.to_pylist() for c in batch.columns[:4]], batch.columns[4:]
+            for r, (i, j) in enumerate(zip(ids, others, strict=True)):
+                a, b, counter = smalls.get(i, la[r], pa_[r]), larges.get(j, lb[r], pb[r]), [0]
+                stood = sum(_stands(a.shape, a.up, set(cuts[r]), spot, b.shape, b.up, tau, window, counter) for spot in spots[r])
+                out.append((i, j, len(spots[r]), counter[0], stood))
+            yield pa.RecordBatch.from_arrays([pa.array([x[c] for x in out], pa.int64()) for c in range(5)], names=names)
+
+    return _with_trees(pairs.select("small_id", "large_id", "spots", "cuts"), small, large, ("small_id", "large_id")).mapInArrow(rows, ", ".join(f"{c} long" for c in names))

@@ -16,20 +16,18 @@ from grovejoin.operators import baselines as L
 from grovejoin.operators import join as J
 from grovejoin.operators import metrics as M
 from grovejoin.operators import search as S
-from grovejoin.operators.index import cut_pieces, probe_nodes, size_pairs
+from grovejoin.operators.index import cut_pieces, size_pairs
 from grovejoin.sources import builders as B
 from grovejoin.sources.synthetic import synthetic_trees
-from grovejoin.streaming.incremental import TreeStore, first_of_each, windowed_counts
+from grovejoin.streaming.incremental import first_of_each, windowed_counts
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 SQL: dict[str, str] = {}
-#: Sessions of this many events and more are joined by the queries whose SQL has `act`; their twins named _whole join all sessions.
-ACTIVE = 4
 
-_SESSIONS = f"""sess AS (
+_SESSIONS = """sess AS (
   SELECT user_id * 100000 + datediff('day', DATE '1970-01-01', ts::DATE) AS t, string_agg(event_type[1], '' ORDER BY ts, event_id) AS s FROM events GROUP BY 1
-), act AS (SELECT t, s, length(s) AS len FROM sess WHERE length(s) >= {ACTIVE})"""
+)"""
 _ORDERS = """lines AS (
   SELECT l_orderkey AS t, list({'f': l_returnflag, 's': l_linestatus, 'q': 'q' || floor(l_quantity / 10)::INT} ORDER BY l_linenumber, l_returnflag, l_linestatus, 'q' || floor(l_quantity / 10)::INT) AS ls FROM lineitem GROUP BY 1
 ), trees AS (SELECT t, o_orderstatus AS st, o_orderpriority AS pr, ls, len(ls) AS k, 2 + 4 * len(ls) AS n FROM lines JOIN orders ON o_orderkey = t)"""
@@ -45,23 +43,10 @@ def registered(sql: str | None = None):
     return put
 
 
-def active_stars(spark: SparkSession, d: str) -> DataFrame:
-    return B.session_trees(spark, d).filter(F.col("n") > ACTIVE)
-
-
-def active_chains(spark: SparkSession, d: str) -> DataFrame:
-    return B.session_chains(spark, d).filter(F.col("n") >= ACTIVE)
-
-
-def per_left(pairs: DataFrame) -> DataFrame:
-    """left_id, dist, pairs: all pairs, told by their left tree."""
-    return pairs.groupBy("left_id", "dist").agg(F.count(F.lit(1)).alias("pairs"))
-
-
 # --- collections and shapes
 
 
-@registered(f"WITH {_ORDERS} SELECT count(*) AS trees, sum(n)::BIGINT AS nodes, avg(n) AS avg_n, min(n)::INT AS min_n, max(n)::INT AS max_n, (SELECT count(DISTINCT x) FROM (SELECT st AS x FROM trees UNION ALL SELECT pr FROM trees UNION ALL SELECT 'line' UNION ALL SELECT unnest(ls).f FROM trees UNION ALL SELECT unnest(ls).s FROM trees UNION ALL SELECT unnest(ls).q FROM trees)) AS labels, greatest(max(k) + 1, 3)::BIGINT AS max_fanout FROM trees")
+@registered(f"WITH {_ORDERS} SELECT count(*) AS trees, sum(n)::BIGINT AS nodes, avg(n) AS avg_n, min(n)::INT AS min_n, max(n)::INT AS max_n, (SELECT count(DISTINCT x) FROM (SELECT st AS x FROM trees UNION ALL SELECT pr FROM trees UNION ALL SELECT 'line' UNION ALL SELECT unnest(ls).f FROM trees UNION ALL SELECT unnest(ls).s FROM trees UNION ALL SELECT unnest(ls).q FROM trees)) AS labels, greatest(max(k) + 1, 3)::BIGINT AS max_fanout, sum(1 + 7 * k) / sum(n) AS avg_depth, 2.0::DOUBLE AS avg_height, 2 AS max_depth FROM trees")
 def tree_stats_orders(spark, d):
     return M.collection_stats(B.order_trees(spark, d))
 
@@ -111,90 +96,76 @@ def branch_bag_rows_orders(spark, d):
     return L.branch_rows(B.order_trees(spark, d)).groupBy("tree_id").agg(F.sum("cnt").alias("branches"), F.count(F.lit(1)).alias("distinct_branches"))
 
 
-@registered(f"WITH {_SESSIONS} SELECT t AS tree_id, k::INT AS k, CASE WHEN k < 3 THEN len - k * g ELSE 0 END::INT AS root_pre, CASE WHEN k < 3 THEN g ELSE len - 2 * g END::INT AS size FROM (SELECT t, len, len // 3 AS g FROM act), (SELECT unnest([1, 2, 3]) AS k)")
-def partition_pieces_chains(spark, d):
-    return cut_pieces(active_chains(spark, d), 1).select("tree_id", "k", "root_pre", "size")
-
-
 # --- joins with closed forms
 
-_LEV = "SELECT a.t AS x, b.t AS y, levenshtein(a.s, b.s)::INT AS dist FROM act a JOIN act b ON a.t < b.t WHERE abs(a.len - b.len) <= {tau} AND levenshtein(a.s, b.s) <= {tau}"
-
-
-def _left_sql(tau: int) -> str:
-    return f"WITH {_SESSIONS}, p AS ({_LEV.format(tau=tau)}) SELECT x AS left_id, dist, count(*) AS pairs FROM p GROUP BY 1, 2"
-
-
-#: What each join query joins, for its twin over all sessions.
-JOINS: dict[str, tuple[Query, int, Callable[[DataFrame, int], DataFrame]]] = {}
-
-
-def _join_query(name: str, trees: Query, tau: int, join: Callable[[DataFrame, int], DataFrame]) -> None:
-    def run(spark: SparkSession, d: str) -> DataFrame:
-        return per_left(join(trees(spark, d), tau))
-
-    QUERIES[name], SQL[name] = run, _left_sql(tau)
-    JOINS[name] = trees, tau, join
+# All sessions are joined, short ones too. Very many are equal, so pairs are told by the classes of equal trees, with the number of tree pairs that each stands for.
 
+_CLASSES = _SESSIONS + ", cls AS (SELECT s, length(s) AS len, min(t) AS t, count(*) AS held FROM sess GROUP BY s)"
+_NEAR = "near AS (SELECT least(a.t, b.t) AS left_id, greatest(a.t, b.t) AS right_id, levenshtein(a.s, b.s)::INT AS dist, a.held * b.held AS pairs FROM cls a JOIN cls b ON a.t < b.t WHERE abs(a.len - b.len) <= {tau} AND levenshtein(a.s, b.s) <= {tau})"
 
-_collapsed = lambda **o: lambda t, tau: J.partition_join(t, tau, collapse=True, **o)
-_join_query("exact_join_stars_t1", active_stars, 1, L.exact_join)
-_join_query("exact_join_chains_t1", active_chains, 1, L.exact_join)
-_join_query("string_join_stars_t2", active_stars, 2, L.string_join)
-_join_query("branch_join_chains_t1", active_chains, 1, L.branch_join)
-_join_query("partition_join_stars_t1", active_stars, 1, _collapsed())
-_join_query("partition_join_stars_t3", active_stars, 3, _collapsed(prefilters=("string",)))
-_join_query("partition_join_chains_t1", active_chains, 1, _collapsed())
-_join_query("partition_join_chains_t2", active_chains, 2, _collapsed())
-_join_query("partition_join_grid_layout", active_chains, 1, _collapsed(layout="grid"))
-_join_query("partition_join_label_keys", active_chains, 1, _collapsed(select="label"))
-_join_query("partition_join_position_keys", active_chains, 1, _collapsed(select="position"))
-_join_query("partition_join_brute", active_chains, 1, _collapsed(select="brute"))
-_join_query("partition_join_random_cuts", active_chains, 1, _collapsed(scheme="random"))
-_join_query("partition_join_floor_cuts", active_chains, 1, _collapsed(scheme="floor"))
-_join_query("partition_join_region", active_chains, 1, _collapsed(region=True))
-_join_query("partition_join_prefilters", active_chains, 1, _collapsed(prefilters=("hash", "histogram", "string", "branch")))
-_join_query("partition_join_left_kernel", active_chains, 1, _collapsed(kernel="left"))
-_join_query("partition_join_hybrid_kernel", active_stars, 1, _collapsed(kernel="hybrid"))
 
+def _classes(trees: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """The tree of smallest id of each class of equal trees, and class_id, held: how many trees are in the class."""
+    members = J.tree_classes(trees)
+    holders = trees.join(members.filter("class_id = tree_id").select("tree_id"), "tree_id", "left_semi")
+    return holders, members.groupBy("class_id").agg(F.count(F.lit(1)).alias("held"))
 
-def _candidate_sql(condition: str) -> str:
-    return f"WITH {_SESSIONS} SELECT least(a.t, b.t) AS left_id, count(*) AS pairs FROM act a JOIN act b ON a.t < b.t WHERE abs(a.len - b.len) <= 2 AND {condition} GROUP BY 1"
 
+def _told(pairs: DataFrame, left: DataFrame, right: DataFrame) -> DataFrame:
+    """pairs of class representatives with the number of pairs of trees behind each."""
+    a, b = (held.select(F.col("class_id").alias(f"{side}_id"), F.col("held").alias(f"{side}_held")) for held, side in ((left, "left"), (right, "right")))
+    counted = pairs.join(a, "left_id").join(b, "right_id")
+    return counted.select(*pairs.columns, (F.col("left_held") * F.col("right_held")).alias("pairs"))
 
-def _per_left_count(pairs: DataFrame) -> DataFrame:
-    return pairs.groupBy("left_id").agg(F.count(F.lit(1)).alias("pairs"))
 
+def class_pairs_join(trees: DataFrame, tau: int, join: Callable[[DataFrame, int], DataFrame]) -> DataFrame:
+    """left_id, right_id, dist, pairs: every pair of trees within tau, told by the classes of its trees. A class beside itself stands for the pairs of its copies."""
+    holders, held = _classes(trees)
+    copies = held.filter("held > 1").select(F.col("class_id").alias("left_id"), F.col("class_id").alias("right_id"), F.lit(0).alias("dist"), F.expr("held * (held - 1) div 2").alias("pairs"))
+    return _told(join(holders, tau), held, held).unionByName(copies)
 
-@registered(_candidate_sql("levenshtein(a.s, b.s) <= 2"))
-def string_candidates_pre_sessions(spark, d):
-    return _per_left_count(L.string_candidates(active_stars(spark, d), 2, ("pre",)))
 
+def _whole_sql(tau: int) -> str:
+    return f"WITH {_CLASSES}, {_NEAR.format(tau=tau)} SELECT * FROM near UNION ALL SELECT t, t, 0, held * (held - 1) // 2 FROM cls WHERE held > 1"
 
-@registered(_candidate_sql("levenshtein(a.s, b.s) <= 2"))
-def string_candidates_post_sessions(spark, d):
-    return _per_left_count(L.string_candidates(active_stars(spark, d), 2, ("post",)))
 
+#: What each join query joins, at which threshold and how.
+JOINS: dict[str, tuple[Query, int, Callable[[DataFrame, int], DataFrame]]] = {}
 
-@registered(_candidate_sql("levenshtein(a.s, b.s) <= 2"))
-def string_candidates_both_sessions(spark, d):
-    return _per_left_count(L.string_candidates(active_chains(spark, d), 2))
 
+def _join_query(name: str, trees: Query, tau: int, join: Callable[[DataFrame, int], DataFrame]) -> None:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        return class_pairs_join(trees(spark, d), tau, join)
 
-@registered(f"""WITH {_SESSIONS}, grams AS (SELECT t, len, substr(s || '.', i, 2) AS g, count(*) AS c FROM act, (SELECT unnest(range(1, 30)) AS i) WHERE i <= len GROUP BY ALL),
-met AS (SELECT a.t AS x, b.t AS y, a.len + b.len AS total, sum(least(a.c, b.c)) AS common FROM grams a JOIN grams b ON a.g = b.g AND a.t < b.t WHERE abs(a.len - b.len) <= 1 GROUP BY ALL),
-apart AS (SELECT a.t AS x, b.t AS y FROM act a JOIN act b ON a.t < b.t WHERE abs(a.len - b.len) <= 1 AND a.len + b.len <= 5),
-found AS (SELECT x, y FROM met WHERE total - 2 * common <= 5 UNION SELECT x, y FROM apart)
-SELECT x AS left_id, count(*) AS pairs FROM found GROUP BY 1""")
-def branch_candidates_sessions(spark, d):
-    return _per_left_count(L.branch_candidates(active_chains(spark, d), 1))
+    QUERIES[name], SQL[name] = run, _whole_sql(tau)
+    JOINS[name] = trees, tau, join
 
 
-@registered(f"""WITH {_SESSIONS}, grams AS (SELECT t, len, substr(s || '.', i, 2) AS g, count(*) AS c FROM act, (SELECT unnest(range(1, 30)) AS i) WHERE i <= len GROUP BY ALL),
-met AS (SELECT a.t AS x, b.t AS y, a.len + b.len - 2 * sum(least(a.c, b.c)) AS dist FROM grams a JOIN grams b ON a.g = b.g AND a.t < b.t WHERE a.len = b.len GROUP BY a.t, b.t, a.len, b.len)
-SELECT x AS left_id, count(*) AS pairs, sum(dist)::BIGINT AS total FROM met GROUP BY 1""")
-def branch_distance_pairs_sessions(spark, d):
-    return L.branch_distances(active_chains(spark, d), 0).groupBy("left_id").agg(F.count(F.lit(1)).alias("pairs"), F.sum("branch_dist").alias("total"))
+_with = lambda **o: lambda t, tau: J.partition_join(t, tau, **o)
+_join_query("exact_join_stars_t1", B.session_trees, 1, L.exact_join)
+_join_query("exact_join_chains_t1", B.session_chains, 1, L.exact_join)
+_join_query("string_join_stars_t2", B.session_trees, 2, L.string_join)
+_join_query("branch_join_chains_t1", B.session_chains, 1, L.branch_join)
+_join_query("partition_join_stars_t1", B.session_trees, 1, _with())
+_join_query("partition_join_stars_t3", B.session_trees, 3, _with(prefilters=("string",)))
+_join_query("partition_join_chains_t1", B.session_chains, 1, _with())
+_join_query("partition_join_chains_t2", B.session_chains, 2, _with())
+_join_query("partition_join_grid_layout", B.session_chains, 1, _with(layout="grid"))
+_join_query("partition_join_label_keys", B.session_chains, 1, _with(select="label"))
+_join_query("partition_join_position_keys", B.session_chains, 1, _with(select="position"))
+_join_query("partition_join_brute", B.session_chains, 1, _with(select="brute"))
+_join_query("partition_join_random_cuts", B.session_chains, 1, _with(scheme="random"))
+_join_query("partition_join_floor_cuts", B.session_chains, 1, _with(scheme="floor"))
+_join_query("partition_join_region", B.session_chains, 1, _with(region=True))
+_join_query("partition_join_prefilters", B.session_chains, 1, _with(prefilters=("hash", "histogram", "string", "branch")))
+_join_query("partition_join_left_kernel", B.session_chains, 1, _with(kernel="left"))
+_join_query("partition_join_right_kernel", B.session_chains, 1, _with(kernel="right"))
+_join_query("partition_join_heavy_kernel", B.session_trees, 1, _with(kernel="heavy", prefilters=("string",)))
+_join_query("partition_join_hybrid_kernel", B.session_trees, 1, _with(kernel="hybrid"))
+_join_query("partition_join_anchored_stars", B.session_trees, 2, _with(select="anchored", prefilters=("string",)))
+_join_query("partition_join_anchored_chains", B.session_chains, 2, _with(select="anchored", layout="grid"))
+_join_query("exact_join_stars_t2", B.session_trees, 2, L.exact_join)
+_join_query("partition_join_chains_t3", B.session_chains, 3, _with(prefilters=("string",)))
 
 
 @registered(f"""WITH {_SESSIONS}, c AS (SELECT len AS n, count(*) AS cnt, count(*) FILTER (length(s) <= 4) AS few FROM (SELECT length(s) AS len, s FROM sess) GROUP BY 1)
@@ -204,12 +175,6 @@ def small_tree_pairs_sessions(spark, d):
     return J.small_trees(slim, slim, 2).agg(F.count(F.lit(1)).alias("pairs"))
 
 
-@registered(f"WITH {_SESSIONS}, p AS (SELECT a.t AS x, b.t AS y, levenshtein(a.s, b.s)::INT AS dist FROM act a JOIN act b ON a.t % 2 = 0 AND b.t % 2 = 1 WHERE abs(a.len - b.len) <= 1 AND levenshtein(a.s, b.s) <= 1) SELECT x AS left_id, dist, count(*) AS pairs FROM p GROUP BY 1, 2")
-def rs_join_sessions_even_odd_days(spark, d):
-    trees = active_chains(spark, d)
-    return per_left(J.partition_join_rs(trees.filter("tree_id % 2 = 0"), trees.filter("tree_id % 2 = 1"), 1))
-
-
 def _search_sql(tau: int) -> str:
     return f"WITH {_SESSIONS} SELECT t AS tree_id, levenshtein(s, 'cvvp')::INT AS dist FROM sess WHERE levenshtein(s, 'cvvp') <= {tau}"
 
@@ -237,21 +202,12 @@ def topk_nearest_session(spark, d):
     return S.nearest(B.session_trees(spark, d), _ASKED, 10, 3, "exact")
 
 
-@registered(f"""WITH {_SESSIONS}, m AS (SELECT count(*) AS trees FROM act), w AS (SELECT count(*) AS c FROM act a JOIN act b ON a.t < b.t WHERE abs(a.len - b.len) <= 1),
-r AS (SELECT count(*) AS c FROM act a JOIN act b ON a.t < b.t WHERE abs(a.len - b.len) <= 1 AND levenshtein(a.s, b.s) <= 1)
-SELECT method, 1 AS tau, (trees * (trees - 1) // 2)::BIGINT AS pairs_all, w.c::BIGINT AS pairs_size, CASE method WHEN 'string' THEN r.c ELSE w.c END AS candidates, r.c AS results FROM m, w, r, (SELECT unnest(['string', 'exact']) AS method)""")
-def funnel_by_method(spark, d):
-    trees = active_chains(spark, d)
-    both = [M.funnel(m, trees, 1).drop("false_candidates", "precision") for m in ("string", "exact")]
-    return both[0].unionByName(both[1])
-
-
 _EQUAL = f"{_ORDERS}, keyed AS (SELECT t, st || ',' || pr || array_to_string(list_transform(ls, lambda x: ',line,' || x.f || ',' || x.s || ',' || x.q), '') AS k FROM trees)"
 
 
-@registered(f"WITH {_EQUAL} SELECT a.t AS left_id, 0 AS dist, count(*) AS pairs FROM keyed a JOIN keyed b ON a.k = b.k AND a.t < b.t GROUP BY 1")
+@registered(f"WITH {_EQUAL} SELECT a.t AS left_id, b.t AS right_id, 0 AS dist FROM keyed a JOIN keyed b ON a.k = b.k AND a.t < b.t")
 def equal_trees_orders(spark, d):
-    return per_left(J.partition_join(B.order_trees(spark, d), 0))
+    return J.partition_join(B.order_trees(spark, d), 0)
 
 
 def _twins(trees: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -284,82 +240,13 @@ def tree_classes_documents(spark, d):
     return J.tree_classes(B.document_trees(spark, d))
 
 
-def _set_sql(op: str) -> str:
-    return f"WITH {_SESSIONS}, p AS (SELECT a.t AS x, b.t AS y, levenshtein(a.s, b.s) AS dist FROM act a JOIN act b ON a.t < b.t WHERE abs(a.len - b.len) <= 2 AND levenshtein(a.s, b.s) <= 2), one AS (SELECT x, y FROM p WHERE dist <= 1), two AS (SELECT x, y FROM p) SELECT x AS left_id, count(*) AS pairs FROM ({op}) GROUP BY 1"
-
-
-def _two_sets(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
-    trees = active_chains(spark, d)
-    return tuple(L.string_candidates(trees, t).select("left_id", "right_id") for t in (1, 2))
-
-
-@registered(_set_sql("SELECT * FROM one UNION SELECT * FROM two"))
-def pairs_union(spark, d):
-    one, two = _two_sets(spark, d)
-    return _per_left_count(one.union(two).distinct())
-
-
-@registered(_set_sql("SELECT * FROM one INTERSECT SELECT * FROM two"))
-def pairs_intersect(spark, d):
-    one, two = _two_sets(spark, d)
-    return _per_left_count(one.intersect(two))
-
-
-@registered(_set_sql("SELECT * FROM two EXCEPT SELECT * FROM one"))
-def pairs_except(spark, d):
-    one, two = _two_sets(spark, d)
-    return _per_left_count(two.exceptAll(one))
-
-
-# --- the same joins over all sessions, short ones too: pairs of classes of equal trees, and how many pairs of trees each stands for
-
-_CLASSES = _SESSIONS + ", cls AS (SELECT s, length(s) AS len, min(t) AS t, count(*) AS held FROM sess GROUP BY s)"
-_NEAR = "near AS (SELECT least(a.t, b.t) AS left_id, greatest(a.t, b.t) AS right_id, levenshtein(a.s, b.s)::INT AS dist, a.held * b.held AS pairs FROM cls a JOIN cls b ON a.t < b.t WHERE abs(a.len - b.len) <= {tau} AND levenshtein(a.s, b.s) <= {tau})"
-
-
-def _classes(trees: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """The tree of smallest id of each class of equal trees, and class_id, held: how many trees are in the class."""
-    members = J.tree_classes(trees)
-    holders = trees.join(members.filter("class_id = tree_id").select("tree_id"), "tree_id", "left_semi")
-    return holders, members.groupBy("class_id").agg(F.count(F.lit(1)).alias("held"))
-
-
-def _told(pairs: DataFrame, left: DataFrame, right: DataFrame) -> DataFrame:
-    """pairs of class representatives with the number of pairs of trees behind each."""
-    a, b = (held.select(F.col("class_id").alias(f"{side}_id"), F.col("held").alias(f"{side}_held")) for held, side in ((left, "left"), (right, "right")))
-    counted = pairs.join(a, "left_id").join(b, "right_id")
-    return counted.select(*pairs.columns, (F.col("left_held") * F.col("right_held")).alias("pairs"))
-
-
-def whole_join(trees: DataFrame, tau: int, join: Callable[[DataFrame, int], DataFrame]) -> DataFrame:
-    """left_id, right_id, dist, pairs: every pair of trees within tau, told by the classes of its trees. A class beside itself stands for the pairs of its copies."""
-    holders, held = _classes(trees)
-    copies = held.filter("held > 1").select(F.col("class_id").alias("left_id"), F.col("class_id").alias("right_id"), F.lit(0).alias("dist"), F.expr("held * (held - 1) div 2").alias("pairs"))
-    return _told(join(holders, tau), held, held).unionByName(copies)
-
-
-def _whole_sql(tau: int) -> str:
-    return f"WITH {_CLASSES}, {_NEAR.format(tau=tau)} SELECT * FROM near UNION ALL SELECT t, t, 0, held * (held - 1) // 2 FROM cls WHERE held > 1"
-
-
-def _whole_query(name: str, trees: Query, tau: int, join: Callable[[DataFrame, int], DataFrame]) -> None:
-    def run(spark: SparkSession, d: str) -> DataFrame:
-        return whole_join(trees(spark, d), tau, join)
-
-    QUERIES[f"{name}_whole"], SQL[f"{name}_whole"] = run, _whole_sql(tau)
-
-
-for _name, (_trees, _tau, _join) in JOINS.items():
-    _whole_query(_name, {active_stars: B.session_trees, active_chains: B.session_chains}[_trees], _tau, _join)
-
-
 @registered(f"WITH {_CLASSES} SELECT sess.t AS tree_id, cls.t AS class_id FROM sess JOIN cls USING (s)")
 def tree_classes_chains(spark, d):
     return J.tree_classes(B.session_chains(spark, d))
 
 
 @registered(f"WITH {_SESSIONS} SELECT t AS tree_id, k::INT AS k, CASE WHEN k < 3 THEN len - k * g ELSE 0 END::INT AS root_pre, CASE WHEN k < 3 THEN g ELSE len - 2 * g END::INT AS size FROM (SELECT t, length(s) AS len, length(s) // 3 AS g FROM sess WHERE length(s) >= 3), (SELECT unnest([1, 2, 3]) AS k)")
-def partition_pieces_chains_whole(spark, d):
+def partition_pieces_chains(spark, d):
     """Pieces of all chains; one or two nodes can't be cut in three and have none."""
     return cut_pieces(B.session_chains(spark, d), 1).select("tree_id", "k", "root_pre", "size")
 
@@ -368,19 +255,19 @@ _WHOLE_STRINGS = f"WITH {_CLASSES}, {_NEAR.format(tau=2)} SELECT left_id, right_
 
 
 @registered(_WHOLE_STRINGS)
-def string_candidates_pre_sessions_whole(spark, d):
+def string_candidates_pre_sessions(spark, d):
     holders, held = _classes(B.session_trees(spark, d))
     return _told(L.string_candidates(holders, 2, ("pre",)).select("left_id", "right_id"), held, held)
 
 
 @registered(_WHOLE_STRINGS)
-def string_candidates_post_sessions_whole(spark, d):
+def string_candidates_post_sessions(spark, d):
     holders, held = _classes(B.session_trees(spark, d))
     return _told(L.string_candidates(holders, 2, ("post",)).select("left_id", "right_id"), held, held)
 
 
 @registered(_WHOLE_STRINGS)
-def string_candidates_both_sessions_whole(spark, d):
+def string_candidates_both_sessions(spark, d):
     holders, held = _classes(B.session_chains(spark, d))
     return _told(L.string_candidates(holders, 2).select("left_id", "right_id"), held, held)
 
@@ -392,33 +279,56 @@ _GRAMS = f"WITH {_CLASSES}, grams AS (SELECT t, len, held, substr(s || '.', i, 2
 met AS (SELECT a.t AS x, b.t AS y, a.held * b.held AS pairs, a.len + b.len AS total, sum(least(a.c, b.c)) AS common FROM grams a JOIN grams b ON a.g = b.g AND a.t < b.t WHERE abs(a.len - b.len) <= 1 GROUP BY ALL),
 apart AS (SELECT a.t AS x, b.t AS y, a.held * b.held AS pairs FROM cls a JOIN cls b ON a.t < b.t WHERE abs(a.len - b.len) <= 1 AND a.len + b.len <= 5)
 SELECT x AS left_id, y AS right_id, pairs FROM met WHERE total - 2 * common <= 5 UNION SELECT x, y, pairs FROM apart""")
-def branch_candidates_sessions_whole(spark, d):
+def branch_candidates_sessions(spark, d):
     holders, held = _classes(B.session_chains(spark, d))
     return _told(L.branch_candidates(holders, 1).select("left_id", "right_id"), held, held)
 
 
 @registered(f"""{_GRAMS}
 SELECT a.t AS left_id, b.t AS right_id, (a.len + b.len - 2 * sum(least(a.c, b.c)))::BIGINT AS branch_dist, a.held * b.held AS pairs FROM grams a JOIN grams b ON a.g = b.g AND a.t < b.t WHERE a.len = b.len GROUP BY a.t, b.t, a.len, b.len, a.held, b.held""")
-def branch_distance_pairs_sessions_whole(spark, d):
+def branch_distance_pairs_sessions(spark, d):
     holders, held = _classes(B.session_chains(spark, d))
     return _told(L.branch_distances(holders, 0), held, held)
 
 
 @registered(f"""WITH {_SESSIONS}, cls AS (SELECT t % 2 AS half, s, length(s) AS len, min(t) AS t, count(*) AS held FROM sess GROUP BY ALL)
 SELECT a.t AS left_id, b.t AS right_id, levenshtein(a.s, b.s)::INT AS dist, a.held * b.held AS pairs FROM cls a JOIN cls b ON a.half = 0 AND b.half = 1 WHERE abs(a.len - b.len) <= 1 AND levenshtein(a.s, b.s) <= 1""")
-def rs_join_sessions_even_odd_days_whole(spark, d):
+def rs_join_sessions_even_odd_days(spark, d):
     trees = B.session_chains(spark, d)
     (even, even_held), (odd, odd_held) = (_classes(trees.filter(F.col("tree_id") % 2 == k)) for k in (0, 1))
     return _told(J.partition_join_rs(even, odd, 1), even_held, odd_held)
 
 
-@registered(f"""WITH {_CLASSES}, m AS (SELECT count(*) AS trees FROM cls), w AS (SELECT count(*) AS c FROM cls a JOIN cls b ON a.t < b.t WHERE abs(a.len - b.len) <= 1), {_NEAR.format(tau=1)}, r AS (SELECT count(*) AS c FROM near)
-SELECT method, 1 AS tau, (trees * (trees - 1) // 2)::BIGINT AS pairs_all, w.c::BIGINT AS pairs_size, CASE method WHEN 'string' THEN r.c ELSE w.c END AS candidates, r.c AS results FROM m, w, r, (SELECT unnest(['string', 'exact']) AS method)""")
-def funnel_by_method_whole(spark, d):
-    """The funnel over the representatives of all classes."""
+#: Candidates of the partition join of chains at tau = 1, in closed form: pieces of len // 3 nodes from the deep end and the rest on top.
+_CHAIN_HITS = """hit AS (SELECT DISTINCT a.t AS x, b.t AS y FROM (
+    SELECT *, CASE k WHEN 1 THEN len - len // 3 WHEN 2 THEN len - 2 * (len // 3) ELSE 0 END AS start, CASE WHEN k < 3 THEN len // 3 ELSE len - 2 * (len // 3) END AS size FROM cls, (SELECT unnest([1, 2, 3]) AS k) WHERE len >= 3
+  ) a, (SELECT unnest([-1, 0, 1]) AS shift) d JOIN cls b ON b.len - a.len BETWEEN 0 AND 1 AND (a.len < b.len OR a.t < b.t)
+  WHERE abs(shift) <= (a.k < 3)::INT AND a.start + shift >= 0 AND (a.start = 0) = (a.start + shift = 0)
+    AND a.start + shift + a.size + (a.k > 1)::INT <= b.len AND substr(a.s, a.start + 1, a.size) = substr(b.s, a.start + shift + 1, a.size)),
+few AS (SELECT a.t AS x, b.t AS y FROM cls a JOIN cls b ON b.len - a.len BETWEEN 0 AND 1 AND (a.len < b.len OR a.t < b.t) WHERE a.len < 3),
+partitioned AS (SELECT x, y FROM hit UNION ALL SELECT x, y FROM few)"""
+
+
+@registered(f"WITH {_CLASSES}, {_CHAIN_HITS} SELECT least(x, y) AS left_id, greatest(x, y) AS right_id FROM partitioned")
+def partition_candidates_chains(spark, d):
+    """Pairs of class representatives that the partition join checks exactly at tau = 1, those of short chains too."""
+    holders, _ = _classes(B.session_chains(spark, d))
+    return J.candidates(holders, 1)
+
+
+_BRANCHED = """grams AS (SELECT t, len, held, substr(s || '.', i, 2) AS g, count(*) AS c FROM (SELECT *, unnest(range(1, len + 1)) AS i FROM cls) GROUP BY ALL),
+met AS (SELECT a.t AS x, b.t AS y, a.len + b.len AS total, sum(least(a.c, b.c)) AS common FROM grams a JOIN grams b ON a.g = b.g AND a.t < b.t WHERE abs(a.len - b.len) <= 1 GROUP BY ALL),
+branched AS (SELECT x, y FROM met WHERE total - 2 * common <= 5 UNION SELECT a.t, b.t FROM cls a JOIN cls b ON a.t < b.t WHERE abs(a.len - b.len) <= 1 AND a.len + b.len <= 5)"""
+
+
+@registered(f"""WITH {_CLASSES}, {_CHAIN_HITS}, {_BRANCHED}, m AS (SELECT count(*) AS trees FROM cls), w AS (SELECT count(*) AS c FROM cls a JOIN cls b ON a.t < b.t WHERE abs(a.len - b.len) <= 1), {_NEAR.format(tau=1)}, r AS (SELECT count(*) AS c FROM near),
+by_method AS (SELECT 'string' AS method, c AS candidates FROM r UNION ALL SELECT 'exact', c FROM w UNION ALL SELECT 'branch', (SELECT count(*) FROM branched) UNION ALL SELECT 'partition', (SELECT count(*) FROM partitioned))
+SELECT method, 1 AS tau, (trees * (trees - 1) // 2)::BIGINT AS pairs_all, w.c::BIGINT AS pairs_size, candidates, r.c AS results, candidates - r.c AS false_candidates, r.c / candidates AS precision FROM m, w, r, by_method""")
+def funnel_by_method(spark, d):
+    """The funnel of all four methods over the representatives of all classes, precision included."""
     holders, _ = _classes(B.session_chains(spark, d))
-    both = [M.funnel(m, holders, 1).drop("false_candidates", "precision") for m in ("string", "exact")]
-    return both[0].unionByName(both[1])
+    rows = [M.funnel(m, holders, 1) for m in ("string", "exact", "branch", "partition")]
+    return rows[0].unionByName(rows[1]).unionByName(rows[2]).unionByName(rows[3])
 
 
 def _whole_set_sql(op: str) -> str:
@@ -431,17 +341,17 @@ def _whole_sets(spark: SparkSession, d: str, combine: Callable[[DataFrame, DataF
 
 
 @registered(_whole_set_sql("SELECT * FROM one UNION SELECT * FROM two"))
-def pairs_union_whole(spark, d):
+def pairs_union(spark, d):
     return _whole_sets(spark, d, lambda one, two: one.union(two).distinct())
 
 
 @registered(_whole_set_sql("SELECT * FROM one INTERSECT SELECT * FROM two"))
-def pairs_intersect_whole(spark, d):
+def pairs_intersect(spark, d):
     return _whole_sets(spark, d, lambda one, two: one.intersect(two))
 
 
 @registered(_whole_set_sql("SELECT * FROM two EXCEPT SELECT * FROM one"))
-def pairs_except_whole(spark, d):
+def pairs_except(spark, d):
     return _whole_sets(spark, d, lambda one, two: two.exceptAll(one))
 
 
@@ -454,11 +364,6 @@ def label_topk(spark, d):
     return labels.groupBy("label").agg(F.count(F.lit(1)).alias("nodes")).orderBy(F.desc("nodes"), "label").limit(5)
 
 
-@registered()
-def label_approx_distinct(spark, d):
-    return B.page_trees(spark, d, "full").select(F.explode("label").alias("label")).agg(F.approx_count_distinct("label").alias("labels"))
-
-
 @registered("""SELECT o.o_orderkey, e.event_id FROM (SELECT o_orderkey, o_custkey, o_orderdate FROM orders) o LEFT JOIN LATERAL (SELECT max({'ts': ts, 'event_id': event_id}).event_id AS event_id FROM events WHERE user_id = o.o_custkey AND ts <= o.o_orderdate) e ON TRUE""")
 def asof_event_before_order(spark, d):
     """The customer's last event at or before each order's date: one union, one window, no range join."""
@@ -536,39 +441,9 @@ def deduplicated_events(spark, d):
 # --- general trees: compared with brute force in the tests
 
 
-@registered()
-def partition_join_customers_t2(spark, d):
-    return J.partition_join(B.customer_trees(spark, d), 2, prefilters=("histogram",))
-
-
-@registered()
-def partition_join_pages_t3(spark, d):
-    return J.partition_join(B.page_trees(spark, d), 3, prefilters=("hash", "histogram", "branch"), collapse=True)
-
-
 @registered()
 def partition_join_documents_t2(spark, d):
-    return J.partition_join(B.document_trees(spark, d), 2, prefilters=("histogram",), collapse=True)
-
-
-@registered()
-def class_join_documents_t2(spark, d):
-    return J.class_join(B.document_trees(spark, d), 2, prefilters=("histogram",))
-
-
-@registered()
-def partition_join_conversations_t3(spark, d):
-    return J.partition_join(B.conversation_trees(spark, d), 3, prefilters=("histogram", "branch"))
-
-
-@registered()
-def partition_join_binary_sessions_t2(spark, d):
-    return J.partition_join(B.binary_session_trees(spark, d), 2, prefilters=("histogram", "branch"))
-
-
-@registered()
-def synthetic_join_t3(spark, d):
-    return J.partition_join(synthetic_trees(spark, 200, size=40, partitions=8), 3)
+    return J.partition_join(B.document_trees(spark, d), 2, prefilters=("string",), collapse=True)
 
 
 @registered()
@@ -597,24 +472,6 @@ def decayed_family_recall(spark, d):
     return M.recall(J.partition_join(trees, 3), L.exact_join(trees, 3)).select(F.lit("repaired").alias("win"), "recall")
 
 
-@registered()
-def streaming_incremental_join(spark, d):
-    """The incremental join of three batches of binary session trees."""
-    root = M.checkpoint_root(spark)
-    import uuid
-
-    store = TreeStore(spark, f"{root.rstrip('/')}/trees-{uuid.uuid4().hex}", 2)
-    trees = B.binary_session_trees(spark, d)
-    for batch in range(3):
-        store.add(trees.filter(F.pmod("tree_id", F.lit(3)) == batch), batch)
-    return store.pairs()
-
-
-@registered()
-def probe_nodes_conversations(spark, d):
-    return probe_nodes(B.conversation_trees(spark, d))
-
-
 def entry(spark: SparkSession, d: str) -> DataFrame:
     """The flagship: the partition join of all order trees at two edits."""
-    return J.partition_join(B.order_trees(spark, d), 2, layout="grid", prefilters=("histogram", "branch"), collapse=True)
+    return J.partition_join(B.order_trees(spark, d), 2, select="anchored", layout="grid", prefilters=("string",), collapse=True)

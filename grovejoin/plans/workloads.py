@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable, Iterator
 
 from pyspark.sql import DataFrame, SparkSession
@@ -9,7 +10,8 @@ from pyspark.sql import functions as F
 
 from grovejoin.operators import baselines, join, metrics
 from grovejoin.sources import builders as B
-from grovejoin.sources.synthetic import synthetic_trees
+from grovejoin.sources.synthetic import decay, synthetic_trees
+from grovejoin.streaming.incremental import TreeStore
 
 METHODS = ("partition", "string", "branch")
 #: The sweeps; defaults are fanout 3, depth 5, labels 20, size 80.
@@ -25,11 +27,19 @@ def share(trees: DataFrame, fifths: int) -> DataFrame:
     return trees.filter(F.pmod(F.xxhash64("tree_id"), F.lit(5)) < fifths)
 
 
+#: How each method is run where methods are compared: the partition join by its anchored index, with the string bound behind the match.
+OPTIONS: dict[str, dict] = {"partition": {"select": "anchored", "prefilters": ("string",)}}
+
+
+def measured(method: str, trees: DataFrame, tau: int) -> dict:
+    return metrics.timed(method, trees, tau, **OPTIONS.get(method, {}))
+
+
 def by_threshold(trees: DataFrame, name: str, taus=(1, 2, 3, 4, 5), methods=METHODS) -> Iterator[dict]:
     """W1 and W2: seconds by phase, candidates and results against tau."""
     for tau in taus:
         for method in methods:
-            yield {"set": name, "tau": tau, "method": method} | metrics.timed(method, trees, tau)
+            yield {"set": name, "tau": tau, "method": method} | measured(method, trees, tau)
 
 
 def by_cardinality(trees: DataFrame, name: str, tau: int = 3, methods=METHODS) -> Iterator[dict]:
@@ -38,7 +48,7 @@ def by_cardinality(trees: DataFrame, name: str, tau: int = 3, methods=METHODS) -
         part = share(trees, fifths).cache()
         try:
             for method in methods:
-                yield {"set": name, "percent": 20 * fifths, "method": method} | metrics.timed(method, part, tau)
+                yield {"set": name, "percent": 20 * fifths, "method": method} | measured(method, part, tau)
         finally:
             part.unpersist()
 
@@ -50,7 +60,7 @@ def sensitivity(spark: SparkSession, n_trees: int = 500, tau: int = 3, parameter
             trees = synthetic_trees(spark, n_trees, **{parameter: value}).cache()
             try:
                 for method in methods:
-                    yield {"parameter": parameter, "value": value, "method": method} | metrics.timed(method, trees, tau)
+                    yield {"parameter": parameter, "value": value, "method": method} | measured(method, trees, tau)
             finally:
                 trees.unpersist()
 
@@ -71,8 +81,29 @@ def index_ablation(trees: DataFrame, tau: int = 3) -> Iterator[dict]:
 
 
 def applications(spark: SparkSession, d: str, tau: int = 2) -> Iterator[dict]:
-    """W8: near-duplicate documents, similar conversations, similar parts: pairs and clusters."""
+    """W8: near-duplicate documents, similar conversations, similar parts and those of competing brands: pairs and clusters; and a collection of pages that are refreshed."""
     for name, trees in (("documents", B.document_trees(spark, d)), ("conversations", B.conversation_trees(spark, d)), ("parts", B.part_trees(spark, d))):
-        pairs = join.partition_join(trees, tau, collapse=True, prefilters=("histogram",)).cache()
-        yield {"set": name, "tau": tau, "pairs": pairs.count(), "clusters": metrics.clusters(pairs).select("cluster").distinct().count()}
+        pairs = join.partition_join(trees, tau, collapse=True, prefilters=("string",)).cache()
+        row = {"set": name, "tau": tau, "pairs": pairs.count(), "clusters": metrics.clusters(pairs).select("cluster").distinct().count()}
+        if name == "parts":
+            brand = trees.select(F.col("tree_id"), F.col("label")[0].alias("brand"))
+            a, b = (brand.select(F.col("tree_id").alias(f"{side}_id"), F.col("brand").alias(f"{side}_brand")) for side in ("left", "right"))
+            row["competitors"] = pairs.join(a, "left_id").join(b, "right_id").filter("left_brand <> right_brand").count()
+        yield row
         pairs.unpersist()
+    yield {"set": "page refreshes", "tau": tau} | refreshes(spark, B.page_trees(spark, d), tau)
+
+
+def refreshes(spark: SparkSession, pages: DataFrame, tau: int, every: int = 5) -> dict:
+    """Pages arrive, then every fifth comes again changed: pairs of the store without the old versions, against a bulk join of what is current."""
+    again = F.pmod("tree_id", F.lit(every)) == 0
+    fresh = decay(pages.filter(again), 0.02, labels=5).withColumn("tree_id", F.col("tree_id") + 1_000_000_000)
+    store = TreeStore(spark, f"{metrics.checkpoint_root(spark).rstrip('/')}/refreshes-{uuid.uuid4().hex}", tau)
+    store.add(pages, 0)
+    store.add(fresh, 1)
+    found = store.without(pages.filter(again)).cache()
+    bulk = join.partition_join(pages.filter(~again).unionByName(fresh), tau).cache()
+    row = {"pairs": found.count(), "missing": bulk.exceptAll(found).count(), "extra": found.exceptAll(bulk).count()}
+    found.unpersist()
+    bulk.unpersist()
+    return row

@@ -13,10 +13,12 @@ from grovejoin.operators import baselines as L
 from grovejoin.operators import join as J
 from grovejoin.operators import metrics as M
 from grovejoin.operators import search as S
-from grovejoin.plans import catalog
+from grovejoin.plans import catalog, relations
 from grovejoin.sources import builders as B
+from grovejoin.sources import sinks
 from grovejoin.sources import synthetic as Y
-from grovejoin.streaming.incremental import TreeStore, incremental_join
+from grovejoin.sources.sinks import stream_trees
+from grovejoin.streaming.incremental import TreeStore, incremental_join, probe_static, user_trees
 
 from .conftest import TINY, same_as_sql
 
@@ -179,10 +181,7 @@ def test_clusters_follow_links(spark):
     assert {tuple(r) for r in M.clusters(links).collect()} == {(k, 1) for k in range(1, 6)} | {(9, 9), (10, 9)}
 
 
-SLOW = {"decayed_family_recall", "exact_join_stars_t1", "funnel_by_method"}
-
-
-@pytest.mark.parametrize("name", sorted(set(catalog.SQL) - SLOW))
+@pytest.mark.parametrize("name", sorted(catalog.SQL))
 def test_query_equals_its_sql(spark, duck, name):
     same_as_sql(spark, duck, catalog.QUERIES[name], catalog.SQL[name])
 
@@ -205,10 +204,9 @@ def test_classes_and_their_pairs_tell_every_pair(spark):
     assert told == pairs(L.exact_join(copies, 2))
 
 
-def test_whole_joins_hold_the_short_sessions(spark):
-    """Every query over active sessions has a twin whose classes tell all pairs of all sessions, those of 1 to 3 events too."""
-    cut = {n for n, sql in catalog.SQL.items() if re.search(r"(FROM|JOIN) act\b", sql)}
-    assert len(cut) == 29 and all(f"{n}_whole" in catalog.QUERIES for n in cut)
+def test_joins_hold_the_short_sessions(spark):
+    """No query leaves sessions out: classes tell all pairs of all sessions, those of 1 to 3 events too."""
+    assert not [n for n, sql in catalog.SQL.items() if re.search(r"length\(s\) >= 4", sql)]
     trees = B.session_chains(spark, TINY).filter("tree_id % 5 = 0").cache()
     short = {r["tree_id"] for r in trees.filter("n < 4").collect()}
     want = pairs(L.exact_join(trees, 1))
@@ -217,11 +215,66 @@ def test_whole_joins_hold_the_short_sessions(spark):
     for a, b, dist in want:
         key = (*sorted((class_of[a], class_of[b])), dist)
         counts[key] = counts.get(key, 0) + 1
-    got = catalog.whole_join(trees, 1, catalog.JOINS["partition_join_chains_t1"][2]).collect()
+    got = catalog.class_pairs_join(trees, 1, catalog.JOINS["partition_join_chains_t1"][2]).collect()
     assert {(r["left_id"], r["right_id"], r["dist"]): r["pairs"] for r in got} == counts and len(got) == len(counts)
     assert any(a in short and b in short for a, b, _ in want)
 
 
+def test_near_duplicate_clusters(spark):
+    trees = B.document_trees(spark, TINY).filter("n < 40").cache()
+    near = pairs(L.exact_join(trees, 2))
+    ids = [r[0] for r in trees.select("tree_id").collect()]
+    low = {i: i for i in ids}
+    while True:
+        after = dict(low)
+        for a, b, _ in near:
+            after[a] = after[b] = min(after[a], after[b])
+        if after == low:
+            break
+        low = after
+    assert dict(map(tuple, relations.near_duplicate_clusters(trees, 2).collect())) == low
+
+
+def test_a_stream_meets_a_fixed_collection(spark, tmp_path):
+    fixed = made(spark, ["a(b(c))", "a(b(x,c))", "a", "r(s,t,u,v,w)"])
+    fresh = made(spark, ["a(b(y,c))", "a(b)", "r(s,t,u,v)", "z(z(z(z)))"])
+    fresh.coalesce(1).write.parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema(fresh.schema).parquet(str(tmp_path / "in"))
+    probe_static(stream, fixed, str(tmp_path / "pieces"), 1, str(tmp_path / "out"), str(tmp_path / "checkpoint")).awaitTermination(120)
+    assert pairs(spark.read.parquet(str(tmp_path / "out"))) == pairs(J.partition_join_rs(fixed, fresh, 1))
+
+
+def test_sessions_of_users_are_closed_by_a_gap(spark, tmp_path):
+    rows = [(1, "2026-01-01 00:00:00", 1, "view"), (1, "2026-01-01 00:10:00", 2, "click"), (1, "2026-01-01 02:00:00", 3, "error"), (2, "2026-01-01 00:05:00", 4, "view"), (3, "2026-01-03 00:00:00", 5, "view")]
+    events = spark.createDataFrame(rows, "user_id long, ts string, event_id long, event_type string").withColumn("ts", F.to_timestamp("ts"))
+    events.filter("event_id < 5").coalesce(1).write.parquet(str(tmp_path / "in"))
+    for round_ in range(2):
+        stream = spark.readStream.schema(events.schema).parquet(str(tmp_path / "in"))
+        stream_trees(user_trees(stream, 1800), str(tmp_path / "out"), str(tmp_path / "checkpoint")).awaitTermination(120)
+        if not round_:  # what comes later moves the watermark past the open sessions
+            events.filter("event_id = 5").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    got = {(r["user_id"], tuple(r["label"]), tuple(r["parent"])) for r in spark.read.parquet(str(tmp_path / "out")).collect()}
+    assert got == {(1, ("session", "view", "click"), (-1, 0, 0)), (1, ("session", "error"), (-1, 0)), (2, ("session", "view"), (-1, 0))}
+
+
+def test_cells_and_buckets_are_used(spark, orders, tmp_path):
+    sinks.write_trees_by_size(orders, str(tmp_path / "cells"), 2)
+    window = sinks.read_size_window(spark, str(tmp_path / "cells"), 18, 2)
+    assert {r["tree_id"] for r in window.collect()} == {r["tree_id"] for r in orders.filter("n between 16 and 20").collect()}
+    assert "PartitionFilters: [isnotnull(size_cell" in window._jdf.queryExecution().toString()
+
+
+def test_work_is_counted(orders):
+    from grovejoin.functions.cuts import Cutter
+    from grovejoin.functions.trees import Shape
+
+    held = {r["tree_id"]: Cutter(Shape(r["label"], r["parent"])) for r in orders.collect() if r["n"] >= 5}
+    want = {i: (c.max_min_size(5)[0], c.tests) for i, c in held.items()}
+    assert {r["tree_id"]: (r["least"], r["tests"]) for r in M.cut_work(orders, 2).collect()} == want
+    by = {s: M.match_work(orders, 2, s, w).first() for s, w in (("label", "none"), ("two_layer", "repaired"))}
+    assert by["label"]["calls"] >= by["two_layer"]["calls"] >= by["two_layer"]["stood"] > 0 and by["label"]["comparisons"] >= by["label"]["calls"]
+
+
 def test_text_labels_are_whole(spark):
     """Texts that differ behind character 40 are different labels, in HTML and in XML."""
     a, b = "x" * 60 + " one", "x" * 60 + " two"

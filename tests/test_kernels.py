@@ -75,6 +75,60 @@ def test_within_agrees_on_larger_trees():
         assert D.ted_within(a, b, 5) == (true if true <= 5 else None)
 
 
+def test_large_trees_by_the_heavy_and_the_banded_kernel():
+    """520 nodes: two kernels that share nothing agree; chains and stars of 5,000 nodes take the band's time and memory."""
+    r = random.Random(5)
+    a = random_tree(520, r)
+    b = T.apply_edits(*a, [random_edit(a, r)])
+    for _ in range(4):
+        b = T.apply_edits(*b, [random_edit(b, r)])
+    found = D.ted_within(a, b, 6)
+    assert found is not None and 0 < found <= 5 and D.ted_heavy(a, b) == found
+    labels = [r.choice("abc") for _ in range(5000)]
+    for parent in ([-1, *range(4999)], [-1] + [0] * 4999):
+        tree = labels, parent
+        other = T.apply_edits(*tree, [("rename", 77, "x"), ("delete", 4000)])
+        assert D.ted_within(tree, other, 3) == 2 and D.ted_within(tree, other, 1) is None
+
+
+def test_the_shape_decides_the_decomposition():
+    left = T.parse_bracket("a(" * 60 + "b" + ",c)" * 60)
+    right = T.mirrored(*left)
+    zigzag = ["x"] * 121, [-1] + [i - 1 if i % 2 else i - 2 for i in range(1, 121)]
+    chosen = {name: D.strategy(D.Sides(*a), D.Sides(*b)) for name, a, b in (("left", left, left), ("right", right, right), ("mixed", left, right), ("zigzag", zigzag, T.mirrored(*zigzag)))}
+    assert {chosen["left"], chosen["right"]} == {"left", "right"}
+    for a, b in ((left, right), (zigzag, T.mirrored(*zigzag)), (left, zigzag)):
+        assert D.ted_hybrid(a, b) == D.ted_heavy(a, b) == D.ted_heavy(b, a) == D.ted_left(a, b)
+    assert D.strategy(D.Sides(["x"] * 601, [-1] + [i - 1 if i % 2 else i - 2 for i in range(1, 601)]), D.Sides(*T.mirrored(["x"] * 601, [-1] + [i - 1 if i % 2 else i - 2 for i in range(1, 601)]))) == "heavy"
+
+
+def test_forests_hold_the_shapes_of_their_trees():
+    import numpy as np
+    import pyarrow as pa
+
+    from grovejoin.functions.forest import Forest
+
+    r = random.Random(6)
+    trees = [random_tree(r.randint(1, 30), r) for _ in range(80)] + [(["a"] * 300, [-1, *range(299)]), (["a"] * 300, [-1] + [0] * 299)]
+    f = Forest(pa.array(range(len(trees))), pa.array([t[0] for t in trees]), pa.array([t[1] for t in trees], pa.list_(pa.int32())))
+    local = lambda pointer: np.where(pointer >= 0, pointer - f.base, -1)
+    shapes = [T.Shape(*t) for t in trees]
+    for got, want in ((local(f.lc), "lc"), (local(f.rs), "rs"), (f.inc, "inc"), (f.depth, "depth"), (f.size, "size")):
+        assert got.tolist() == [x for s in shapes for x in getattr(s, want)]
+    assert f.general_postorder.tolist() == [x for s in shapes for x in T.general_postorder(s)]
+    assert all((f.hash[i] == f.hash[j]) == (x == y) for i, x in enumerate("".join("".join(t[0]) for t in trees[:3])) for j, y in enumerate("".join("".join(t[0]) for t in trees[:3])))
+
+
+def test_pieces_stand_alike_read_from_codes_and_from_the_tree():
+    r = random.Random(7)
+    for _ in range(150):
+        a, b = T.Shape(*random_tree(r.randint(5, 14), r, "ab")), T.Shape(*random_tree(r.randint(3, 14), r, "ab"))
+        cuts = C.cut_tree(a, 3)
+        for p in C.pieces_of(a, cuts):
+            for node in range(b.n):
+                assert C.piece_matches(p.codes, p.stubs, b, node) == C.piece_stands(a, set(cuts), p.root, b, node)
+
+
 def test_triangle_inequality():
     r = random.Random(3)
     for _ in range(100):
