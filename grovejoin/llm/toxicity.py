@@ -32,7 +32,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 THRESHOLD = 0.7
-WINDOW, STRIDE = 24, 16
+#: Neighbouring windows share three quarters of their words.
+WINDOW, STRIDE = 24, 6
 HIDDEN, POOL, WORD_DIM, CHAR_DIM = 8, 4, 6, 6
 INPUTS = WORD_DIM + CHAR_DIM + 3
 #: Hash buckets of trigrams and of 5-character runs.

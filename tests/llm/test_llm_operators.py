@@ -291,6 +291,37 @@ def test_gradients_are_those_of_the_loss():
         assert abs((up - down) / 2e-4 - g[name][spot]) < 1e-3 * max(1, abs(g[name][spot])), name
 
 
+def test_windows_overlap_and_the_scorer_equals_the_plain_network():
+    """Every two words less than 18 apart share a window; scores of the fast path are those of a step-by-step network over each window."""
+    for n in (0, 1, 24, 25, 100, 1000):
+        first = toxicity.windows(n)
+        assert first[0] == 0 and (np.diff(first) == toxicity.STRIDE).all() and first[-1] + toxicity.WINDOW >= n
+        if n:
+            ends = first + toxicity.WINDOW
+            assert all(((first <= a) & (ends > min(a + 17, n - 1))).any() for a in range(n))
+    rng = np.random.default_rng(1)
+    vocabulary = {f"w{k}": k + 1 for k in range(50)}
+    net = toxicity.Network(vocabulary, rng.normal(size=51), rng.normal(size=toxicity.RUNS))
+    h = toxicity.HIDDEN
+    sigmoid = lambda x: 1 / (1 + np.exp(-x))
+    texts = [[f"w{k}" for k in rng.integers(0, 70, n)] for n in (0, 3, 24, 61)]
+    for text, got in zip(texts, toxicity.Scorer(net).window_scores(texts), strict=True):
+        for f, score in zip(toxicity.windows(len(text)), got, strict=True):
+            part = text[f : f + toxicity.WINDOW]
+            states = np.zeros((len(part), 2 * h))
+            x = net.inputs(net.lookup(part)) if part else np.zeros((0, toxicity.INPUTS))
+            for d, order, at in (("f", range(len(part)), 0), ("b", range(len(part) - 1, -1, -1), h)):
+                now = np.zeros(h)
+                for k in order:
+                    w, s = x[k] @ net.p[f"wx{d}"] + net.p[f"b{d}"], now @ net.p[f"wh{d}"]
+                    r, z = sigmoid(w[:h] + s[:h]), sigmoid(w[h : 2 * h] + s[h : 2 * h])
+                    now = (1 - z) * np.tanh(w[2 * h :] + r * s[2 * h :]) + z * now
+                    states[k, at : at + h] = now
+            weight = np.exp(np.tanh(states @ net.p["wa"]) @ net.p["va"])
+            pooled = (weight / max(weight.sum(), 1e-9)) @ states if part else np.zeros(2 * h)
+            assert abs(sigmoid(pooled @ net.p["wo"] + net.p["bo"][0]) - score) < 1e-4
+
+
 def test_toxicity_learns_held_out_rows_and_bears_anything(spark, odd, none):
     rng, plain = random.Random(3), [f"w{k}" for k in range(300)]
     rows, labels = [], []
