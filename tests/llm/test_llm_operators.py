@@ -366,6 +366,72 @@ def test_media_round_trip_and_resync(spark, odd, none):
     assert media.parse_media(bytes(kept["media"])).offsets == kept["seek_offsets"]
 
 
+def test_media_columns_against_plain_calculation(spark, docs, odd):
+    """The registered query's columns told again from the texts alone."""
+    got = sorted((str(r["doc_id"]), r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"], r["duration_numerator"] * 16000 // r["duration_denominator"]) for r in queries.op6_mpeg_frames(spark, TINY).collect())
+    more = [(str(r["doc_id"]), r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"], r["duration_numerator"] * 16000 // r["duration_denominator"]) for r in media.media_features(odd).collect()]
+    for found, table in ((got, docs), (sorted(more), odd)):
+        want = []
+        for r in table.select("doc_id", "text").collect():
+            raw = (r["text"] or "").encode()
+            units = max(1, (len(raw) + 575) // 576)
+            payload = raw + b"\xff" * (units * 576 - len(raw))
+            want.append((str(r["doc_id"]), len(raw), len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-32:]), 576 * units))
+        assert found == sorted(want)
+    for r in media.media_column(docs.limit(20)).join(docs, "doc_id").join(media.media_features(docs).select("doc_id", "media_bytes", "media_sha256"), "doc_id").collect():
+        assert len(r["media"]) == r["media_bytes"] and hashlib.sha256(r["media"]).hexdigest() == r["media_sha256"]
+
+
+def framed(head, body, size):
+    """A protected frame with its checksum set right."""
+    frame = media.parse_header(head)
+    covered = media.protected_bits(body, frame)
+    return (head + media.crc16(head[2:] + body, 16 + covered).to_bytes(2, "big") + body).ljust(size, b"\0")
+
+
+def test_other_layers_tables_and_tags_are_read():
+    assert media.crc16(b"123456789", 72) == media.crc16(b"123456789")
+    value = 0xFFFF
+    for bit in [int(x) for x in f"{0xA5C31F:024b}"][:19]:  # the register bit by bit
+        value = (value << 1 ^ 0x8005 * (value >> 15 ^ bit)) & 0xFFFF
+    assert media.crc16(bytes([0xA5, 0xC3, 0x1F]), 19) == value
+    # layer I at 128 kbit/s and 44.1 kHz, layer II at 192 kbit/s stereo, joint stereo with a bound of 8
+    for head, bits in ((bytes([0xFF, 0xFE, 0x40, 0x00]), 256), (bytes([0xFF, 0xFE, 0x40, 0xC0]), 128), (bytes([0xFF, 0xFE, 0x40, 0x50]), 4 * (16 + 24)), (bytes([0xFF, 0xFC, 0xA0, 0x00]), 2 * (44 + 36 + 14))):
+        frame = media.parse_header(head)
+        assert frame.protected and media.protected_bits(bytes(64), frame) == bits
+        one = framed(head, bytes(range(64)), frame.size)
+        found = media.parse_media(one * 4)
+        assert len(found.frames) == 4 and found.bad_checksums == 0 and found.seconds == Fraction(4 * frame.samples, frame.rate)
+        for spoiled in (4, 7):
+            hurt = bytearray(one * 4)
+            hurt[2 * frame.size + spoiled] ^= 0x10
+            again = media.parse_media(bytes(hurt))
+            assert len(again.frames) == 3 and again.bad_checksums >= 1
+    # with every allocation filled a layer II frame has a selector for each
+    stereo = media.parse_header(bytes([0xFF, 0xFC, 0xA0, 0x00]))
+    assert media.protected_bits(b"\xff" * 64, stereo) == 2 * (44 + 36 + 14) + 2 * 60
+    # free format: no bitrate, frames of 300 bytes, one padded
+    free = bytes([0xFF, 0xFB, 0x00, 0xC0])
+    body = b"".join((free[:2] + bytes([2 * (k == 2)]) + free[3:]).ljust(300 + (k == 2), b"\1") for k in range(5))
+    found = media.parse_media(body)
+    assert found.offsets == [0, 300, 600, 901, 1201] and found.skipped == 0
+    # the second kind of table
+    head = bytes([0xFF, 0xFB, 0x90, 0x00])
+    table = b"VBRI" + b"".join(n.to_bytes(s, "big") for n, s in ((1, 2), (0, 2), (75, 2), (4170, 4), (9, 4), (3, 2), (2, 2), (2, 2), (3, 2), (600, 2), (625, 2), (700, 2)))
+    data = (head + bytes(32) + table).ljust(417, b"\0") + head.ljust(417, b"\0") * 9
+    assert media.parse_media(data).table == {"quality": 75, "bytes": 4170, "frames": 9, "frames_a_step": 3, "steps": [1200, 1250, 1400]}
+    # tags: 2.2, 2.3 unsynchronised with UTF-16, and the old one at the end
+    old = b"TAG" + b"a title".ljust(30, b"\0") + b"someone".ljust(30, b" ") + bytes(30) + b"1999" + b"hello".ljust(28, b"\0") + b"\0\7" + b"\x11"
+    v22 = b"TT2" + (6).to_bytes(3, "big") + b"\0title"
+    tag22 = b"ID3\2\0\0" + media._syncsafe(len(v22)) + v22
+    found = media.parse_media(tag22 + head.ljust(417, b"\0") * 3 + old)
+    assert found.tags == {"TT2": "title", "title": "a title", "artist": "someone", "year": "1999", "comment": "hello", "track": "7", "genre": "17"} and len(found.frames) == 3
+    value = b"\1" + "ÿé".encode("utf-16")
+    v23 = b"TPE1" + len(value).to_bytes(4, "big") + b"\0\0" + value
+    raw = v23.replace(b"\xff", b"\xff\0")
+    assert media.read_tag(b"ID3\3\0\x80" + media._syncsafe(len(raw)) + raw) == ({"TPE1": "ÿé"}, 10 + len(raw))
+
+
 # 7 quality
 
 
