@@ -13,8 +13,11 @@ file of byte-pair type it's a segmentation into the same pieces that decodes to
 always the one that merges give.
 
 The piece table is broadcast: the model file bounds it (TABLE_ROWS), which is checked. Words longer than
-FOLD_CHARS, of which the fold would be quadratic, are segmented by the same rule in linear time by a
-Python function.
+FOLD_CHARS go the same way with smaller steps: they are told by a number instead of themselves, their lattice is
+exploded from chunks of CHUNK_CHARS that overlap by a piece's length, and the fold runs in two levels, over blocks of
+BLOCK places and over the edges of each. Spark copies a fold's whole state at every step; the state within a block holds the
+scores of the last few places and the block's best edges as text, that between blocks one text, so no step grows with the word
+but for a plain copy of that text once a block.
 
 Defined results: null and empty texts have no words; equal words are encoded once and counted; an empty
 table gives an empty result; extra columns are ignored.
@@ -34,6 +37,9 @@ from .common import durable
 SPACE = "▁"
 UNKNOWN_PENALTY = 10.0
 TABLE_ROWS, FOLD_CHARS, ROWS_A_TASK = 1_000_000, 400, 40_000
+CHUNK_CHARS, BLOCK = 64, 512
+#: Characters that tell a place's best edge: its length (00: no piece) and the piece's id, or the character's UTF-8 bytes, in hexadecimal.
+ENTRY = 10
 
 
 def load_pieces(model_file: str) -> list[tuple[int, str, float, bool]]:
@@ -172,31 +178,101 @@ def encode_words(words: DataFrame, pieces: Pieces) -> DataFrame:
     with_bytes = F.flatten(F.transform("path", lambda e: F.when(e["id"] >= 0, F.array(e["id"])).otherwise(as_bytes(e))))
     ids = F.when(F.exists("path", lambda e: e["id"] < 0), with_bytes).otherwise(known)
     folded = path.select("word", "occurrences", ids.alias("ids"))
-
-    def segmented(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            got = [pieces.best(w) for w in batch.column(0).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(got, pa.list_(pa.int32()))], names=["word", "occurrences", "ids"])
-
-    long = words.filter(F.length("word") > FOLD_CHARS).select("word", "occurrences").mapInArrow(segmented, "word string, occurrences long, ids array<int>")
-    return folded.unionByName(long)
+    numbered = _numbered(words.filter(F.length("word") > FOLD_CHARS))
+    return folded.unionByName(numbered.join(_long_ids(numbered, pieces), "number").select("word", "occurrences", "ids"))
+
+
+def _numbered(words: DataFrame) -> DataFrame:
+    """The rows of words with a number of their own, written so that it stays theirs."""
+    return durable(words.withColumn("number", F.monotonically_increasing_id()), "long-words")
+
+
+def _long_ids(numbered: DataFrame, pieces: Pieces) -> DataFrame:
+    """number, ids of long words (number, word): the lattice by chunks, the fold in blocks; the same scores and ties as for short ones."""
+    span = pieces.longest
+    chunks = F.regexp_extract_all("word", F.lit(f"(?s).{{1,{CHUNK_CHARS}}}"), F.lit(0))
+    behind = numbered.select("number", chunks.alias("chunks"))
+    overlapped = F.transform("chunks", lambda c, k: F.struct(c.alias("own"), F.concat(c, F.substring(F.coalesce(F.get(F.col("chunks"), k + 1), F.lit("")), 1, span - 1)).alias("text")))
+    cut = behind.select("number", F.posexplode(overlapped).alias("k", "chunk")).select("number", (F.col("k") * CHUNK_CHARS).alias("base"), F.col("chunk.text").alias("text"), F.length("chunk.own").alias("own"))
+    places = cut.select("number", "base", "text", F.explode(F.sequence(F.lit(0), F.col("own") - 1)).alias("at"))
+    parts = places.select("number", (F.col("base") + F.col("at")).alias("from"), F.explode(F.sequence(F.lit(1), F.least(F.length("text") - F.col("at"), F.lit(span)))).alias("chars"), "at", "text")
+    parts = parts.select("number", "from", (F.col("from") + F.col("chars")).alias("to"), F.expr("substring(text, at + 1, chars)").alias("part"))
+    table = F.broadcast(pieces.table(numbered.sparkSession))
+    joined = parts.join(table, parts["part"] == table["piece"], "left").filter(F.col("id").isNotNull() | (F.col("to") == F.col("from") + 1))
+    told = F.when(F.col("id").isNull(), F.concat(F.lit("00"), F.rpad(F.hex(F.encode("part", "UTF-8")), 8, " "))).otherwise(F.concat(F.lpad(F.hex(F.col("to") - F.col("from")), 2, "0"), F.lpad(F.hex("id"), 8, "0")))
+    edge = F.struct("to", "from", F.coalesce("score", F.lit(pieces.unknown)).alias("score"), told.alias("told"))
+    blocks = joined.groupBy("number", F.floor((F.col("to") - 1) / BLOCK).alias("block")).agg(F.sort_array(F.collect_list(edge)).alias("edges"))
+    grouped = blocks.groupBy("number").agg(F.sort_array(F.collect_list(F.struct("block", "edges"))).alias("blocks"))
+
+    def within(recent: Column, edges: Column) -> Column:
+        """recent: scores of the last places up to the block. at: the place that edges lead to now; it's closed when the next one begins."""
+        first = F.struct(F.lit(-1).alias("at"), F.lit(0.0).alias("score"), F.lit("").alias("told"), recent.alias("recent"), F.lit("").alias("done"))
+
+        def closed(s: Column) -> tuple[Column, Column]:
+            kept = F.concat(s["recent"], F.array(s["score"]))
+            return F.when(F.size(kept) > span, F.slice(kept, 2, span)).otherwise(kept), F.concat(s["done"], s["told"])
+
+        def fold(s: Column, e: Column) -> Column:
+            moved = (e["to"] != s["at"]) & (s["at"] >= 0)
+            scores, done = (F.when(moved, c).otherwise(s[n]) for c, n in zip(closed(s), ("recent", "done"), strict=True))
+            mine = F.get(scores, F.size(scores) - (e["to"] - e["from"])) + e["score"]
+            # edges into a place come by rising start: only a better score replaces an earlier, longer piece
+            better = (e["to"] != s["at"]) | (mine > s["score"])
+            return F.struct(e["to"].alias("at"), F.when(better, mine).otherwise(s["score"]).alias("score"), F.when(better, e["told"]).otherwise(s["told"]).alias("told"), scores.alias("recent"), done.alias("done"))
+
+        return F.aggregate(edges, first, fold, lambda s: F.struct(closed(s)[0].alias("recent"), closed(s)[1].alias("done")))
+
+    def over(s: Column, b: Column) -> Column:
+        got = within(s["recent"], b["edges"])
+        return F.struct(got["recent"].alias("recent"), F.concat(s["done"], got["done"]).alias("done"))
+
+    start = F.struct(F.array(F.lit(0.0)).alias("recent"), F.lit("").alias("done"))
+    cut_again = lambda text: F.regexp_extract_all(text, F.lit(f".{{1,{ENTRY * BLOCK}}}"), F.lit(0))
+    best = durable(grouped.select("number", cut_again(F.aggregate("blocks", start, over, lambda s: s["done"])).alias("best")), "long-best")
+
+    # back from the last place, a block at a time; at: places that are left
+    def back(b: Column) -> Column:
+        mine = F.get(F.col("best"), b)
+
+        def step(s: Column, _: Column) -> Column:
+            entry = F.substring(mine, (s["at"] - b * BLOCK - 1) * ENTRY + 1, F.lit(ENTRY))
+            length = F.greatest(F.lit(1), F.conv(F.substring(entry, 1, 2), 16, 10).cast("int"))
+            return F.when(s["at"] > b * BLOCK, F.struct((s["at"] - length).alias("at"), F.concat(F.substring(entry, 1, ENTRY), s["path"]).alias("path"))).otherwise(s)
+
+        return step
+
+    def block_back(s: Column, b: Column) -> Column:
+        got = F.aggregate(F.sequence(F.lit(1), F.lit(BLOCK)), F.struct(s["at"].alias("at"), F.lit("").alias("path")), back(b))
+        return F.struct(got["at"].alias("at"), F.concat(got["path"], s["path"]).alias("path"))
+
+    last = F.size("best") - 1
+    places = (last * BLOCK + F.floor(F.length(F.get("best", last)) / ENTRY)).cast("int")
+    walk = F.aggregate(F.sequence(last, F.lit(0), F.lit(-1)), F.struct(places.alias("at"), F.lit("").alias("path")), block_back, lambda s: s["path"])
+    path = durable(best.select("number", F.regexp_extract_all(walk, F.lit(f".{{{ENTRY}}}"), F.lit(0)).alias("path")), "long-path")
+    byte_ids = F.array(*[F.lit(pieces.byte_ids.get(b, 0)) for b in range(256)])
+    as_bytes = lambda e: F.transform(F.regexp_extract_all(F.substring(e, 3, 8), F.lit("([0-9A-F]{2})"), F.lit(1)), lambda h: F.get(byte_ids, F.conv(h, 16, 10).cast("int")))
+    return path.select("number", F.flatten(F.transform("path", lambda e: F.when(F.substring(e, 1, 2) == "00", as_bytes(e)).otherwise(F.array(F.conv(F.substring(e, 3, 8), 16, 10).cast("int"))))).alias("ids"))
 
 
 def decode_words(encoded: DataFrame, pieces: Pieces) -> DataFrame:
     """encoded and decoded: the text that the ids stand for (words begin with their spaces)."""
     table = F.broadcast(pieces.byte_table(encoded.sparkSession))
-    each = encoded.select("*", F.posexplode("ids").alias("place", "one"))
-    joined = each.join(table, each["one"] == table["id"]).drop("one", "id")
     keys = encoded.columns
-    back = joined.groupBy("word").agg(*[F.first(c).alias(c) for c in keys if c != "word"], F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("place", "hex"))), lambda x: x["hex"]), "").alias("hex"))
-    return back.select(*keys, F.decode(F.unhex("hex"), "UTF-8").alias("decoded"))
+    spelled = F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("place", "hex"))), lambda x: x["hex"]), "")
+    each = encoded.filter(F.length("word") <= FOLD_CHARS).select("*", F.posexplode("ids").alias("place", "one"))
+    back = each.join(table, each["one"] == table["id"]).drop("one", "id").groupBy("word").agg(*[F.first(c).alias(c) for c in keys if c != "word"], spelled.alias("hex"))
+    # long words go by number, so that not every id carries its word
+    numbered = _numbered(encoded.filter(F.length("word") > FOLD_CHARS))
+    one = numbered.select("number", F.posexplode("ids").alias("place", "one"))
+    long = one.join(table, one["one"] == table["id"]).groupBy("number").agg(spelled.alias("hex")).join(numbered, "number").select(*keys, "hex")
+    return back.select(*keys, "hex").unionByName(long).select(*keys, F.decode(F.unhex("hex"), "UTF-8").alias("decoded"))
 
 
 def encode_vocabulary(docs: DataFrame, model_file: str) -> DataFrame:
     """Every distinct word of docs: word, occurrences, ids, decoded."""
     pieces = Pieces(load_pieces(model_file))
     words = durable(distinct_words(docs, pieces), "words")
-    return decode_words(encode_words(words, pieces), pieces)
+    return decode_words(durable(encode_words(words, pieces), "encoded"), pieces)
 
 
 def _document_ids(docs: DataFrame, pieces: Pieces) -> DataFrame:
