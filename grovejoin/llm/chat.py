@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 TURN, BODY, END = "<|turn|>", "<|body|>", "<|end|>"
-#: Numbers held before a block of a fold is closed.
+#: Numbers that a fold holds at once.
 BLOCK = 256
 _CONTROL = r"(\\|<(?=\||/?s>)|\[(?=/?INST\]))"
 
@@ -62,18 +62,20 @@ def render(conversations: DataFrame, trainable: str = "assistant") -> DataFrame:
 
 
 def running_starts(lengths: Column) -> Column:
-    """Sums of the lengths in front of each, in one fold. What is done is held in blocks, so an addition copies BLOCK numbers, not all."""
+    """Sums of the lengths in front of each, added up block by block: Spark copies a fold's whole state at every step, so no state holds more than BLOCK sums or one entry per block."""
     none = F.array().cast("array<int>")
-    start = F.struct(F.lit(0).alias("next"), none.alias("block"), F.array().cast("array<array<int>>").alias("done"))
+    blocks = F.transform(F.sequence(F.lit(0), F.floor((F.size(lengths) - 1) / BLOCK).cast("int")), lambda k: F.slice(lengths, k * BLOCK + 1, BLOCK))
 
-    def add(s: Column, n: Column) -> Column:
-        full = F.size(s["block"]) >= BLOCK
-        return F.struct(
-            (s["next"] + n).alias("next"), F.concat(F.when(full, none).otherwise(s["block"]), F.array(s["next"])).alias("block"),
-            F.when(full, F.concat(s["done"], F.array(s["block"]))).otherwise(s["done"]).alias("done"),
-        )
+    def within(base: Column, block: Column) -> Column:
+        add = lambda s, n: F.struct((s["next"] + n).alias("next"), F.concat(s["held"], F.array(s["next"])).alias("held"))
+        return F.aggregate(block, F.struct(base.alias("next"), none.alias("held")), add)
 
-    return F.aggregate(lengths, start, add, lambda s: F.concat(F.flatten(s["done"]), s["block"]))
+    def step(s: Column, block: Column) -> Column:
+        told = within(s["next"], block)
+        return F.struct(told["next"].alias("next"), F.concat(s["done"], F.array(told["held"])).alias("done"))
+
+    start = F.struct(F.lit(0).alias("next"), F.array().cast("array<array<int>>").alias("done"))
+    return F.when(F.size(lengths) > 0, F.aggregate(blocks, start, step, lambda s: F.flatten(s["done"]))).otherwise(none)
 
 
 def expand(rendered: DataFrame) -> DataFrame:

@@ -231,6 +231,24 @@ def test_lattice_finds_the_best_path_and_decodes(spark, docs, odd, none):
     assert pieces.encode_vocabulary(none, file).count() == 0
 
 
+def test_long_words_are_folded_like_short_ones(spark):
+    """Words around the chunks' and blocks' borders and one of 60,000 characters, by the plain segmentation."""
+    import time
+
+    file = queries.tokenizer_file("piece_bpe_32k.model")
+    held = pieces.Pieces(pieces.load_pieces(file))
+    r = random.Random(8)
+    texts = ["".join(r.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(n)) for n in (399, 400, 401, 447, 448, 449, 512, 1030)]
+    texts += ["日本語x🙂" * 200, "internationalization" * 60, "a" * 1000, "".join(r.choice("etaoinshrdlu") for _ in range(60_000))]
+    table = spark.createDataFrame([(k, t) for k, t in enumerate(texts)] + [(50, texts[4])], "doc_id long, text string")
+    began = time.time()
+    got = {x["word"]: x for x in pieces.encode_vocabulary(table, file).collect()}
+    assert time.time() - began < 120 and set(got) >= {pieces.SPACE + t for t in texts[:8]}
+    for word, x in got.items():
+        assert x["ids"] == held.best(word) and x["decoded"] == word.replace(pieces.SPACE, " ")
+    assert got[pieces.SPACE + texts[4]]["occurrences"] == 2 and sum(len(w) > pieces.FOLD_CHARS for w in got) >= 9
+
+
 def test_documents_are_encoded_and_read_back(spark, docs, odd, none):
     """Per row: the ids of its words in order, by the plain segmentation, and a decoding that gives its text back."""
     import sentencepiece
