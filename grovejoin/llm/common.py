@@ -81,15 +81,6 @@ def spread_join(many: DataFrame, few: DataFrame, key: str, hot: DataFrame, salt:
     return dealt.join(copied, dealt[key].eqNullSafe(copied["_key"]) & (dealt["_part"] == copied["_to"])).drop("_key", "_part", "_to")
 
 
-def quantile_cuts(df: DataFrame, key: str, ranges: int) -> list[int]:
-    """At most ranges - 1 increasing cut points of a whole-number column; one pass with map-side sketches."""
-    if ranges < 2:
-        return []
-    wanted = [i / ranges for i in range(1, ranges)]
-    got = df.agg(F.percentile_approx(key, wanted, max(10_000, 20 * ranges)).alias("cuts")).first()
-    return sorted(set(got["cuts"] or []))
-
-
 def range_bucket(key: Column, cuts: list[int]) -> Column:
     """How many cuts lie at or below key, as a balanced tree of comparisons; null goes to 0."""
 

@@ -3,7 +3,8 @@
 The documents are ordered by (key, size, checksum). Ranges of the key get their byte and row totals;
 a running sum over these few totals gives each range its offset, and a window inside each range
 finishes the prefix sum. A document goes to the shard in which its middle byte falls, so each shard's
-size is off by at most about one document. Texts aren't moved: only (key, size, checksum) are shuffled.
+size is off by at most about one document. Texts aren't moved: only (key, size, checksum) are shuffled. A key that
+holds more than a range's rows gets ranges of its own, cut by size and checksum; so do null keys.
 
 Defined results: null text counts as empty (size 1, checksum 0); a null key sorts first; equal rows are
 interchangeable, so ties don't change what a shard holds; an empty table gives an empty result; other
@@ -12,10 +13,12 @@ columns of the input are ignored by shard_plan and kept by split_by_cuts.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from collections import Counter
+
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import durable, quantile_cuts, range_bucket
+from .common import durable, range_bucket
 
 #: Ranges of the key: at least RANGES, and more where a range would pass RANGE_ROWS rows, up to MOST_RANGES.
 RANGES, RANGE_ROWS, MOST_RANGES = 256, 2_000_000, 4096
@@ -31,12 +34,33 @@ def sized(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame
     )
 
 
+def ordered_ranges(slim: DataFrame, ranges: int) -> Column:
+    """A number for each row of a table made by sized(), rising with (doc_id, size, text_crc32): rows of a range share it, and no range holds much more than its part but of rows that are equal."""
+    wanted = [k / ranges for k in range(1, ranges)]
+    total, nulls, got = slim.agg(F.count(F.lit(1)), F.count_if(F.col("doc_id").isNull()), F.percentile_approx("doc_id", wanted or [0.5], max(10_000, 20 * ranges))).first()
+    got = got or []
+    hot: dict[int | None, int] = {v: n for v, n in Counter(got).items() if n > 1}
+    cuts = sorted(set(got) | {v + 1 for v in hot})
+    if nulls and total and nulls * ranges // total > 1:
+        hot[None] = nulls * ranges // total
+    sub = F.lit(0)
+    if hot:  # a key is listed for each of its ranges, so `ranges` entries at most
+        spot = F.col("size") * (1 << 32) + F.col("text_crc32")
+        keys = [v for v in hot if v is not None]
+        mine = F.col("doc_id").isin(keys) | (F.col("doc_id").isNull() if None in hot else F.lit(False))
+        parts = max(hot.values()) + 1
+        found = slim.filter(mine).groupBy("doc_id").agg(F.percentile_approx(spot, [k / parts for k in range(1, parts)], max(10_000, 20 * parts)).alias("cuts")).collect()
+        for r in found:
+            sub = F.when(F.col("doc_id").eqNullSafe(F.lit(r["doc_id"]).cast("long")), range_bucket(spot, sorted(set(r["cuts"])))).otherwise(sub)
+    return F.when(F.col("doc_id").isNull(), F.lit(0)).otherwise(range_bucket(F.col("doc_id"), cuts) + 1).cast("long") * (1 << 20) + sub
+
+
 def shard_plan(slim: DataFrame, n_shards: int = 8, ranges: int | None = None) -> DataFrame:
     """doc_id, size, text_crc32, shard, slot for a table made by sized(); slim should be a written table, as it is read several times."""
     if n_shards < 1:
         raise ValueError("n_shards must be 1 or more")
     ranges = ranges or max(RANGES, min(MOST_RANGES, slim.count() // RANGE_ROWS))
-    placed = slim.withColumn("bucket", range_bucket(F.col("doc_id"), quantile_cuts(slim, "doc_id", ranges)))
+    placed = slim.withColumn("bucket", ordered_ranges(slim, ranges))
     totals = placed.groupBy("bucket").agg(F.sum("size").alias("bytes"), F.count(F.lit(1)).alias("rows"))
     before = Window.orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     everything = Window.orderBy("bucket").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)

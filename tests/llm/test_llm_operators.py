@@ -659,7 +659,11 @@ def test_wrong_contexts_change_the_digest(spark):
 
 
 def test_shards_are_contiguous_and_even(spark, docs, odd, none):
-    for table, n in ((docs, 8), (odd, 3), (docs, 1)):
+    # a key and null that hold a third of all rows each
+    hot = spark.createDataFrame([(5 if k % 3 == 0 else None if k % 3 == 1 else k, "x" * (k * 7 % 50), "en", "a", 1) for k in range(600)], DOC)
+    ranges = sharding.sized(hot).withColumn("at", sharding.ordered_ranges(sharding.sized(hot), 16)).groupBy("at").count().collect()
+    assert max(r["count"] for r in ranges) <= 2 * 600 // 16
+    for table, n in ((docs, 8), (odd, 3), (docs, 1), (hot, 4)):
         got = sharding.shard_documents(table, n, ranges=16).collect()
         order = sorted(got, key=lambda r: (r["doc_id"] is not None, r["doc_id"] or 0, r["size"], r["text_crc32"]))
         assert [(r["size"], r["text_crc32"]) for r in order] == [(s, c) for _, s, c in sorted(((r["doc_id"] is not None, r["doc_id"] or 0), len((r["text"] or "").encode()) + 1, zlib.crc32((r["text"] or "").encode())) for r in table.collect())]
