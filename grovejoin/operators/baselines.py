@@ -2,14 +2,14 @@
 
 from __future__ import annotations
 
-from collections import Counter
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from grovejoin.functions.distance import branches
+from grovejoin.functions.forest import NO_LABEL, Forest, twig_keys
 from grovejoin.functions.trees import Shape, general_postorder
 
 from .index import size_pairs
@@ -61,28 +61,32 @@ def string_join(trees: DataFrame, tau: int, orders: tuple[str, ...] = ("pre", "p
 
 
 def branch_rows(trees: DataFrame, transform: str = "siblings") -> DataFrame:
-    """tree_id, n, branch (hash), cnt: the bag of one-level twigs of the left-child/right-sibling form, or of trees that are binary already."""
+    """tree_id, n, branch (hash), cnt: the bag of one-level twigs of the left-child/right-sibling form, or of trees that are binary already; narrow."""
     if transform not in ("siblings", "binary"):
         raise ValueError("transform is siblings or binary")
-    arrow = pa.schema([("tree_id", pa.int64()), ("n", pa.int32()), ("branch", pa.string()), ("cnt", pa.int32())])
-
-    def binary(shape: Shape) -> list[tuple]:
-        kids = shape.children()
-        if any(len(k) > 2 for k in kids):
-            raise ValueError("a node has more than two children")
-        return [(shape.label[i], *([shape.label[c] for c in kids[i]] + [None, None])[:2]) for i in range(shape.n)]
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out = []
-            for tree_id, label, parent in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                shape = Shape(label, parent)
-                for b, cnt in Counter(branches(shape) if transform == "siblings" else binary(shape)).items():
-                    out.append({"tree_id": tree_id, "n": shape.n, "branch": repr(b), "cnt": cnt})
-            yield pa.RecordBatch.from_pylist(out, arrow)
-
-    spelled = trees.select("tree_id", "label", "parent").mapInArrow(rows, "tree_id long, n int, branch string, cnt int")
-    return spelled.withColumn("branch", F.xxhash64("branch"))
+            if not batch.num_rows:
+                continue
+            f = Forest(batch.column(0), batch.column(1), batch.column(2))
+            if transform == "siblings":
+                left, right = f.lc, f.rs
+            else:
+                left, right = f.lc, f.follow(f.lc, f.rs)
+                if (f.follow(right, f.rs) >= 0).any():
+                    raise ValueError("a node has more than two children")
+            branch = twig_keys(np.zeros(len(f.node), np.int64), f.hash, f.of(left, f.hash, NO_LABEL), f.of(right, f.hash, NO_LABEL))
+            order = np.lexsort((branch, f.tree))
+            first = np.ones(len(order), bool)
+            first[1:] = (branch[order[1:]] != branch[order[:-1]]) | (f.tree[order[1:]] != f.tree[order[:-1]])
+            at = np.flatnonzero(first)
+            tree = f.tree[order[at]]
+            yield pa.RecordBatch.from_arrays([
+                pa.array(f.tree_id[tree], pa.int64()), pa.array(f.n[tree], pa.int32()), pa.array(branch[order[at]], pa.int64()), pa.array(np.diff(np.append(at, len(order))), pa.int32()),
+            ], names=["tree_id", "n", "branch", "cnt"])
+
+    return trees.select("tree_id", "label", "parent").mapInArrow(rows, "tree_id long, n int, branch long, cnt int")
 
 
 def branch_overlaps(trees: DataFrame, tau: int, transform: str = "siblings") -> DataFrame:

@@ -59,6 +59,21 @@ def test_baselines_and_two_tables_agree(orders, truth):
     assert both == truth
 
 
+def test_branch_bags_against_the_definition(spark, orders):
+    from collections import Counter
+
+    want = {r["tree_id"]: sorted(Counter(D.branches(T.Shape(r["label"], r["parent"]))).values()) for r in orders.collect()}
+    got = {}
+    for r in L.branch_rows(orders).collect():
+        got.setdefault(r["tree_id"], []).append(r["cnt"])
+    assert {k: sorted(v) for k, v in got.items()} == want
+    pair = made(spark, ["1(2,1(3))", "1(2(1,3))"])
+    common = {t: L.branch_overlaps(pair, 0, t).first() for t in ("siblings", "binary")}
+    assert {t: 8 - 2 * (r["common"] if r else 0) for t, r in common.items()} == {"siblings": 4, "binary": 6}
+    with pytest.raises(Exception, match="more than two children"):
+        L.branch_rows(made(spark, ["a(b,c,d)"]), "binary").collect()
+
+
 def test_distances_against_the_definition(orders, truth):
     held = {r["tree_id"]: (r["label"], r["parent"]) for r in orders.collect()}
     assert all(D.ted_left(held[a], held[b]) == d == D.ted_right(held[a], held[b]) for a, b, d in truth)
