@@ -16,7 +16,7 @@ def main() -> None:
     from pyspark.sql import SparkSession
 
     from grovejoin.operators import join, metrics
-    from grovejoin.plans import catalog
+    from grovejoin.plans import catalog, workloads
     from grovejoin.sources import builders as B
     from grovejoin.sources.synthetic import synthetic_trees
 
@@ -34,21 +34,26 @@ def main() -> None:
             measures[name] = {k: round(v, 3) if isinstance(v, float) else v for k, v in got.items()}
 
     sink = lambda df: df.write.format("noop").mode("overwrite").save()
-    trees = synthetic_trees(spark, 400).cache()
-    trees.count()
-    for tau in (1, 3):
-        for method in ("partition", "string", "branch"):
-            run(f"synthetic_{method}_t{tau}", lambda m=method, t=tau: metrics.timed(m, trees, t))
+    for size, taus, methods in ((2_000, (1, 3), ("partition", "string", "branch")), (10_000, (1, 3), ("partition", "string"))):
+        trees = synthetic_trees(spark, size).cache()
+        trees.count()
+        workloads.measured("partition", trees.limit(40), 1)  # the first run of a session starts the Python workers
+        for tau in taus:
+            for method in methods:
+                run(f"synthetic_{size}_{method}_t{tau}", lambda m=method, t=tau: workloads.measured(m, trees, t))  # noqa: B023
+            run(f"synthetic_{size}_partition_alone_t{tau}", lambda t=tau: metrics.timed("partition", trees, t))  # noqa: B023
+        trees.unpersist()
     documents = B.document_trees(spark, d).cache()
     documents.count()
-    run("documents_partition_t2", lambda: sink(join.partition_join(documents, 2, collapse=True, prefilters=("histogram",))))
-    for name in ("tree_stats_orders", "lcrs_orders", "equal_trees_orders", "asof_event_before_order", "running_sizes", "json_props_trees", "html_dom_nodes"):
+    run("documents_partition_t2", lambda: sink(join.partition_join(documents, 2, collapse=True, prefilters=("string",))))
+    documents.unpersist()
+    for name in ("tree_stats_orders", "lcrs_orders", "equal_trees_orders", "asof_event_before_order", "running_sizes", "json_props_trees", "html_dom_nodes", "funnel_by_method", "bracket_order_trees"):
         run(name, lambda n=name: sink(catalog.QUERIES[n](spark, d)))
     try:
         from grovejoin.llm import queries as corpus
     except ModuleNotFoundError:
         corpus = None
-    for name in ("op3_license_templates", "op6_mpeg_frames", "op7_line_frequency", "op9_prefix_targets", "op10_byte_shards") if corpus else ():
+    for name in ("op1_monotone_packing", "op3_license_templates", "op6_mpeg_frames", "op7_line_frequency", "op8_simhash_vantage", "op9_prefix_targets", "op10_byte_shards") if corpus else ():
         run(name, lambda n=name: sink(corpus.queries()[n](spark, d)))
     print(json.dumps({"metric": "total_seconds", "value": round(sum(seconds.values()), 2), "unit": "sec", "queries": seconds, "sf": os.path.basename(d.rstrip("/")).removeprefix("sf"), "measures": measures}))
 

@@ -222,7 +222,7 @@ _held("documents", B.document_trees, 2, L.string_join, collapse=True)
 _held("pages", B.page_trees, 2, L.string_join, collapse=True)
 _held("page_texts", lambda spark, d: B.page_trees(spark, d, "full"), 3, L.branch_join, select="anchored")
 _held("orders", B.order_trees, 1, L.string_join, prefilters=("string",))
-_held("parts", B.part_trees, 2, L.string_join, collapse=True)
+_held("parts", B.part_trees, 1, L.string_join, collapse=True)
 _held("synthetic", lambda spark, d: synthetic_trees(spark, 300, size=40, partitions=8), 3, L.exact_join, select="anchored")
 _held("synthetic_region", lambda spark, d: synthetic_trees(spark, 300, size=40, partitions=8, seed=1), 3, L.string_join, region=True, scheme="random")
 
