@@ -85,7 +85,7 @@ def binary_session_trees(spark: SparkSession, sf_dir: str, span: str = "week") -
 
 
 def _from_lists(df: DataFrame, build) -> DataFrame:
-    """Trees from (tree_id, value) rows by a function of the value; null values and None give no tree."""
+    """Trees from (tree_id, value) rows by a function of the value. Null values and None give no tree: there is nothing to read, and no shape that a missing text could have."""
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -161,6 +161,10 @@ def document_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _from_lists(_table(spark, sf_dir, "documents").select(F.col("doc_id").cast("long"), "text"), _document)
 
 
+#: A sentence of a conversation is labelled by its length, in steps of so many words.
+WORDS_A_STEP = 3
+
+
 def _conversation(turns: list[dict]) -> tuple[list[str], list[int]]:
     label, parent, up = ["conversation"], [-1], 0
     for turn in turns:
@@ -168,7 +172,7 @@ def _conversation(turns: list[dict]) -> tuple[list[str], list[int]]:
         parent.append(up)
         up = len(label) - 1
         for sentence in filter(None, (turn["text"] or "").replace("\n", ". ").split(". ")):
-            label.append(f"len{min(9, len(sentence.split()) // 3)}")
+            label.append(f"len{len(sentence.split()) // WORDS_A_STEP}")
             parent.append(up)
     return label, parent
 
