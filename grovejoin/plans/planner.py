@@ -41,8 +41,8 @@ def estimate(trees: DataFrame, tau: int, sample: float = 0.1, seed: int = 0) ->
     keys = with_probe_keys(probe_nodes(some)).groupBy("twig").count().agg(F.max("count"), F.sum("count")).first()
     pieces = cut_pieces(some.limit(1000), tau).agg(F.avg("size")).first()[0] or 0
     hottest = (keys[0] or 0) / max(1, keys[1] or 0)
-    weak = pieces < 4 or hottest > 0.05  # tiny pieces or boilerplate: cheap bounds pay before the exact distance
-    return Plan("grid" if exact > grid else "exact", "two_layer", bool(count) and distinct < 0.9 * count, ("histogram", "branch") if weak else (), trees.count(), window_pairs(trees, tau).first()[0], exact, grid, hottest)
+    weak = pieces < 4 or hottest > 0.05  # tiny pieces or boilerplate: rarer nodes are looked up, and a cheap bound pays before trees are joined on
+    return Plan("grid" if exact > grid else "exact", "anchored" if weak else "two_layer", bool(count) and distinct < 0.9 * count, ("string",) if weak else (), trees.count(), window_pairs(trees, tau).first()[0], exact, grid, hottest)
 
 
 def planned_join(trees: DataFrame, tau: int, sample: float = 0.1) -> DataFrame:
