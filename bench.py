@@ -16,7 +16,7 @@ def main() -> None:
     from pyspark.sql import SparkSession
 
     from grovejoin.operators import join, metrics
-    from grovejoin.plans import catalog, workloads
+    from grovejoin.plans import catalog, relations, workloads  # noqa: F401  relations adds its queries to the catalog
     from grovejoin.sources import builders as B
     from grovejoin.sources.synthetic import synthetic_trees
 
