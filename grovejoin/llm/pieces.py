@@ -259,11 +259,12 @@ def decode_words(encoded: DataFrame, pieces: Pieces) -> DataFrame:
     table = F.broadcast(pieces.byte_table(encoded.sparkSession))
     keys = encoded.columns
     spelled = F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("place", "hex"))), lambda x: x["hex"]), "")
-    each = encoded.filter(F.length("word") <= FOLD_CHARS).select("*", F.posexplode("ids").alias("place", "one"))
+    # the outer form: else Spark infers a filter on the array's size and folds every word once more for it
+    each = encoded.filter(F.length("word") <= FOLD_CHARS).select("*", F.posexplode_outer("ids").alias("place", "one"))
     back = each.join(table, each["one"] == table["id"]).drop("one", "id").groupBy("word").agg(*[F.first(c).alias(c) for c in keys if c != "word"], spelled.alias("hex"))
     # long words go by number, so that not every id carries its word
     numbered = _numbered(encoded.filter(F.length("word") > FOLD_CHARS))
-    one = numbered.select("number", F.posexplode("ids").alias("place", "one"))
+    one = numbered.select("number", F.posexplode_outer("ids").alias("place", "one"))
     long = one.join(table, one["one"] == table["id"]).groupBy("number").agg(spelled.alias("hex")).join(numbered, "number").select(*keys, "hex")
     return back.select(*keys, "hex").unionByName(long).select(*keys, F.decode(F.unhex("hex"), "UTF-8").alias("decoded"))
 
