@@ -53,3 +53,12 @@ def test_the_exact_join_makes_no_row_for_a_pair_that_is_far(spark):
     fast, plain = L.exact_join(trees, 2), L.exact_join(trees, 2, kernel="left")
     assert sorted(map(tuple, fast.collect())) == sorted(map(tuple, plain.collect()))
     assert "Join" not in fast._jdf.queryExecution().executedPlan().toString()
+
+
+def test_family_queries_read_the_customers(spark):
+    from grovejoin.sources.synthetic import customer_families
+
+    trees = customer_families(spark, TINY, 4)
+    assert "customer.parquet" in trees._jdf.queryExecution().toString()
+    assert trees.count() == 4 * spark.read.parquet(f"{TINY}/customer.parquet").select("c_nationkey").distinct().count()
+    assert catalog.QUERIES["decayed_family_recall"](spark, TINY).first().recall == 1.0
