@@ -62,3 +62,15 @@ def test_family_queries_read_the_customers(spark):
     assert "customer.parquet" in trees._jdf.queryExecution().toString()
     assert trees.count() == 4 * spark.read.parquet(f"{TINY}/customer.parquet").select("c_nationkey").distinct().count()
     assert catalog.QUERIES["decayed_family_recall"](spark, TINY).first().recall == 1.0
+
+
+def test_links_of_documents_count_their_pairs(spark):
+    from collections import Counter
+
+    from grovejoin.operators import join as J
+
+    rows = catalog.QUERIES["partition_join_documents_t2"](spark, TINY).collect()
+    pairs = J.partition_join(B.document_trees(spark, TINY), 2, prefilters=("string",)).collect()
+    degree = Counter(x for p in pairs for x in (p.left_id, p.right_id))
+    assert {r.tree_id: r.links for r in rows} == {r.tree_id: degree[r.tree_id] for r in rows}
+    assert len(rows) == B.document_trees(spark, TINY).count() and all(r.class_id <= r.tree_id for r in rows)
