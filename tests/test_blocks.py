@@ -74,3 +74,41 @@ def test_links_of_documents_count_their_pairs(spark):
     degree = Counter(x for p in pairs for x in (p.left_id, p.right_id))
     assert {r.tree_id: r.links for r in rows} == {r.tree_id: degree[r.tree_id] for r in rows}
     assert len(rows) == B.document_trees(spark, TINY).count() and all(r.class_id <= r.tree_id for r in rows)
+
+
+def test_pieces_of_many_spots_at_once_stand_where_single_ones_do():
+    import pyarrow as pa
+
+    from grovejoin.functions.cuts import cut_tree
+    from grovejoin.functions.trees import Shape
+    from grovejoin.operators.verify import _stands, stood_rows
+
+    rng = random.Random(5)
+    spot_type = pa.list_(pa.struct([(c, pa.int32()) for c in ("k", "root", "at", "node")]))
+    seen = set()
+    for _ in range(30):
+        n, m = rng.randint(3, 8), rng.randint(3, 9)
+        pa_, pb = _shape(n, rng), _shape(m, rng)
+        lefts, rights = ([Sides([rng.randrange(2) for _ in p], p) for _ in range(15)] for p in (pa_, pb))
+        cuts = sorted(cut_tree(Shape(*lefts[0].tree), 3, "balanced", 0, 0))
+        one, two = np.repeat(np.arange(15), 15), np.tile(np.arange(15), 15)
+        spots = [{"k": 3 - x, "root": r, "at": r, "node": y} for x, r in enumerate(cuts) for y in range(m)]
+        listed = [spots if rng.random() < 0.7 else rng.sample(spots, 2) for _ in one]
+        batch = pa.RecordBatch.from_arrays([pa.array(one), pa.array(two), pa.array(listed, spot_type), pa.array([cuts] * len(one), pa.list_(pa.int32()))], names=["a", "b", "spots", "cuts"])
+        for window in ("none", "repaired"):
+            rows = np.flatnonzero(np.arange(len(one)) % 7 > 0)
+            want = [r for r in rows.tolist() if any(_stands(lefts[one[r]].shape, lefts[one[r]].up, set(cuts), s, rights[two[r]].shape, rights[two[r]].up, 1, window) for s in listed[r])]
+            assert stood_rows(batch, rows, lefts, rights, one, two, 1, window, Coded()).tolist() == want
+            seen |= {0 < len(want) < len(rows)}
+    assert True in seen
+
+
+def test_a_funnel_takes_its_candidates_once(spark):
+    from grovejoin.operators import metrics as M
+
+    trees = B.session_chains(spark, TINY).limit(80).localCheckpoint()
+    for method in ("partition", "branch"):
+        got = M.funnel(method, trees, 1)
+        assert got._jdf.queryExecution().optimizedPlan().toString().count("MapInArrow") == 1  # the exact distances alone
+        first = got.first()
+        assert (first.candidates, first.results) == (M.method_candidates(method, trees, 1).count(), L.exact_join(trees, 1).count())
