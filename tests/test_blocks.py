@@ -112,3 +112,17 @@ def test_a_funnel_takes_its_candidates_once(spark):
         assert got._jdf.queryExecution().optimizedPlan().toString().count("MapInArrow") == 1  # the exact distances alone
         first = got.first()
         assert (first.candidates, first.results) == (M.method_candidates(method, trees, 1).count(), L.exact_join(trees, 1).count())
+
+
+def test_a_comparison_works_each_side_out_once(spark):
+    from grovejoin.plans.relations import _difference
+
+    truth = spark.createDataFrame([(1, 2, 0), (1, 3, 1), (1, 3, 1), (2, 3, 1)], "left_id long, right_id long, dist int")
+    found = spark.createDataFrame([(1, 2, 0), (1, 3, 1), (2, 3, 2)], "left_id long, right_id long, dist int")
+    row = _difference("x", truth, 1, found, truth).first()
+    assert (row.collection, row.tau, row.missing, row.extra) == ("x", 1, 2, 1)
+    none = _difference("x", truth, 1, found.limit(0), truth.limit(0)).first()
+    assert (none.missing, none.extra) == (0, 0)
+    trees = B.session_chains(spark, TINY)
+    plan = _difference("x", trees, 1, L.string_join(trees, 1), L.string_join(trees, 1))._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("levenshtein") == 2 * L.string_join(trees, 1)._jdf.queryExecution().optimizedPlan().toString().count("levenshtein")
