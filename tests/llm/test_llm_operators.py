@@ -715,3 +715,28 @@ def test_pipeline_keeps_what_each_stage_keeps(spark, docs):
     assert {r["doc_id"] for r in pieces_found.collect()} == {r["doc_id"] for r in now.collect()}
     cols, rows = rows_of(pieces_found.toPandas())
     assert len(rows) == pieces_found.count() and "ids_crc32" in cols
+
+
+def test_features_tell_all_that_was_read_back(monkeypatch):
+    import pytest
+
+    from grovejoin.llm import media
+
+    told = dict(x.split("=", 1) for x in media.describe("a" * 1500)["feature"].split(";")[1:])
+    assert (told["kbits"], told["protected"], told["tags"], told["table_frames"], told["table_bytes"]) == ("144", "3", "payload_bytes:1500", "3", str(4 * 648))
+    # payload bytes that spell a tag at its place before the end are no tag
+    tail = "x" * (576 - 71) + "TAG" + "y" * 68
+    data = media.encode_media(tail.encode())
+    assert data[-128:-125] == b"TAG" and media.parse_media(data).tags == {"payload_bytes": "576"}
+    assert media.parse_media(data + b"TAG" + b"a title".ljust(125, b"\0")).tags["title"] == "a title"
+    # a table whose points lead elsewhere is noticed
+    plain = media.encode_media
+
+    def wrong(raw):
+        data = bytearray(plain(raw))
+        data[data.index(b"Xing") + 16 + 50] ^= 1
+        return bytes(data)
+
+    monkeypatch.setattr(media, "encode_media", wrong)
+    with pytest.raises(ValueError, match="table"):
+        media.describe("a" * 1500)
