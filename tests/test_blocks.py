@@ -4,8 +4,9 @@ import random
 
 import numpy as np
 
+from grovejoin.functions import blocks
 from grovejoin.functions.blocks import Coded, Shapes, block_within, listed_distances
-from grovejoin.functions.distance import Sides, ted_left
+from grovejoin.functions.distance import Sides, sides_within, ted_left
 from grovejoin.operators import baselines as L
 from grovejoin.plans import catalog
 from grovejoin.sources import builders as B
@@ -126,3 +127,37 @@ def test_a_comparison_works_each_side_out_once(spark):
     trees = B.session_chains(spark, TINY)
     plan = _difference("x", trees, 1, L.string_join(trees, 1), L.string_join(trees, 1))._jdf.queryExecution().optimizedPlan().toString()
     assert plan.count("levenshtein") == 2 * L.string_join(trees, 1)._jdf.queryExecution().optimizedPlan().toString().count("levenshtein")
+
+
+def test_many_pairs_of_large_shapes_are_taken_together(monkeypatch):
+    rng = random.Random(8)
+    n = 120
+    for parent in ([-1, *range(n - 1)], [-1] + [0] * (n - 1)):
+        trees = [[rng.randrange(3) for _ in range(n)] for _ in range(5)]
+        trees += [[*t[:40], 9, *t[41:]] for t in trees] + [[*t[1:], t[0]] for t in trees]
+        sides = [Sides(t, parent) for t in trees]
+        one, two = (x.ravel() for x in np.indices((len(trees), len(trees))))
+        for tau in (1, 2):
+            want = [tau + 1 if (d := sides_within(sides[i], sides[j], tau)) is None else d for i, j in zip(one, two, strict=True)]
+            assert listed_distances(sides, sides, one, two, tau, Coded(), Shapes(), "within", lone=False).tolist() == want
+            monkeypatch.setattr(blocks, "PASS_BYTES", 5_000)
+            got = {(int(i), int(j)): int(d) for block in block_within(tuple(parent), np.array(trees), tuple(parent), np.array(trees), tau, Shapes()) for i, j, d in zip(*block, strict=True)}
+            assert got == {(int(i), int(j)): d for i, j, d in zip(one, two, want, strict=True) if d <= tau}
+            monkeypatch.undo()
+
+
+def test_label_counts_tell_only_far_trees():
+    rng = np.random.default_rng(5)
+    a, b = rng.integers(0, 3, (6, 7)), rng.integers(0, 3, (5, 6))
+    one, two = (x.ravel() for x in np.indices((6, 5)))
+    far = blocks.far_by_labels(a, one, b, two, 2)
+    assert far.any() and all(ted_left((a[i].tolist(), [-1, *range(6)]), (b[j].tolist(), [-1, *range(5)])) > 2 for i, j in zip(one[far], two[far], strict=True))
+
+
+def test_the_exact_join_of_long_chains_equals_another_kernel(spark):
+    rng = random.Random(2)
+    base = [rng.choice("ab") for _ in range(110)]
+    rows = [(k, 110, [*base[:k], "c", *base[k + 1 :]], list(range(-1, 109))) for k in range(0, 100, 9)] + [(200, 109, base[1:], list(range(-1, 108)))]
+    trees = spark.createDataFrame(rows, "tree_id long, n int, label array<string>, parent array<int>")
+    got = sorted(map(tuple, L.exact_join(trees, 2).collect()))
+    assert got and got == sorted((a[0], b[0], d) for a in rows for b in rows if a[0] < b[0] and (d := sides_within(Sides(*a[2:]), Sides(*b[2:]), 2)) is not None)
