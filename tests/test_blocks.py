@@ -1,12 +1,15 @@
 """Distances of many pairs at once, and trees that a query builds once."""
 
+import itertools
 import random
 
 import numpy as np
+import pyarrow as pa
 
 from grovejoin.functions import blocks
 from grovejoin.functions.blocks import Coded, Shapes, block_within, listed_distances
 from grovejoin.functions.distance import Sides, sides_within, ted_left
+from grovejoin.functions.runs import whole_runs
 from grovejoin.operators import baselines as L
 from grovejoin.plans import catalog
 from grovejoin.sources import builders as B
@@ -161,3 +164,26 @@ def test_the_exact_join_of_long_chains_equals_another_kernel(spark):
     trees = spark.createDataFrame(rows, "tree_id long, n int, label array<string>, parent array<int>")
     got = sorted(map(tuple, L.exact_join(trees, 2).collect()))
     assert got and got == sorted((a[0], b[0], d) for a in rows for b in rows if a[0] < b[0] and (d := sides_within(Sides(*a[2:]), Sides(*b[2:]), 2)) is not None)
+
+
+def test_a_run_of_equal_keys_is_never_torn():
+    rng = random.Random(6)
+    keys = sorted(rng.choices([2**60 + k for k in range(9)], k=60))
+    rows = pa.RecordBatch.from_arrays([pa.array([None, None, *keys], pa.int64()), pa.array(range(62))], names=["key", "value"])
+    for size in (1, 3, 50, 70):
+        got = [(key, whole.column(1)[int(at) : int(end)].to_pylist()) for whole, first in whole_runs(rows.slice(k, size) for k in range(0, 62, size)) for at, end in itertools.pairwise([*first, whole.num_rows]) for key in [whole.column(0)[int(at)].as_py()]]
+        assert got == [(None, [0, 1]), *((k, [2 + i for i, x in enumerate(keys) if x == k]) for k in sorted(set(keys)))]
+
+
+def test_sessions_are_whole_when_batches_end_inside_them(spark, duck):
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "2")
+    try:
+        for trees in (B.session_trees, B.session_chains):
+            made = trees(spark, TINY)
+            assert "collect_list" not in made._jdf.queryExecution().optimizedPlan().toString()
+            got = {r.tree_id: (r.n, "".join(x[0] for x in r.label if x != "session"), r.parent) for r in made.collect()}
+            want = dict(duck.sql("WITH " + catalog._SESSIONS + " SELECT * FROM sess").fetchall())
+            star = trees is B.session_trees
+            assert got == {t: (len(s) + star, s, [-1] + ([0] * len(s) if star else list(range(len(s) - 1)))) for t, s in want.items()}
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
