@@ -11,6 +11,7 @@ from grovejoin.functions.blocks import Coded, Shapes, block_within, listed_dista
 from grovejoin.functions.distance import Sides, sides_within, ted_left
 from grovejoin.functions.runs import whole_runs
 from grovejoin.operators import baselines as L
+from grovejoin.operators import join as J
 from grovejoin.plans import catalog
 from grovejoin.sources import builders as B
 
@@ -132,6 +133,18 @@ def test_a_comparison_works_each_side_out_once(spark):
     assert plan.count("levenshtein") == 2 * L.string_join(trees, 1)._jdf.queryExecution().optimizedPlan().toString().count("levenshtein")
 
 
+def test_hits_are_dealt_as_numbers_and_put_together_by_pair(spark):
+    trees = B.session_chains(spark, TINY).limit(80).localCheckpoint()
+    want = sorted(map(tuple, L.exact_join(trees, 2).collect()))
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "3")
+    try:
+        joined = J.partition_join(trees, 2, select="anchored", prefilters=("string",))
+        assert "collect_" not in joined._jdf.queryExecution().optimizedPlan().toString()
+        assert sorted(map(tuple, joined.collect())) == want
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
 def test_many_pairs_of_large_shapes_are_taken_together(monkeypatch):
     rng = random.Random(8)
     n = 120
