@@ -83,3 +83,22 @@ def test_hits_of_far_trees_are_not_dealt(spark):
     assert 0 < some < every / 20
     with pytest.raises(ValueError):
         hits(pieces, trees, 1, window="printed", bounded=True)
+
+
+def test_small_trees_are_joined_in_blocks(spark):
+    rows = neighbours(7)
+    trees = spark.createDataFrame(rows, TREE)
+    got = J.small_join(trees, 3, prefilters=("string",))
+    assert "FlatMapCoGroupsInArrow" in got._jdf.queryExecution().toString()
+    slow = J.small_join(trees, 3, "left")
+    want = {(a[0], b[0], d) for a in rows for b in rows if a[0] < b[0] and min(a[1], b[1]) < 7 and (d := sides_within(Sides(*a[2:]), Sides(*b[2:]), 3)) is not None}
+    assert sorted(map(tuple, got.collect())) == sorted(want) == sorted(map(tuple, slow.collect())) and want
+
+
+def test_spelled_hits_are_of_near_strings_or_large_trees(spark):
+    rows = [*neighbours(2), (900, 40, ["a"] * 40, list(range(-1, 39))), (901, 40, ["b", *["a"] * 39], list(range(-1, 39)))]
+    trees = spark.createDataFrame(rows, TREE).cache()
+    every, some = ({tuple(x) for x in hits(piece_keys(trees, 1, spelled=s), trees, 1, spelled=s).select("small_id", "large_id").distinct().collect()} for s in (False, True))
+    label = {i: "".join(x) for i, _, x, _ in rows}
+    near = {(a, b) for a, b in every if spark.sql(f"SELECT levenshtein('{label[a]}', '{label[b]}', 1) >= 0").first()[0]}
+    assert some == near | {(900, 901)} & every and some < every
