@@ -1,8 +1,11 @@
 """String and branch candidates by lookup against all pairs."""
 
 import random
+from collections import Counter
 
 from grovejoin.operators import baselines as L
+from grovejoin.operators import join as J
+from grovejoin.operators.index import meeting_pieces, meeting_twigs, piece_keys, probe_keys
 from grovejoin.operators.segments import segment_pairs
 from grovejoin.operators.verify import traversal_strings
 
@@ -59,3 +62,46 @@ def test_sizes_alone_bring_no_strings_together(spark):
     assert segment_pairs(trees, 2, ("pre", "post")).count() == 0
     plan = L.string_candidates(trees, 2)._jdf.queryExecution().optimizedPlan().toString()
     assert any("Join Inner" in line and "key#" in line for line in plan.splitlines())
+
+
+def test_branch_candidates_are_all_pairs_of_near_bags(spark):
+    trees = spark.createDataFrame(families(7), TREE).cache()
+    bags = {}
+    for r in L.branch_rows(trees).collect():
+        bags.setdefault(r.tree_id, Counter())[r.branch] = r.cnt
+    for tau in (1, 2, 3):
+        want = {(a, b) for a, x in bags.items() for b, y in bags.items() if a < b and abs(x.total() - y.total()) <= tau and x.total() + y.total() - 2 * (x & y).total() <= 5 * tau}
+        got = [tuple(r) for r in L.branch_candidates(trees, tau).collect()]
+        assert len(got) == len(set(got)) and set(got) == want
+
+
+def test_common_branches_bring_no_trees_together(spark):
+    """Trees that share most of a template, but too little to be near: few meet by their rarest branches, where all met by the template's."""
+    trees = spark.createDataFrame([(t, 33, [*(f"p{i}" for i in range(21)), *(f"{t}-{i}" for i in range(12))], list(range(-1, 32))) for t in range(200)], TREE)
+    rarity = L.branch_rarity(trees)
+    one, two = (L.rare_branches(trees, 3, rarity, probing).select("key", "tree_id") for probing in (False, True))
+    assert L.branch_overlaps(trees, 3).count() == 200 * 199 // 2
+    assert one.join(two.withColumnRenamed("tree_id", "other"), "key").filter("tree_id < other").count() < 200
+    assert L.branch_candidates(trees, 3).count() == 0
+
+
+def test_twigs_of_one_tree_are_left_out_of_the_index(spark, monkeypatch):
+    """Trees of own labels but for one pair: of a large collection only that pair's twigs are dealt, and it is found by every selection by labels."""
+    rows = [(t, 12, [f"{t}-{i}" for i in range(12)], list(range(-1, 11))) for t in range(60)]
+    rows.append((99, 12, [*rows[5][2][:11], "other"], rows[5][3]))
+    trees = spark.createDataFrame(rows, TREE).cache()
+    pieces = piece_keys(trees, 1).cache()
+    meeting = meeting_twigs(pieces, trees)
+    assert meeting_pieces(pieces, meeting).count() <= 8 < pieces.count() == 61 * 3
+    assert probe_keys(trees, meeting=meeting).count() < 60 < probe_keys(trees).count()
+    monkeypatch.setattr(J, "SENT_NODES", 0)
+    assert all([tuple(r) for r in J.partition_join(trees, 1, select=s).collect()] == [(5, 99, 1)] for s in ("label", "two_layer", "anchored"))
+
+
+def test_pruned_joins_find_what_all_pairs_have(spark, monkeypatch):
+    monkeypatch.setattr(J, "SENT_NODES", 0)
+    trees = spark.createDataFrame(families(11), TREE).cache()
+    want = sorted(tuple(r) for r in L.exact_join(trees, 2).collect())
+    for select in ("two_layer", "anchored"):
+        assert sorted(tuple(r) for r in J.partition_join(trees, 2, select=select).collect()) == want
+    assert sorted(tuple(r) for r in L.branch_join(trees, 2).collect()) == want == sorted(tuple(r) for r in L.string_join(trees, 2).collect())
