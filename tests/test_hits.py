@@ -3,7 +3,9 @@
 from pyspark.sql import functions as F
 
 from grovejoin.operators import metrics as M
-from grovejoin.operators.index import hits, piece_keys
+from grovejoin.operators.baselines import exact_join
+from grovejoin.operators.blockwise import block_join
+from grovejoin.operators.index import hits, piece_keys, size_pairs
 from grovejoin.operators.join import piece_candidates
 from grovejoin.operators.verify import Prepared, _stands, match_counts
 
@@ -50,3 +52,13 @@ class _Scalar:
 
     def as_py(self):
         return self.value
+
+
+def test_exact_funnel_counts_pairs_in_blocks(spark):
+    """Every pair of the size window is checked once, and none is stored."""
+    trees = spark.createDataFrame(families(6), TREE).cache()
+    row = M.funnel("exact", trees, 2).first()
+    slim = trees.select("tree_id", "n")
+    assert row["candidates"] == size_pairs(slim, slim, 2).count() == row["pairs_size"] and row["results"] == exact_join(trees, 2).count()
+    taken = block_join(trees, 2, counted=True)
+    assert taken.columns == ["checked", "near"] and taken.agg(F.sum("checked")).first()[0] == row["candidates"]
