@@ -62,3 +62,14 @@ def test_exact_funnel_counts_pairs_in_blocks(spark):
     assert row["candidates"] == size_pairs(slim, slim, 2).count() == row["pairs_size"] and row["results"] == exact_join(trees, 2).count()
     taken = block_join(trees, 2, counted=True)
     assert taken.columns == ["checked", "near"] and taken.agg(F.sum("checked")).first()[0] == row["candidates"]
+
+
+def test_spanning_links_have_the_components_of_the_pairs(spark):
+    """A dense group of pairs leaves a link a tree and task at most; chains and lone pairs keep their components."""
+    dense = [(a, b) for a in range(60) for b in range(a + 1, 60)]
+    chain = [(100 + i, 101 + i) for i in range(40)]
+    pairs = spark.createDataFrame([*dense, *reversed(chain), (500, 400), (10**12, -5)], "left_id long, right_id long").repartition(3)
+    links = M.spanning_links(pairs).cache()
+    assert links.count() <= 3 * 103 < len(dense)
+    got, want = ({r["tree_id"]: r["cluster"] for r in M.clusters(x).collect()} for x in (links, pairs))
+    assert got == want == {i: 0 for i in range(60)} | {i: 100 for i in range(100, 141)} | {400: 400, 500: 400, 10**12: -5, -5: -5}
